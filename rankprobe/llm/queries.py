@@ -6,11 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankprobe.llm import records
+from rankprobe.llm import neardup, records
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op3_near_duplicates": neardup.op3_near_duplicates,
         "op9_token_records": records.op9_token_records,
     }
 

@@ -48,26 +48,61 @@ def open_at(uri: str) -> tuple[pafs.FileSystem, str]:
 
 
 class WordEncoder:
-    """Ids of texts under a tokenizer whose pre-tokens never hold a blank or a line feed.
+    """Ids of texts under a tokenizer that lower-cases, drops white space and ends words with a suffix.
 
-    Such a text's ids are those of its blank-separated words one after another, so each distinct
-    word is handed to the library once per worker.
+    Its pre-tokens never hold a blank or a line feed, so a text's ids are those of its
+    blank-separated words one after another; a word of letters is one pre-token, and a full stop or
+    comma behind it another. Each distinct word is handed to the library once for as long as the
+    worker remembers it, many words of letters in one call (only the last id of each carries the
+    suffix, which tells them apart).
     """
 
     def __init__(self, path: str, width: int):
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.dtype, self.known = Tokenizer.from_file(path), f"<u{width}", {}
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        split = [t.replace("\n", " ").split(" ") for t in texts]
+        self.tokenizer, self.dtype, self.known, self.stems = Tokenizer.from_file(path), f"<u{width}", {}, {}
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for piece, i in vocabulary.items() if piece.endswith("</w>")]] = True
+        self.marks = {mark: self._ids(mark) for mark in ".,"}
+
+    def _ids(self, word: str) -> bytes:
+        return np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, self.dtype).tobytes()
+
+    def _learn_stems(self, stems: list[str]) -> None:
+        for at in range(0, len(stems), 500):
+            part = stems[at : at + 500]
+            ids = np.array(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, self.dtype)
+            cuts = np.flatnonzero(self.ends[ids]) + 1
+            if len(cuts) == len(part):
+                data, width, start = ids.tobytes(), ids.itemsize, 0
+                for stem, cut in zip(part, cuts.tolist(), strict=True):
+                    self.stems[stem] = data[start * width : cut * width]
+                    start = cut
+            else:  # some word is not one pre-token after all
+                self.stems.update((x, self._ids(x)) for x in part)
+
+    def _learn(self, words: list[bytes]) -> None:
         if len(self.known) > CACHE_WORDS:
             self.known = {}
-        known = self.known
-        new = list({w for words in split for w in words if w not in known})
-        for w, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            known[w] = np.array(e.ids, self.dtype).tobytes()
-        return [b"".join([known[w] for w in words]) for words in split]
+        if len(self.stems) > CACHE_WORDS:
+            self.stems = {}
+        plain, other = [], []
+        for word in words:
+            text = word.decode()
+            stem = text[:-1] if text[-1:] in self.marks else text
+            (plain if stem.isalpha() else other).append((word, text, stem))
+        self._learn_stems(list({stem for _, _, stem in plain if stem not in self.stems}))
+        for word, text, stem in plain:
+            self.known[word] = self.stems[stem] if stem is text else self.stems[stem] + self.marks[text[-1]]
+        for (word, _, _), e in zip(other, self.tokenizer.encode_batch_fast([x[1] for x in other], add_special_tokens=False), strict=True):
+            self.known[word] = np.array(e.ids, self.dtype).tobytes()
+
+    def encode(self, texts: list[bytes]) -> list[bytes]:
+        """Ids of UTF-8 texts, as bytes; only A-Z are lower-cased here, the library does the rest."""
+        split = [t.lower().replace(b"\n", b" ").split(b" ") for t in texts]
+        self._learn(list(set().union(*split).difference(self.known)))
+        return [b"".join(map(self.known.__getitem__, words)) for words in split]
 
 
 _ENCODERS: dict[tuple[str, int], WordEncoder] = {}
@@ -91,10 +126,8 @@ def _write_shard(batches: Iterator[pa.RecordBatch], out_uri: str, tokenizer_path
     shard, offset, ordinal = at.partitionId(), 8, 0
     path = f"{out_uri}/shard-{shard:07d}-{at.taskAttemptId()}.rec"
     try:
-        for batch in batches:
+        for batch in (b.slice(k, 200) for b in batches for k in range(0, b.num_rows, 200)):
             ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            if not ids:
-                continue
             if out is None:
                 fs, name = open_at(path)
                 fs.create_dir(name.rsplit("/", 1)[0], recursive=True)
@@ -126,7 +159,7 @@ def write_records(docs: DataFrame, out_uri: str, tokenizer_path: str, end_id: in
     """
     spark, width = docs.sparkSession, id_width(tokenizer_path)
     shards = shards or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("text"))
     dealt = dealt.repartitionByRange(shards, "doc_id").sortWithinPartitions("doc_id", "text")
     map_arrow(dealt, partial(_write_shard, out_uri=out_uri, tokenizer_path=tokenizer_path, end_id=end_id, width=width), INDEX_SCHEMA).write.parquet(f"{out_uri}/index")
     return spark.read.schema(INDEX_SCHEMA).parquet(f"{out_uri}/index")
