@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankprobe.llm import neardup, records
+from rankprobe.llm import neardup, records, secrets
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_near_duplicates": neardup.op3_near_duplicates,
+        "op7_secrets": secrets.op7_secrets,
         "op9_token_records": records.op9_token_records,
     }
 

@@ -87,16 +87,18 @@ class WordEncoder:
             self.known = {}
         if len(self.stems) > CACHE_WORDS:
             self.stems = {}
-        plain, other = [], []
-        for word in words:
-            text = word.decode()
-            stem = text[:-1] if text[-1:] in self.marks else text
-            (plain if stem.isalpha() else other).append((word, text, stem))
-        self._learn_stems(list({stem for _, _, stem in plain if stem not in self.stems}))
-        for word, text, stem in plain:
-            self.known[word] = self.stems[stem] if stem is text else self.stems[stem] + self.marks[text[-1]]
-        for (word, _, _), e in zip(other, self.tokenizer.encode_batch_fast([x[1] for x in other], add_special_tokens=False), strict=True):
-            self.known[word] = np.array(e.ids, self.dtype).tobytes()
+        texts, marks, known = b"\n".join(words).decode().split("\n") if words else [], self.marks, self.known
+        stems = [t[:-1] if t[-1:] in marks else t for t in texts]
+        self._learn_stems([s for s in set(stems).difference(self.stems) if s.isalpha()])
+        found, other = self.stems.get, []
+        for word, text, stem in zip(words, texts, stems, strict=True):
+            ids = found(stem)
+            if ids is None:
+                other.append((word, text))
+            else:
+                known[word] = ids if stem is text else ids + marks[text[-1]]
+        for (word, _), e in zip(other, self.tokenizer.encode_batch_fast([t for _, t in other], add_special_tokens=False), strict=True):
+            known[word] = np.array(e.ids, self.dtype).tobytes()
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
         """Ids of UTF-8 texts, as bytes; only A-Z are lower-cased here, the library does the rest."""
