@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankprobe.llm import neardup, records, secrets
+from rankprobe.llm import chat, neardup, records, secrets
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_near_duplicates": neardup.op3_near_duplicates,
         "op7_secrets": secrets.op7_secrets,
         "op9_token_records": records.op9_token_records,
+        "op10_chat": chat.op10_chat,
     }
 
 
