@@ -6,12 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankprobe.llm import chat, neardup, records, secrets
+from rankprobe.llm import chat, neardup, neighbours, records, secrets
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_near_duplicates": neardup.op3_near_duplicates,
+        "op5_neighbours": neighbours.op5_neighbours,
         "op7_secrets": secrets.op7_secrets,
         "op9_token_records": records.op9_token_records,
         "op10_chat": chat.op10_chat,
