@@ -2,31 +2,41 @@
 
 Texts with equal shingle sets form a class, whose least doc_id stands for it. Each class is
 sketched once and cut into bands; classes that share a band key meet in that bucket. A bucket
-never emits all its pairs: its members are compared with one leader, the confirmed links are
-merged into components, and only members that still lie in different components are compared
-further, with other leaders and at last with one another. A pair of classes in one component
-needs no link of its own, so no component changes by leaving it out.
+never emits all its pairs: its members are compared with one leader, and the confirmed links are
+merged into components. A pair of classes in one component needs no link of its own, so no
+component changes by leaving it out.
+
+What stays open are buckets that still span several components. Their members are met anew by the
+rarest shingles of their sets: of two sets that similar, some shingle lies within both's first
+(1 - 0.75) parts when shingles are ordered by how many open members hold them, so passages that
+thousands of texts share bring nobody together. Members of such a bucket are compared with
+leaders, then with one another: in small buckets as pairs, in large ones as blocks of members
+whose common shingles are counted inside one task, which returns links only.
 
 32 bands of 3 coordinates miss a pair at exactly the bound of 0.75 with a probability of about
-2e-8; every link that is used is confirmed on the full sets.
+2e-8; everything after the bands is exact, and every link is confirmed on the full sets.
 """
 
 from __future__ import annotations
 
 from functools import partial
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rankprobe.llm.components import connected_components
 from rankprobe.llm.shingles import set_batches, sketch_batches
-from rankprobe.session import map_arrow, materialise
+from rankprobe.session import map_arrow, materialise, ship_code
 
 BANDS, ROWS = 32, 3
 #: A link needs 100 * intersection >= PERCENT * union.
 PERCENT = 75
-#: Rounds with one leader for a bucket before its remaining members are compared with one another.
-LEADER_ROUNDS = 3
+#: Rounds with one leader for a bucket of open members before they are compared with one another.
+LEADER_ROUNDS = 2
+#: Buckets of more members are compared in blocks of about this many.
+SMALL, BLOCK = 64, 256
 
 
 def sketches(docs: DataFrame, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -52,20 +62,70 @@ def _leader_pairs(members: DataFrame, turn: int, percent: int) -> DataFrame:
     return met.where(sizes).select(F.least("id", "lead.id").alias("a"), F.greatest("id", "lead.id").alias("b")).distinct()
 
 
-def _all_pairs(members: DataFrame, percent: int) -> DataFrame:
-    """All pairs of a bucket that lie in different components and may be similar by their sizes."""
-    x, y = members.alias("x"), members.alias("y")
-    met = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.label") != F.col("y.label")))
-    return met.where(100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()
-
-
-def _open(members: DataFrame, labels: DataFrame) -> DataFrame:
+def _relabel(members: DataFrame, labels: DataFrame) -> DataFrame:
     """Members with their present label, of buckets that still span several components."""
     now = members.drop("label").join(labels.select("id", F.col("component").alias("label")), "id", "left").withColumn("label", F.coalesce("label", "id"))
     spans = now.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
     return materialise(now.join(spans, "key", "left_semi"), "members")
 
 
+def _rare_buckets(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """``key, id, n, label, at``: open members by each shingle of their rarest part that others hold too."""
+    ids = members.select("id", "label").distinct()
+    held = sets.join(ids, "id", "left_semi").select("id", F.explode("shingles").alias("key"))
+    held = held.join(held.groupBy("key").agg(F.count("*").alias("holders")), "key")
+    ordered = held.groupBy("id").agg(F.array_sort(F.collect_list(F.struct("holders", "key"))).alias("all"))  # one text's set
+    n = F.size("all")
+    first = F.slice("all", 1, n - F.ceil(n * percent / 100).cast("int") + 1)
+    rare = ordered.select("id", n.alias("n"), F.posexplode(first).alias("at", "x")).where("x.holders > 1")
+    return materialise(rare.select("id", "n", "at", F.col("x.key").alias("key")).join(ids, "id"), "rare")
+
+
+def _small_pairs(members: DataFrame, percent: int) -> DataFrame:
+    """Pairs of a small bucket's members in different components that sizes and places leave open."""
+    x, y = members.alias("x"), members.alias("y")
+    most = F.least("x.at", "y.at") + F.least(F.col("x.n") - F.col("x.at"), F.col("y.n") - F.col("y.at"))
+    fits = (100 + percent) * most >= percent * (F.col("x.n") + F.col("y.n"))
+    met = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.label") != F.col("y.label")) & fits)
+    return met.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()
+
+
+def _block_links(rows: pa.Table, percent: int) -> pa.Table:
+    """Links between the two blocks of members in ``rows`` (within it, where both are the same)."""
+    ids, labels, block = (rows[c].to_numpy() for c in ("id", "label", "block"))
+    tokens, sizes = rows["shingles"].combine_chunks(), None
+    sizes = np.diff(tokens.offsets.to_numpy())
+    owner = np.repeat(np.arange(len(ids)), sizes)
+    values = tokens.flatten().to_numpy()
+    order = np.argsort(values, kind="stable")
+    values, owner = values[order], owner[order]
+    common = np.zeros((len(ids), len(ids)), np.int32)
+    starts = np.flatnonzero(np.r_[True, values[1:] != values[:-1]])
+    for a, b in zip(starts, np.r_[starts[1:], len(values)], strict=True):
+        if b - a > 1:
+            common[np.ix_(owner[a:b], owner[a:b])] += 1
+    total = sizes[:, None] + sizes[None, :]
+    linked = ((100 + percent) * common.astype(np.int64) >= percent * total) & (ids[:, None] < ids[None, :]) & (labels[:, None] != labels[None, :])
+    if len(set(block.tolist())) > 1:
+        linked &= block[:, None] != block[None, :]
+    x, y = np.nonzero(linked)
+    return pa.table([pa.array(ids[x]), pa.array(ids[y])], names=["a", "b"])
+
+
+def _large_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links among members of large buckets: buckets that overlap are one cluster, cut into blocks."""
+    lead = members.groupBy("key").agg(F.min("id").alias("lead"))
+    edges = members.join(lead, "key").select(F.col("id").alias("a"), F.col("lead").alias("b"))
+    cluster = connected_components(edges).withColumnRenamed("component", "cluster")
+    blocks = cluster.groupBy("cluster").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    rows = cluster.join(blocks, "cluster").join(members.select("id", "label").distinct(), "id").join(sets, "id")
+    rows = rows.withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = rows.select("cluster", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "id", "label", "block", "shingles")
+    ship_code(members.sparkSession)
+    return rows.groupBy("cluster", "p", "q").applyInArrow(partial(_block_links, percent=percent), "a long, b long")
+
+
 def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, percent: int = PERCENT) -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every row of ``docs``.
 
@@ -87,22 +147,23 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, perce
     wanted = texts.join(ids.select(F.col("id").alias("doc_id")).hint("shuffle_hash"), "doc_id", "left_semi")
     sets = materialise(map_arrow(wanted, set_batches, "id long, shingles array<long>"), "sets")
 
-    # one doc_id may stand for several texts: all of it is one node, linked through the id
-    links, labels = None, None
-    for turn in range(LEADER_ROUNDS + 1):
-        pairs = _leader_pairs(members, turn, percent) if turn < LEADER_ROUNDS else _all_pairs(members, percent)
-        found = materialise(confirm(pairs, sets, percent).select("a", "b").distinct(), "links")
-        links = found if links is None else links.union(found)
-        labels = materialise(connected_components(links), "labels")
-        members = _open(members, labels)
-        if members.isEmpty():
-            break
-
-    same = filled.join(classes, "digest").where("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    return _finish(made, same, classes, labels)
-
+    links = materialise(confirm(_leader_pairs(members, 0, percent), sets, percent).select("a", "b").distinct(), "links")
+    labels = materialise(connected_components(links), "labels")
+    members = _relabel(members, labels)
+    if not members.isEmpty():
+        members = _relabel(_rare_buckets(members, sets, percent), labels)
+        for turn in range(LEADER_ROUNDS):
+            links = links.union(materialise(confirm(_leader_pairs(members, turn, percent), sets, percent).select("a", "b"), "links"))
+            labels = materialise(connected_components(links), "labels")
+            members = _relabel(members, labels)
+        sized = members.groupBy("key").agg(F.count("*").alias("size"))
+        small = members.join(sized.where(f"size <= {SMALL}"), "key", "left_semi")
+        large = members.join(sized.where(f"size > {SMALL}"), "key", "left_semi")
+        found = confirm(_small_pairs(small, percent), sets, percent).select("a", "b")
+        if not large.isEmpty():
+            found = found.union(_large_links(large, sets, percent))
+        labels = materialise(connected_components(links.union(materialise(found, "links"))), "labels")
 
-def _finish(made: DataFrame, same: DataFrame, classes: DataFrame, labels: DataFrame) -> DataFrame:
     rows = made.select("doc_id", "n_shingles", "digest").join(classes, "digest", "left")
     rows = rows.join(labels.select(F.col("id").alias("rep"), "component"), "rep", "left")
     component = F.when(F.col("n_shingles") > 0, F.coalesce("component", "rep")).otherwise(F.col("doc_id"))
