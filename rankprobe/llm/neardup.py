@@ -123,7 +123,7 @@ def _large_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     rows = rows.select("cluster", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "id", "label", "block", "shingles")
     ship_code(members.sparkSession)
-    return rows.groupBy("cluster", "p", "q").applyInArrow(partial(_block_links, percent=percent), "a long, b long")
+    return rows.groupBy("cluster", "p", "q").applyInArrow(lambda block: _block_links(block, percent), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, percent: int = PERCENT) -> DataFrame:

@@ -6,13 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankprobe.llm import chat, neardup, neighbours, records, secrets
+from rankprobe.llm import chat, neardup, neighbours, pii, quality, records, secrets
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_personal_data": pii.op1_personal_data,
         "op3_near_duplicates": neardup.op3_near_duplicates,
         "op5_neighbours": neighbours.op5_neighbours,
+        "op6_quality": quality.op6_quality,
         "op7_secrets": secrets.op7_secrets,
         "op9_token_records": records.op9_token_records,
         "op10_chat": chat.op10_chat,

@@ -83,10 +83,6 @@ class WordEncoder:
                 self.stems.update((x, self._ids(x)) for x in part)
 
     def _learn(self, words: list[bytes]) -> None:
-        if len(self.known) > CACHE_WORDS:
-            self.known = {}
-        if len(self.stems) > CACHE_WORDS:
-            self.stems = {}
         texts, marks, known = b"\n".join(words).decode().split("\n") if words else [], self.marks, self.known
         stems = [t[:-1] if t[-1:] in marks else t for t in texts]
         self._learn_stems([s for s in set(stems).difference(self.stems) if s.isalpha()])
@@ -102,6 +98,10 @@ class WordEncoder:
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
         """Ids of UTF-8 texts, as bytes; only A-Z are lower-cased here, the library does the rest."""
+        if len(self.known) > CACHE_WORDS:
+            self.known = {}
+        if len(self.stems) > CACHE_WORDS:
+            self.stems = {}
         split = [t.lower().replace(b"\n", b" ").split(b" ") for t in texts]
         self._learn(list(set().union(*split).difference(self.known)))
         return [b"".join(map(self.known.__getitem__, words)) for words in split]
