@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankprobe.llm import chat, decontaminate, neardup, neighbours, pii, quality, records, secrets
+from rankprobe.llm import chat, decontaminate, lines, neardup, neighbours, pii, quality, records, secrets
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_personal_data": pii.op1_personal_data,
         "op2_decontaminate": decontaminate.op2_decontaminate,
         "op3_near_duplicates": neardup.op3_near_duplicates,
+        "op4_line_dedup": lines.op4_line_dedup,
         "op5_neighbours": neighbours.op5_neighbours,
         "op6_quality": quality.op6_quality,
         "op7_secrets": secrets.op7_secrets,
