@@ -170,5 +170,12 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, perce
     return rows.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), component).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
+def without_near_duplicates(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs``, all columns, without those of a group whose least doc_id is another's."""
+    gone = near_duplicates(docs).where("not kept").select("doc_id").distinct()
+    own = docs.withColumn("_id", F.col("doc_id").cast("long"))
+    return own.join(gone.withColumnRenamed("doc_id", "_id").hint("shuffle_hash"), "_id", "left_anti").drop("_id").select(*docs.columns)
+
+
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))

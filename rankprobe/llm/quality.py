@@ -123,22 +123,32 @@ def context_vectors(docs: DataFrame) -> np.ndarray:
     return (sums / np.where(size > 0, size, 1)).astype(np.float32)
 
 
-def _features(batches: Iterator[pa.RecordBatch], vectors: np.ndarray) -> Iterator[pa.RecordBatch]:
+def _shape_vectors(vectors: np.ndarray) -> np.ndarray:
+    """Context and index vectors of the shapes, side by side."""
     place, sign = index_vectors()
     own = np.zeros((SHAPE_BUCKETS, DIMS), np.float32)
     for k in range(NONZERO):
         np.add.at(own, (np.arange(SHAPE_BUCKETS), place[WORD_BUCKETS:TOTAL, k]), sign[WORD_BUCKETS:TOTAL, k])
-    shapes = np.concatenate([vectors[WORD_BUCKETS:], own], axis=1)
+    return np.concatenate([vectors[WORD_BUCKETS:], own], axis=1)
+
+
+def _pooled(texts: list[bytes | None], vectors: np.ndarray, shapes: np.ndarray) -> np.ndarray:
+    out = np.zeros((len(texts), FEATURES), np.float32)
+    for n, text in enumerate(texts):
+        both = buckets(text)
+        if len(both):
+            out[n, :DIMS] = vectors[both & 0xFFFFFFFF].mean(axis=0)
+            out[n, DIMS : 3 * DIMS] = shapes[both >> 32].mean(axis=0)
+            out[n, 3 * DIMS :] = np.log1p(len(both)) / 10, (both[1:] == both[:-1]).mean() if len(both) > 1 else 0, len(np.unique(both)) / len(both)
+    return out
+
+
+def _features(batches: Iterator[pa.RecordBatch], vectors: np.ndarray) -> Iterator[pa.RecordBatch]:
+    shapes = _shape_vectors(vectors)
     for batch in batches:
         for at in range(0, batch.num_rows, 1000):
             part = batch.slice(at, 1000)
-            out = np.zeros((part.num_rows, FEATURES), np.float32)
-            for n, text in enumerate(part.column(1).to_pylist()):
-                both = buckets(text)
-                if len(both):
-                    out[n, :DIMS] = vectors[both & 0xFFFFFFFF].mean(axis=0)
-                    out[n, DIMS : 3 * DIMS] = shapes[both >> 32].mean(axis=0)
-                    out[n, 3 * DIMS :] = np.log1p(len(both)) / 10, (both[1:] == both[:-1]).mean() if len(both) > 1 else 0, len(np.unique(both)) / len(both)
+            out = _pooled(part.column(1).to_pylist(), vectors, shapes)
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(list(out), pa.list_(pa.float32()))], names=["doc_id", "features"])
 
 
@@ -192,34 +202,59 @@ def held_out(doc_id) -> F.Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def train(features: DataFrame, labels: DataFrame) -> Network:
-    """Network fitted on at most TRAIN_ROWS labelled documents that are not held out.
+def chosen_labels(labels: DataFrame) -> DataFrame:
+    """``doc_id, y`` of the labelled documents that the network is fitted on, TRAIN_ROWS at most.
 
-    They are the ones with the least hashes, so the choice is the same in every run. A document
-    with several labels counts with their mean; null labels don't count. Without any label the
-    network is fitted on one neutral row and scores every text alike.
+    They are the ones with the least hashes among those not held out, so the choice is the same in
+    every run. A document with several labels counts with their mean; null labels don't count.
     """
     known = labels.where("quality is not null and doc_id is not null").where(~held_out(F.col("doc_id"))).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.avg("quality").alias("y"))
-    some = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(TRAIN_ROWS)
-    # TRAIN_ROWS rows at most
-    rows = features.join(F.broadcast(some), "doc_id").select("doc_id", "features", "y").toArrow().sort_by("doc_id")
+    return known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(TRAIN_ROWS)
+
+
+def train(features: DataFrame, labels: DataFrame) -> Network:
+    """Network fitted on the chosen labelled rows of ``features`` (``doc_id, features``).
+
+    Without any label it is fitted on one neutral row and scores every text alike.
+    """
+    rows = features.join(F.broadcast(chosen_labels(labels)), "doc_id").select("doc_id", "features", "y").toArrow().sort_by("doc_id")
     if not rows.num_rows:
         return Network().fit(np.zeros((1, FEATURES)), np.array([0.5]))
     x = rows["features"].combine_chunks().flatten().to_numpy().reshape(-1, FEATURES).astype(np.float64)
     return Network().fit(x, np.minimum(1, rows["y"].to_numpy().astype(np.float64)))
 
 
+def _keyed_texts(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
+
+
 def quality_scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """``doc_id, held_out, score, predicted`` for every row of ``docs``.
 
     Null and empty texts have the zero vector and are scored as such; repeated rows are scored
     alike; a null doc_id has no label and is not held out. Other columns are not read.
     """
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
-    features = materialise(map_arrow(texts, partial(_features, vectors=context_vectors(docs)), "doc_id long, features array<float>"), "features")
+    features = materialise(map_arrow(_keyed_texts(docs), partial(_features, vectors=context_vectors(docs)), "doc_id long, features array<float>"), "features")
     scored = map_arrow(features, partial(_score, network=train(features, labels)), "doc_id long, score double")
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", F.when(F.col("score") >= THRESHOLD, 1).otherwise(0).alias("predicted"))
 
 
+def _keep_good(batches: Iterator[pa.RecordBatch], vectors: np.ndarray, network: Network, column: int) -> Iterator[pa.RecordBatch]:
+    shapes = _shape_vectors(vectors)
+    for batch in batches:
+        for at in range(0, batch.num_rows, 1000):
+            part = batch.slice(at, 1000)
+            texts = [None if t is None else t.encode("utf-8", "surrogatepass") for t in part.column(column).to_pylist()]
+            yield part.filter(pa.array(network.scores(_pooled(texts, vectors, shapes)) >= THRESHOLD))
+
+
+def good_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The rows of ``docs``, all columns, that `quality_scores` predicts to be good, by the same model."""
+    vectors, texts = context_vectors(docs), _keyed_texts(docs)
+    labelled = texts.join(F.broadcast(chosen_labels(labels).select("doc_id")), "doc_id", "left_semi")
+    network = train(map_arrow(labelled, partial(_features, vectors=vectors), "doc_id long, features array<float>"), labels)
+    return map_arrow(docs, partial(_keep_good, vectors=vectors, network=network, column=docs.columns.index("text")), docs.schema)
+
+
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rankprobe.llm import chat, decontaminate, lines, neardup, neighbours, pii, quality, records, secrets
+from rankprobe.llm import chat, decontaminate, lines, neardup, neighbours, pieces, pii, quality, records, secrets
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -18,6 +18,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_neighbours": neighbours.op5_neighbours,
         "op6_quality": quality.op6_quality,
         "op7_secrets": secrets.op7_secrets,
+        "op8_pieces": pieces.op8_pieces,
         "op9_token_records": records.op9_token_records,
         "op10_chat": chat.op10_chat,
     }
