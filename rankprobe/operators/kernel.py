@@ -181,6 +181,9 @@ class Scan:
         out, at, number = Outcome(self.ids[:0], self.worst[:0], self.worst[:0], 0), 0, 0
         while True:
             upto = min(n, at + period)
+            if upto < at + period and n < int(self.lengths.sum()):  # the prefix ends within a period
+                out.stop_reason, out.finished = "prefix", False
+                break
             self.cutoffs = {}
             before = self._saved() if s.stop_check == "access" and s.name == "exact_sorted" else None
             self.absorb(at, upto)
@@ -276,6 +279,8 @@ class Scan:
         out, at, number, high, done = Outcome(self.ids[:0], self.worst[:0], self.worst[:0], 0), 0, 0, self.firsts.copy(), np.zeros(self.m, np.int64)
         while at < n:
             upto = min(n, at + s.period)
+            if n < int(self.lengths.sum()):
+                raise ValueError("looking up scores needs the whole lists")
             for k in range(self.m):
                 own = np.flatnonzero(self.ordinal[at:upto] == k)
                 done[k] += len(own)

@@ -17,7 +17,7 @@ def seen_until(feed: DataFrame, upto: DataFrame) -> DataFrame:
 
 def worst_scores(feed: DataFrame, upto: DataFrame) -> DataFrame:
     """``query_id, t, item_id, worst_u, seen``: sum of the scores met, and which lists they came from."""
-    return seen_until(feed, upto).groupBy("query_id", "t", "item_id").agg(F.sum("score_u").alias("worst_u"), F.bit_or(F.shiftleft(F.lit(1).cast("long"), F.col("ordinal"))).alias("seen"))
+    return seen_until(feed, upto).groupBy("query_id", "t", "item_id").agg(F.sum("score_u").alias("worst_u"), F.bit_or(F.expr("shiftleft(1L, ordinal)")).alias("seen"))
 
 
 def high_bounds(feed: DataFrame, upto: DataFrame) -> DataFrame:
@@ -38,7 +38,7 @@ def virtual_bound(highs: DataFrame) -> DataFrame:
 def remainders(masks: DataFrame, highs: DataFrame) -> DataFrame:
     """``query_id, t, seen, remainder_u``: what items of a mask can still gain; one row for each mask in use."""
     rows = masks.select("query_id", "t", "seen").distinct().join(highs, ["query_id", "t"])
-    unseen = F.shiftrightunsigned(F.col("seen"), F.col("ordinal")).bitwiseAND(F.lit(1).cast("long")) == 0
+    unseen = F.expr("shiftrightunsigned(seen, ordinal) & 1L = 0")
     return rows.groupBy("query_id", "t", "seen").agg(F.sum(F.when(unseen, F.col("high_u")).otherwise(0)).alias("remainder_u"))
 
 

@@ -75,6 +75,8 @@ def run_topk(lists: DataFrame, queries: DataFrame, strategy: Strategy | str = "g
     """
     s = strategy if isinstance(strategy, Strategy) else Strategy(strategy, **options)
     spark = lists.sparkSession
+    if prefix is not None and (order != "round_robin" or s.name == "exact_random"):
+        raise ValueError("only a round robin without look-ups reads the lists' heads first")
     ship_code(spark)
     models = materialise(list_models(lists, queries, n_cells, n_items), "models")
     parts, left, depth = [], queries, prefix
