@@ -21,6 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from rankprobe.llm.names import unused
 from rankprobe.session import map_arrow, materialise
 
 #: Shorter lines are structure and always stay; lines from FUZZY on are also matched within one edit.
@@ -154,7 +155,7 @@ def without_repeated_lines(docs: DataFrame) -> DataFrame:
     gone = removed_lines(docs).alias("b")
     own = [F.col(f"a.`{c}`") for c in docs.columns]
     keyed = docs.alias("a").join(gone.hint("shuffle_hash"), F.col("a.doc_id").cast("long").eqNullSafe(F.col("b.doc_id")) & (F.xxhash64("a.text") == F.col("b.doc_key")), "left")
-    return map_arrow(keyed.select(*own, F.col("b.removed").alias("_removed")), lambda batches, at=docs.columns.index("text"): _without(batches, at), docs.schema)
+    return map_arrow(keyed.select(*own, F.col("b.removed").alias(unused("removed", docs.columns))), lambda batches, at=docs.columns.index("text"): _without(batches, at), docs.schema)
 
 
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rankprobe.llm.components import connected_components
+from rankprobe.llm.names import unused
 from rankprobe.llm.shingles import set_batches, sketch_batches
 from rankprobe.session import map_arrow, materialise, ship_code
 
@@ -173,8 +174,9 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, perce
 def without_near_duplicates(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns, without those of a group whose least doc_id is another's."""
     gone = near_duplicates(docs).where("not kept").select("doc_id").distinct()
-    own = docs.withColumn("_id", F.col("doc_id").cast("long"))
-    return own.join(gone.withColumnRenamed("doc_id", "_id").hint("shuffle_hash"), "_id", "left_anti").drop("_id").select(*docs.columns)
+    key = unused("key", docs.columns)
+    own = docs.withColumn(key, F.col("doc_id").cast("long"))
+    return own.join(gone.withColumnRenamed("doc_id", key).hint("shuffle_hash"), key, "left_anti").drop(key).select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -19,6 +19,8 @@ from re import _parser as parser
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rankprobe.llm.names import unused
+
 # A query: True (any text), a trigram, ("and", queries) or ("or", queries).
 MOST_STRINGS = 64
 
@@ -129,10 +131,10 @@ def holds(query, text: str) -> bool:
     return (all if query[0] == "and" else any)(holds(q, text) for q in query[1])
 
 
-def _candidate(query, words: dict[str, tuple[int, int]]) -> Column:
+def _candidate(query, words: dict[str, tuple[str, int]]) -> Column:
     if isinstance(query, str):
         word, bit = words[query]
-        return F.col(f"_postings{word}").bitwiseAND(F.lit(1 << bit)) != 0
+        return F.col(word).bitwiseAND(F.lit(1 << bit)) != 0
     return reduce(lambda a, b: a & b if query[0] == "and" else a | b, (_candidate(q, words) for q in query[1]))
 
 
@@ -167,25 +169,28 @@ def find_secrets(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RU
     """``docs`` with a column ``secrets``: array of (start, nr, stop, kind), by start, then the rules' order.
 
     Positions are code points, the end is exclusive. A null text counts as empty and has no spans.
-    All other columns pass through, so repeated rows, null ids and extra columns are untouched.
+    All other columns pass through, so repeated rows, null ids and extra columns are untouched; a
+    column called secrets is replaced.
     """
     queries = [trigram_query(r.pattern) for r in rules]
     grams = sorted(set().union(*(trigrams_of(q) for q in queries)))
-    words = {g: divmod(i, 62) for i, g in enumerate(grams)}
+    own = [c for c in docs.columns if c.lower() != "secrets"]
+    folded = unused("folded", own)
+    held = [unused(f"postings{w}", own) for w in range((len(grams) + 61) // 62)]
+    words = {g: (held[i // 62], i % 62) for i, g in enumerate(grams)}
     text = F.coalesce(F.col("text"), F.lit(""))
-    folded = F.lower(text)
-    at = docs.withColumn("_folded", folded)
-    for w in range((len(grams) + 61) // 62):
-        bits = [F.when(F.contains(F.col("_folded"), F.lit(g)), F.lit(1 << b)).otherwise(F.lit(0)) for g, (v, b) in words.items() if v == w]
-        at = at.withColumn(f"_postings{w}", reduce(lambda a, b: a.bitwiseOR(b), (b.cast("long") for b in bits)))
-    at = at.drop("_folded")
+    at = docs.withColumn(folded, F.lower(text))
+    for w in held:
+        bits = [F.when(F.contains(F.col(folded), F.lit(g)), F.lit(1 << b)).otherwise(F.lit(0)) for g, (v, b) in words.items() if v == w]
+        at = at.withColumn(w, reduce(lambda a, b: a.bitwiseOR(b), (b.cast("long") for b in bits)))
+    at = at.drop(folded)
     spans = []
     for nr, (rule, query) in enumerate(zip(rules, queries, strict=True)):
         found = _matches(text, rule)
         if query is not True:
             found = F.when(_candidate(query, words), found).otherwise(F.expr("cast(array() as array<struct<start:int,stop:int,size:int>>)"))
         spans.append(F.transform(found, _named(nr, rule.kind)))
-    return at.withColumn("secrets", F.array_sort(F.concat(*spans))).drop(*[c for c in at.columns if c.startswith("_postings")])
+    return at.withColumn("secrets", F.array_sort(F.concat(*spans))).drop(*held)
 
 
 def op7_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
