@@ -12,6 +12,7 @@ from __future__ import annotations
 import math
 from collections.abc import Sequence
 from dataclasses import dataclass, field
+from functools import lru_cache
 from itertools import combinations
 
 import numpy as np
@@ -123,15 +124,13 @@ _GRID = np.exp(np.linspace(math.log(1e-3), math.log(1e5), 120))
 
 
 def _refined(f, s: float) -> float:
-    """Least value of f near s, by golden sections on log s (f has one valley)."""
-    a, b, g = math.log(s) - 0.2, math.log(s) + 0.2, (math.sqrt(5) - 1) / 2
-    for _ in range(40):
-        c, d = b - g * (b - a), a + g * (b - a)
-        if f(math.exp(c)) <= f(math.exp(d)):
-            b = d
-        else:
-            a = c
-    return f(math.exp((a + b) / 2))
+    """Least value of f near s, on two ever finer grids of log s (f has one valley)."""
+    half = math.log(_GRID[1] / _GRID[0])
+    for _ in range(2):
+        near = s * np.exp(np.linspace(-half, half, 41))
+        values = f(near)
+        s, half = float(near[values.argmin()]), half / 20
+    return float(values.min())
 
 
 def chernoff_tail(delta: float, models: Sequence[ListModel], highs: Sequence[float]) -> float:
@@ -142,7 +141,7 @@ def chernoff_tail(delta: float, models: Sequence[ListModel], highs: Sequence[flo
     bound = total(_GRID) - _GRID * delta
     if bound[0] >= 0 and bound.argmin() == 0:
         return 1.0
-    least = _refined(lambda s: float(total(np.array([s]))[0] - s * delta), float(_GRID[bound.argmin()]))
+    least = _refined(lambda s: total(s) - s * delta, float(_GRID[bound.argmin()]))
     return min(1.0, math.exp(min(0.0, least, float(bound.min()))))
 
 
@@ -152,7 +151,7 @@ def chernoff_cutoff(eps: float, models: Sequence[ListModel], highs: Sequence[flo
         return INFINITE
     total = lambda s: sum(list_log_mgf(m, h, s) for m, h in zip(models, highs, strict=True))
     line = (total(_GRID) - math.log(eps)) / _GRID
-    least = _refined(lambda s: float((total(np.array([s]))[0] - math.log(eps)) / s), float(_GRID[line.argmin()]))
+    least = _refined(lambda s: (total(s) - math.log(eps)) / s, float(_GRID[line.argmin()]))
     return max(0.0, min(float(sum(highs)), least, float(line.min())))
 
 
@@ -168,6 +167,12 @@ def dependent_tail(delta: float, models: Sequence[ListModel], highs: Sequence[fl
     return min(1.0, max(parts) if combine == "max" else sum(parts))
 
 
+@lru_cache(maxsize=256)
+def dependent_share(eps: float) -> float:
+    """Share of a high from which on the bound for one score spread over [0, high] is below eps."""
+    return chernoff_cutoff(eps, [ListModel(np.ones(1))], [1.0])
+
+
 # --- Poisson -------------------------------------------------------------------------------------
 
 
@@ -319,6 +324,9 @@ class Predictor:
             return chernoff_cutoff(eps, [ListModel(m.hist, m.alpha, m.low, law) for m in models], highs)
         if self.name == "mean":
             return min(sum(highs), expected_remainder([m.hist for m in models], highs))
+        if self.name in ("chernoff_dep", "chernoff_dep_sum") and all(m.law == "uniform" and not m.low for m in models):
+            # the split gives every list the same share of its high, so all bounds are one number
+            return sum(highs) * dependent_share(eps / len(highs) if self.name.endswith("sum") else eps)
         return self._search(eps, models, highs, n)
 
     def _search(self, eps: float, models, highs, n: int) -> float:

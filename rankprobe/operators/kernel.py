@@ -101,7 +101,8 @@ class Scan:
         self.done += np.bincount(o, minlength=self.m)
         last = np.full(self.m, -1)
         last[o] = np.arange(len(o))  # the last write of an ordinal stays
-        self.high = np.where(last >= 0, sc[last], self.high)
+        read = last >= 0
+        self.high[read] = sc[last[read]]
         self.high[self.done >= self.lengths] = 0
 
     def _requeue(self, o, it, sc, valid) -> None:
