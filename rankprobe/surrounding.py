@@ -68,7 +68,7 @@ def grouping_sets(spark: SparkSession, d: str) -> DataFrame:
 
 
 def pivot(spark: SparkSession, d: str) -> DataFrame:
-    lines = table(spark, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).agg(F.count("*"))
+    lines = table(spark, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).agg(F.count(F.lit(1)))
     return lines.select("l_returnflag", F.coalesce("F", F.lit(0)).alias("f"), F.coalesce("O", F.lit(0)).alias("o"))
 
 
