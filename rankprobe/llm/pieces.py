@@ -27,6 +27,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rankprobe.llm.memo import hold
 from rankprobe.llm.shingles import fmix
 from rankprobe.session import map_arrow, materialise
 
@@ -350,6 +351,7 @@ _LATTICES: dict[int, Lattice] = {}
 
 
 def _encode(batches: Iterator[pa.RecordBatch], rows: list[tuple]) -> Iterator[pa.RecordBatch]:
+    hold("pieces", _LATTICES.clear)
     key = hash(tuple(rows))
     if key not in _LATTICES:
         _LATTICES.clear()

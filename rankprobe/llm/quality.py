@@ -20,6 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rankprobe.llm.memo import hold
 from rankprobe.llm.shingles import fmix
 from rankprobe.session import map_arrow, materialise
 
@@ -30,7 +31,7 @@ PIECE = 1_024
 TRAIN_ROWS = 20_000
 HIDDEN, EPOCHS = 24, 25
 THRESHOLD = 0.3
-CACHE_WORDS = 400_000
+CACHE_WORDS = 300_000
 TOTAL = WORD_BUCKETS + SHAPE_BUCKETS
 #: Pooled vectors, then length, share of words that repeat the one before, share of distinct words.
 FEATURES = 3 * DIMS + 3
@@ -75,6 +76,7 @@ def index_vectors() -> tuple[np.ndarray, np.ndarray]:
 
 def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Sums of index vectors around each bucket, over a task's texts."""
+    hold("quality", _BUCKETS.clear)
     place, sign = index_vectors()
     sums = np.zeros((TOTAL + 1) * DIMS)
     apart = np.full(2, -1, np.int64)
@@ -144,6 +146,7 @@ def _pooled(texts: list[bytes | None], vectors: np.ndarray, shapes: np.ndarray)
 
 
 def _features(batches: Iterator[pa.RecordBatch], vectors: np.ndarray) -> Iterator[pa.RecordBatch]:
+    hold("quality", _BUCKETS.clear)
     shapes = _shape_vectors(vectors)
     for batch in batches:
         for at in range(0, batch.num_rows, 1000):
@@ -240,6 +243,7 @@ def quality_scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def _keep_good(batches: Iterator[pa.RecordBatch], vectors: np.ndarray, network: Network, column: int) -> Iterator[pa.RecordBatch]:
+    hold("quality", _BUCKETS.clear)
     shapes = _shape_vectors(vectors)
     for batch in batches:
         for at in range(0, batch.num_rows, 1000):

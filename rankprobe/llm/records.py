@@ -27,6 +27,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from rankprobe.llm.memo import hold
 from rankprobe.session import fresh_path, map_arrow
 
 MAGIC = b"RPTOK"
@@ -123,6 +124,7 @@ def id_width(tokenizer_path: str) -> int:
 
 
 def _write_shard(batches: Iterator[pa.RecordBatch], out_uri: str, tokenizer_path: str, end_id: int, width: int) -> Iterator[pa.RecordBatch]:
+    hold("records", _ENCODERS.clear)
     end = np.array([end_id], f"<u{width}").tobytes()
     at, out, words = TaskContext.get(), None, encoder(tokenizer_path, width)
     shard, offset, ordinal = at.partitionId(), 8, 0

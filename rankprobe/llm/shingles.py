@@ -13,9 +13,11 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 
+from rankprobe.llm.memo import hold
+
 WORDS = 5
 #: Words whose hash a Python worker remembers; past that it starts anew (memory bound only).
-CACHE_WORDS = 500_000
+CACHE_WORDS = 300_000
 _U = np.uint64
 
 
@@ -99,6 +101,7 @@ def band_keys(sketches: np.ndarray, bands: int, rows: int) -> np.ndarray:
 
 def sketch_batches(batches: Iterator[pa.RecordBatch], bands: int, rows: int) -> Iterator[pa.RecordBatch]:
     """(doc_id, text as binary) to (doc_id, n_shingles, digest, keys)."""
+    hold("shingles", _HASHES.clear)
     for batch in batches:
         for at in range(0, batch.num_rows, 500):
             part = batch.slice(at, 500)
@@ -116,6 +119,7 @@ def sketch_batches(batches: Iterator[pa.RecordBatch], bands: int, rows: int) ->
 
 def set_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(doc_id, text as binary) to (id, shingles)."""
+    hold("shingles", _HASHES.clear)
     for batch in batches:
         for at in range(0, batch.num_rows, 500):
             part = batch.slice(at, 500)
