@@ -372,7 +372,7 @@ def queries() -> dict[str, Query]:
     q |= {f"queries_{n}": partial(queries_of, workload=w) for n, w in loads.items()}
     q |= {f"schedule_{s}": partial(schedule_of, kind=s) for s in ("round_robin", "merged")}
     q |= {f"state_{s}": partial(state_of, what=s) for s in ("worst_seen", "highs", "best", "min_k", "groups")}
-    q |= {f"truth_{n}": partial(truth_of, workload=w) for n, w in (loads | {"uniform": keyword("uniform"), "zipf": keyword("zipf"), "cosine": partial(W.vectors, kind="cosine")}).items()}
+    q |= {f"truth_{n}": partial(truth_of, workload=w) for n, w in (loads | {"uniform": keyword("uniform"), "zipf": keyword("zipf"), "cosine": partial(W.vectors, kind="cosine"), "authority": W.authority, "events": W.events}).items()}
     q |= {"truth_max": partial(truth_of, workload=keyword("uniform"), aggregate="max"), "truth_weighted": truth_weighted, "truth_product": truth_product}
     q |= {"exact_sorted_topk": partial(exact_sorted_of, what=0), "exact_sorted_accesses": partial(exact_sorted_of, what=1), "exact_sorted_kernel": exact_kernel_accesses, "exact_random_accesses": exact_random_accesses, "exact_random_kernel": exact_random_kernel}
     q |= {"unseen_only_topk": partial(unseen_only_of, what=0), "unseen_only_accesses": partial(unseen_only_of, what=1)}
@@ -383,7 +383,7 @@ def queries() -> dict[str, Query]:
     q |= {"pred_hist_conv2": partial(pred_hist_conv, t=2), "pred_hist_conv3": partial(pred_hist_conv, t=3), "pred_hist_truncated": partial(pred_hist_tail, bound="truncated"), "pred_hist_lower": partial(pred_hist_tail, bound="lower")}
     q |= {"precision_pmf": lambda s, d: guarantees.precision_pmf(s, 20, EPS), "expected_precision": expected_precision, "precision_tail_bound": lambda s, d: guarantees.precision_tail(s, 20, EPS), "predictor_calibration": calibration}
     q |= {"measure_quality": measure_quality, "measure_macro_micro": measure_macro_micro, "measure_totals": measure_totals, "measure_cube": measure_cube}
-    q |= {"exp_baseline_keyword": partial(exp_baseline, workload=keyword("tfidf")), "exp_baseline_uniform": partial(exp_baseline, workload=keyword("uniform")), "exp_baseline_zipf": partial(exp_baseline, workload=keyword("zipf")), "exp_baseline_expanded": partial(exp_baseline, workload=keyword("tfidf", True)), "exp_baseline_catalogue": partial(exp_baseline, workload=W.catalogue, period=1000, bound=1000)}
+    q |= {"exp_baseline_keyword": partial(exp_baseline, workload=keyword("tfidf")), "exp_baseline_uniform": partial(exp_baseline, workload=keyword("uniform")), "exp_baseline_zipf": partial(exp_baseline, workload=keyword("zipf")), "exp_baseline_expanded": partial(exp_baseline, workload=keyword("tfidf", True)), "exp_baseline_authority": partial(exp_baseline, workload=W.authority), "exp_baseline_catalogue": partial(exp_baseline, workload=W.catalogue, period=1000, bound=1000)}
     q |= {"exp_eps": partial(exp_sweep, option="eps", values=(0.01, 0.05, 0.2, 0.5)), "exp_k": partial(exp_sweep, option="k", values=(1, 20, 100)), "exp_bins": partial(exp_sweep, option="n_cells", values=(25, 1000)), "exp_bound": partial(exp_sweep, option="bound", values=(10, 100), strategies=FIVE[4:])}
     q |= {"exp_predictors": exp_predictors, "exp_single_query": exp_single_query, "exp_comparators": exp_comparators}
     return q | surrounding.queries() | events.queries()

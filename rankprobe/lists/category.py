@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rankprobe.lists import micro
+from rankprobe.session import small
 
 
 def frequent_members(memberships: DataFrame, least: int = 5) -> DataFrame:
@@ -21,7 +22,7 @@ def dice_pairs(memberships: DataFrame, least: int = 5, wanted: DataFrame | None
     """
     often = frequent_members(memberships, least)
     kept = memberships.join(often, "member", "left_semi")
-    left = kept if wanted is None else kept.join(F.broadcast(wanted), "member", "left_semi")  # a query's values
+    left = kept if wanted is None else kept.join(small(wanted), "member", "left_semi")
     both = left.join(kept.withColumnRenamed("member", "other"), "item_id").groupBy("member", "other").agg(F.count("*").alias("both"))
     counted = both.join(often, "member").join(often.select(F.col("member").alias("other"), F.col("n").alias("m")), "other")
     return counted.select("member", "other", micro(2 * F.col("both") / (F.col("n") + F.col("m"))).alias("dice_u"))

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from rankprobe.lists import micro
+from rankprobe.session import small
 
 
 def closeness(value: Column, asked: Column, span: Column) -> Column:
@@ -15,7 +16,7 @@ def closeness(value: Column, asked: Column, span: Column) -> Column:
 
 def numeric_list(rows: DataFrame, asked: DataFrame, span: float) -> DataFrame:
     """Rows ``item_id, value``; asked ``list_id, asked`` (a query's values): entries with a score above 0."""
-    near = rows.join(F.broadcast(asked), F.abs(F.col("value") - F.col("asked")) < span)
+    near = rows.join(small(asked), F.abs(F.col("value") - F.col("asked")) < span)
     return near.select("list_id", "item_id", closeness(F.col("value"), F.col("asked"), F.lit(float(span))).alias("score_u"))
 
 
@@ -42,7 +43,7 @@ def vector_lists(vectors: DataFrame, queries: DataFrame, n_dims: int = 8) -> Dat
     dims = F.broadcast(energetic_dims(vectors, n_dims).select("dim"))
     parts = components(vectors).join(dims, "dim")
     ranges = F.broadcast(parts.groupBy("dim").agg((F.max("x") - F.min("x")).alias("span")))  # n_dims rows
-    asked = F.broadcast(components(queries).select(F.col("item_id").alias("query"), "dim", F.col("x").alias("asked")))  # a query set
+    asked = small(components(queries).select(F.col("item_id").alias("query"), "dim", F.col("x").alias("asked")))
     met = parts.join(ranges, "dim").join(asked, "dim")
     named = F.concat(F.lit("v"), F.col("query").cast("string"), F.lit("d"), F.col("dim").cast("string"))
     return met.select(named.alias("list_id"), "item_id", closeness(F.col("x"), F.col("asked"), F.col("span")).alias("score_u")).where("score_u > 0")
@@ -54,7 +55,7 @@ def cosine_lists(vectors: DataFrame, queries: DataFrame, n_dims: int = 8) -> Dat
     norm = lambda t: F.sqrt(F.aggregate(F.col("v").cast("array<double>"), F.lit(0.0), lambda a, x: a + x * x))
     unit = lambda t: t.select("item_id", F.transform(F.col("v").cast("array<double>"), lambda x: x / norm(t)).alias("v"))
     parts = components(unit(vectors.withColumn("n", F.lit(1)))).join(dims, "dim")
-    asked = F.broadcast(components(unit(queries)).select(F.col("item_id").alias("query"), "dim", F.col("x").alias("asked")))
+    asked = small(components(unit(queries)).select(F.col("item_id").alias("query"), "dim", F.col("x").alias("asked")))
     named = F.concat(F.lit("c"), F.col("query").cast("string"), F.lit("d"), F.col("dim").cast("string"))
     return parts.join(asked, "dim").select(named.alias("list_id"), "item_id", micro(F.col("x") * F.col("asked")).alias("score_u")).where("score_u > 0")
 
@@ -69,7 +70,7 @@ def fold_weights(lists: DataFrame, weights: DataFrame) -> DataFrame:
     """Weights ``list_id, weight`` multiplied into the scores; negative weights are refused."""
     if weights.where("weight < 0").limit(1).count():
         raise ValueError("weights must not be negative")
-    return lists.join(F.broadcast(weights), "list_id").select("list_id", "item_id", F.round(F.col("score_u") * F.col("weight")).cast("long").alias("score_u"))
+    return lists.join(small(weights), "list_id").select("list_id", "item_id", F.round(F.col("score_u") * F.col("weight")).cast("long").alias("score_u"))
 
 
 def product_lists(lists: DataFrame, floor: float = 1e-3) -> DataFrame:

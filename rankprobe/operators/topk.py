@@ -20,7 +20,7 @@ from rankprobe.lists.stats import list_histograms
 from rankprobe.operators.kernel import DROP_ONLY, Scan, Strategy
 from rankprobe.plans.query import bind
 from rankprobe.plans.schedule import schedule
-from rankprobe.session import materialise, ship_code
+from rankprobe.session import materialise, ship_code, small
 
 RESULT = "query_id int, rank int, item_id long, worst_u long, best_u long"
 TRACE = "query_id int, checkpoint long, step long, min_k_u long, threshold_u long, queue_size long, dropped long, groups_alive long, predictor_calls long"
@@ -83,7 +83,7 @@ def run_topk(lists: DataFrame, queries: DataFrame, strategy: Strategy | str = "g
     while True:
         heads = lists if depth is None else lists.where(F.col("pos") <= depth)
         feed = schedule(bind(heads, left), order).select("query_id", "ordinal", "item_id", "score_u", "step")
-        asked = models.join(F.broadcast(left.select("query_id").distinct()), "query_id", "left_semi") if depth is not None else models
+        asked = models.join(small(left.select("query_id").distinct()), "query_id", "left_semi") if depth is not None else models
         both = feed.groupBy("query_id").cogroup(asked.groupBy("query_id")).applyInPandas(lambda a, b: _scan_query(a, b, s, use_list_min), _BOTH)
         done = materialise(both, "scan")
         if depth is None:

@@ -129,6 +129,18 @@ q_pas AS (SELECT CAST(item_id AS INT) AS query_id, list_id FROM (SELECT item_id,
     return "WITH " + ",".join([_TEXT, middle, _number("q_pas"), _positions("sc_tfidf", f"WHERE list_id IN {_SMALL}"), _FEED])
 
 
+_EVENTS = """
+raw AS (SELECT event_type AS list_id, user_id AS item_id, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS cents FROM events GROUP BY ALL),
+sc_ev AS (SELECT list_id, item_id, CAST(round(CAST(cents AS DOUBLE) / max(cents) OVER (PARTITION BY list_id) * 1000000) AS BIGINT) AS score_u FROM raw),
+kinds AS (SELECT list_id, row_number() OVER (ORDER BY list_id) - 1 AS i FROM (SELECT DISTINCT list_id FROM raw)),
+q_ev AS (SELECT CAST(x AS INT) AS query_id, list_id FROM range(5) r(x), kinds WHERE i <> x)
+"""
+
+
+def _events() -> str:
+    return "WITH " + ",".join([_EVENTS.strip(), _number("q_ev"), _positions("sc_ev"), _FEED])
+
+
 _QUERIES = " SELECT query_id, ordinal, list_id FROM q"
 _TRUTH = " SELECT query_id, rank, item_id, true_u FROM (SELECT query_id, item_id, true_u, row_number() OVER (PARTITION BY query_id ORDER BY true_u DESC, item_id) AS rank FROM (SELECT query_id, item_id, CAST({agg}(score_u) AS BIGINT) AS true_u FROM feed GROUP BY ALL)) WHERE rank <= {k}"
 
@@ -230,7 +242,7 @@ SELECT 'host' AS list_id, page_id AS item_id, CAST(round(CAST(v AS DOUBLE) / (SE
     o["list_blocks_meta"] = _keyword() + " SELECT list_id, (pos - 1) // 64 AS block_no, min(pos) AS first_pos, max(score_u) AS hi_u, min(score_u) AS lo_u, count(*) AS n FROM lists GROUP BY ALL"
     loads = {"keyword": _keyword(), "expanded": _expanded(), "catalogue": _catalogue(), "preference": _preference(), "vector": _vector(), "passages": _passage("benchmark"), "turns": _passage("turns")}
     o |= {f"queries_{n}": sql + _QUERIES for n, sql in loads.items()}
-    o |= {f"truth_{n}": sql + _TRUTH.format(agg="sum", k=10) for n, sql in (loads | {"uniform": _keyword("uniform"), "zipf": _keyword("zipf")}).items()}
+    o |= {f"truth_{n}": sql + _TRUTH.format(agg="sum", k=10) for n, sql in (loads | {"uniform": _keyword("uniform"), "zipf": _keyword("zipf"), "events": _events()}).items()}
     o["truth_max"] = _keyword("uniform") + _TRUTH.format(agg="max", k=10)
     weighted = ", weighed AS (SELECT query_id, item_id, CASE WHEN ordinal = 0 THEN score_u ELSE CAST(round(score_u * (1.0::DOUBLE / (ordinal + 1))) AS BIGINT) END AS score_u FROM feed)"
     o["truth_weighted"] = _keyword("uniform") + weighted + _TRUTH.format(agg="sum", k=10).replace("FROM feed", "FROM weighed")
@@ -297,6 +309,7 @@ def _surrounding() -> dict[str, str]:
         "stream_sliding": "SELECT time_bucket(INTERVAL 6 HOURS, ts) - k * INTERVAL 6 HOURS AS start, event_type, count(*) AS n FROM events, range(4) r(k) GROUP BY ALL",
         "stream_session": "WITH g AS (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 12 HOURS THEN 0 ELSE 1 END AS new FROM events), s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM g) SELECT user_id, min(ts) AS start, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS cents FROM s GROUP BY user_id, s.s",
         "stream_list_stats": "SELECT event_type, CAST(least(9, floor(value / 50)) AS INT) AS cell, count(*) AS n FROM events GROUP BY ALL",
+        "stream_static_join": "WITH s AS (SELECT user_id, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS total FROM events GROUP BY user_id) SELECT event_type, count(*) AS n FROM events JOIN s USING (user_id) WHERE value * 100 * 20 > total GROUP BY event_type",
         "stream_dedup": "SELECT event_type, count(*) AS n FROM events GROUP BY event_type",
         **dict.fromkeys(("events_topk", "stream_stateful_topk"), "SELECT event_type, CAST(rank AS INT) AS rank, user_id, cents FROM (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY cents DESC, user_id) AS rank FROM (SELECT event_type, user_id, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS cents FROM events GROUP BY ALL)) WHERE rank <= 5"),
     }

@@ -9,6 +9,7 @@ from collections.abc import Callable
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _OWN: dict[str, str] = {}
 
@@ -61,3 +62,8 @@ def map_arrow(df: DataFrame, function: Callable, schema: str) -> DataFrame:
     """``mapInArrow`` of a module's function, whose module the workers then have."""
     ship_code(df.sparkSession)
     return df.mapInArrow(function, schema)
+
+
+def small(df: DataFrame, rows: int = 1_000_000) -> DataFrame:
+    """``df`` with a broadcast hint if it has at most so many rows, else as it is (joined by a shuffle)."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df

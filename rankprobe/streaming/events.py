@@ -80,6 +80,13 @@ def distinct_events(spark: SparkSession, d: str) -> DataFrame:
     return finished(once.select("event_id", "event_type"), "append").groupBy("event_type").agg(F.count("*").alias("n"))
 
 
+def static_join(spark: SparkSession, d: str) -> DataFrame:
+    """Events that make up more than a twentieth of their user's total, by type: a stream joined with a table."""
+    sums = table(spark, d, "events").groupBy("user_id").agg(F.sum(F.round(F.col("value") * 100).cast("long")).alias("total"))
+    rows = stream(spark, d).join(sums, "user_id").where(F.col("value") * 100 * 20 > F.col("total"))
+    return finished(rows.groupBy("event_type").agg(F.count("*").alias("n")), "complete")
+
+
 class TopUsers(StatefulProcessor):
     """For one event type: each user's summed value, and the k best users whenever rows arrive.
 
@@ -133,4 +140,4 @@ def batch_topk(spark: SparkSession, d: str, k: int = 5) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"stream_tumbling": tumbling, "stream_sliding": sliding, "stream_session": sessions, "stream_list_stats": list_cells, "stream_dedup": distinct_events, "stream_stateful_topk": stateful_topk, "events_topk": batch_topk}
+    return {"stream_tumbling": tumbling, "stream_sliding": sliding, "stream_session": sessions, "stream_list_stats": list_cells, "stream_dedup": distinct_events, "stream_static_join": static_join, "stream_stateful_topk": stateful_topk, "events_topk": batch_topk}

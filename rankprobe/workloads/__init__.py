@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from rankprobe.lists import UNIT, micro, positioned
 from rankprobe.lists import category, numeric, text
 from rankprobe.plans.query import numbered
-from rankprobe.session import materialise
+from rankprobe.session import materialise, small
 from rankprobe.sources.tables import table
 
 N_QUERIES = 50
@@ -46,7 +46,7 @@ def keyword_queries(frequencies: DataFrame, n: int = N_QUERIES) -> DataFrame:
 
 
 def only(lists: DataFrame, queries: DataFrame) -> DataFrame:
-    return lists.join(F.broadcast(queries.select("list_id").distinct()), "list_id", "left_semi")  # a query set's lists
+    return lists.join(small(queries.select("list_id").distinct()), "list_id", "left_semi")
 
 
 def keyword(spark: SparkSession, sf_dir: str, scores: str = "tfidf", expanded: bool = False) -> Workload:
@@ -70,7 +70,7 @@ def scored(counts: DataFrame, n: int, frequencies: DataFrame, scores: str) -> Da
 def expand(queries: DataFrame, counts: DataFrame, frequencies: DataFrame, most: int = 20, least_df: int = 5) -> DataFrame:
     """Adds to each query as many related terms as it has (up to ``most`` in all), by their best Dice value."""
     often = frequencies.where(F.col("df") >= least_df)
-    terms = F.broadcast(queries.select("list_id").distinct())
+    terms = small(queries.select("list_id").distinct())
     mine = counts.join(terms, "list_id", "left_semi").select("item_id", "list_id")
     other = counts.join(often, "list_id", "left_semi").select("item_id", F.col("list_id").alias("other"))
     both = mine.join(other, "item_id").where("list_id <> other").groupBy("list_id", "other").agg(F.count("*").alias("both"))
@@ -81,7 +81,7 @@ def expand(queries: DataFrame, counts: DataFrame, frequencies: DataFrame, most:
     sizes = queries.groupBy("query_id").agg(F.count("*").alias("m"))
     order = Window.partitionBy("query_id").orderBy(F.desc("dice_u"), "other")
     # no query gets more than ``most`` terms, so this fixed bound comes before the query's own
-    chosen = near.withColumn("r", F.row_number().over(order)).where(F.col("r") <= most).join(F.broadcast(sizes), "query_id").where(F.col("r") <= F.least(F.col("m"), most - F.col("m")))
+    chosen = near.withColumn("r", F.row_number().over(order)).where(F.col("r") <= most).join(small(sizes), "query_id").where(F.col("r") <= F.least(F.col("m"), most - F.col("m")))
     return numbered(queries.select("query_id", "list_id").unionAll(chosen.select("query_id", F.col("other").alias("list_id"))))
 
 
@@ -136,7 +136,7 @@ def catalogue(spark: SparkSession, sf_dir: str) -> Workload:
     asked = lambda prefix: queries.where(F.col("list_id").startswith(prefix)).select(F.expr(f"substring(list_id, {len(prefix) + 1})").alias("member")).distinct()
     words = order_words(spark, sf_dir)
     sizes = words.groupBy("item_id").agg(F.count("*").alias("n"))
-    titles = words.join(F.broadcast(asked("title:")), "member").join(sizes, "item_id").select(F.concat(F.lit("title:"), "member").alias("list_id"), "item_id", micro(1 / F.col("n")).alias("score_u"))
+    titles = words.join(small(asked("title:")), "member").join(sizes, "item_id").select(F.concat(F.lit("title:"), "member").alias("list_id"), "item_id", micro(1 / F.col("n")).alias("score_u"))
     types = category.dice_lists(order_types(spark, sf_dir), wanted=asked("type:"), prefix="type:")
     supp = category.dice_lists(order_suppliers(spark, sf_dir), wanted=asked("supplier:").select(F.col("member").cast("long").alias("member")), prefix="supplier:")
     n_docs = table(spark, sf_dir, "documents").count()
@@ -230,3 +230,28 @@ def labelled_list(spark: SparkSession, sf_dir: str) -> DataFrame:
 def page_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``item_id, text`` of pages without their tags."""
     return table(spark, sf_dir, "pages").select(F.col("page_id").alias("item_id"), F.regexp_replace("html", "<[^>]*>", " ").alias("text"))
+
+
+def authority(spark: SparkSession, sf_dir: str) -> Workload:
+    """Ten queries for two words of a page's text, its host's popularity, and its links' popularity."""
+    counts = materialise(text.term_counts(page_text(spark, sf_dir), id_column="item_id", language=None), "counts")
+    frequencies = materialise(text.document_frequencies(counts), "frequencies")
+    n = table(spark, sf_dir, "pages").count()
+    grid = spark.range(10).select(F.col("id").cast("int").alias("query_id"), F.explode(F.array(F.lit(0), F.lit(1))).alias("j"))
+    words = grid.select("query_id", (20 + (37 * F.col("query_id") + 61 * F.col("j")) % 200).alias("rk")).join(ranked_terms(frequencies), "rk").select("query_id", F.concat(F.lit("term:"), "list_id").alias("list_id"))
+    static = grid.select("query_id", F.when(F.col("j") == 0, "host").otherwise("links").alias("list_id"))
+    queries = materialise(numbered(words.unionAll(static)), "queries")
+    scores = text.tfidf_scores(counts, n, frequencies).withColumn("list_id", F.concat(F.lit("term:"), "list_id"))
+    lists = only(scores, queries).unionAll(authority_lists(spark, sf_dir))
+    return Workload(materialise(positioned(lists), "lists"), queries, n)
+
+
+def events(spark: SparkSession, sf_dir: str) -> Workload:
+    """Users ranked over event types by their summed values, five queries that leave one type out."""
+    rows = table(spark, sf_dir, "events")
+    sums = rows.groupBy(F.col("event_type").alias("list_id"), F.col("user_id").alias("item_id")).agg(F.sum(F.round(F.col("value") * 100).cast("long")).alias("cents"))
+    most = sums.groupBy("list_id").agg(F.max("cents").alias("most"))
+    lists = sums.join(most, "list_id").select("list_id", "item_id", micro(F.col("cents") / F.col("most")).alias("score_u"))
+    kinds = _indexed(rows, "event_type")
+    queries = spark.range(5).select(F.col("id").cast("int").alias("query_id")).join(F.broadcast(kinds), F.col("i") != F.col("query_id")).select("query_id", F.col("value").alias("list_id"))
+    return Workload(materialise(positioned(lists), "lists"), materialise(numbered(queries), "queries"), rows.select("user_id").distinct().count())
