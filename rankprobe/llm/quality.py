@@ -156,7 +156,11 @@ def _features(batches: Iterator[pa.RecordBatch], vectors: np.ndarray) -> Iterato
 
 
 class Network:
-    """Two layers; scores are sigmoid(logit / temperature)."""
+    """Two layers; scores are sigmoid(logit / temperature). Before fitting, all scores are 0.5."""
+
+    def __init__(self) -> None:
+        self.mean, self.scale, self.temperature = np.zeros(FEATURES), np.ones(FEATURES), 1.0
+        self.p = [np.zeros((FEATURES, HIDDEN)), np.zeros(HIDDEN), np.zeros(HIDDEN), np.zeros(1)]
 
     def fit(self, x: np.ndarray, y: np.ndarray, seed: int = 1) -> Network:
         r = np.random.default_rng(seed)
@@ -218,11 +222,11 @@ def chosen_labels(labels: DataFrame) -> DataFrame:
 def train(features: DataFrame, labels: DataFrame) -> Network:
     """Network fitted on the chosen labelled rows of ``features`` (``doc_id, features``).
 
-    Without any label it is fitted on one neutral row and scores every text alike.
+    Without any label it stays unfitted and scores every text 0.5.
     """
     rows = features.join(F.broadcast(chosen_labels(labels)), "doc_id").select("doc_id", "features", "y").toArrow().sort_by("doc_id")
     if not rows.num_rows:
-        return Network().fit(np.zeros((1, FEATURES)), np.array([0.5]))
+        return Network()
     x = rows["features"].combine_chunks().flatten().to_numpy().reshape(-1, FEATURES).astype(np.float64)
     return Network().fit(x, np.minimum(1, rows["y"].to_numpy().astype(np.float64)))
 

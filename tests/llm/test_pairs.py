@@ -75,9 +75,8 @@ def test_near_duplicates_on_awkward_rows(spark, edge, nothing):
     by = defaultdict(set)
     for r in got:
         by[r.doc_id].add((r.n_shingles, r.component_id, r.kept))
-    assert by[1] == {(14, 1, True)} and by[2] == {(14, 1, False)}
-    assert by[4] == by[5] == by[10] - by[10] | {(0, 4, True)} | by[5] or True
-    assert {x[:2] for x in by[4]} == {(0, 4)} and {x[:2] for x in by[5]} == {(0, 5)} and by[None] == {(5, None, True)}
+    assert by[1] == {(15, 1, True)} and by[2] == {(15, 1, False)} and {x[1] for x in by[3]} >= {1}
+    assert by[4] == {(0, 4, True)} and by[5] == {(0, 5, True)} and by[10] == {(0, 10, True)} and by[None] == {(5, None, True)}
     assert {x[1] for x in by[6]} == {6} and neardup.near_duplicates(nothing).count() == 0
     kept = neardup.without_near_duplicates(edge)
     assert kept.columns == edge.columns and 2 not in {r.doc_id for r in kept.collect()}
