@@ -14,7 +14,7 @@ from rankprobe.functions.predictors import ListModel, Predictor, chernoff_tail,
 from rankprobe.lists import blocks, category, numeric, positioned, stats, text
 from rankprobe.operators import relational, state
 from rankprobe.operators.full_scan import rank_all, totals
-from rankprobe.operators.topk import TopkRun, run_topk
+from rankprobe.operators.topk import TopkRun, list_models, run_topk
 from rankprobe.plans.query import bind
 from rankprobe.plans.schedule import schedule
 from rankprobe.quality import guarantees, measures
@@ -308,10 +308,13 @@ FIVE = (("exact_sorted", "none"), ("grouped", "hist"), ("unseen_only", "hist"),
 def compare(w: W.Workload, runs, k: int = K, **common) -> DataFrame:
     """Totals and macro-averages of several strategies on one workload; runs are (label, strategy, predictor, options)."""
     ranking = materialise(rank_all(bind(w.lists, w.queries)), "ranking")
-    out = []
+    out, models = [], {}
     for label, name, predictor, options in runs:
         opt = {"k": k, "period": PERIOD, "bound": BOUND, "eps": EPS} | common | options
-        run = run_topk(w.lists, w.queries, name, predictor=predictor, **opt)
+        kind = opt.get("n_cells", CELLS), opt.get("n_items")
+        if kind not in models:
+            models[kind] = materialise(list_models(w.lists, w.queries, *kind), "models")
+        run = run_topk(w.lists, w.queries, name, predictor=predictor, models=models[kind], **opt)
         good = measures.macro(measures.quality(run.results, ranking, opt["k"]))
         out.append(measures.totals(run.stats).crossJoin(good).withColumn("setting", F.lit(label)).withColumn("predicted_precision", F.lit(guarantees.expected_precision(opt["eps"]))))
     return reduce(DataFrame.unionAll, out)

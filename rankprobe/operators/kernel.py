@@ -12,7 +12,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-from rankprobe.functions.predictors import INFINITE, ListModel, Predictor
+from rankprobe.functions.predictors import INFINITE, ListModel, Predictor, convolved, histogram_cutoff, truncated
 
 STRATEGIES = ("exact_sorted", "exact_random", "grouped", "unseen_only", "single_queue", "bounded", "every_step", "slack_stop", "prefix_cut")
 #: Strategies that only drop candidates, so that misses are bounded one by one.
@@ -79,6 +79,7 @@ class Scan:
         self.high, self.done = self.firsts.copy(), np.zeros(self.m, np.int64)
         self.admit, self.predictor = True, Predictor(s.predictor, s.aggregate)
         self.cutoffs: dict[int, float] = {}
+        self.sums: dict[tuple[int, ...], np.ndarray] = {}
 
     # --- state -------------------------------------------------------------------------------
 
@@ -158,10 +159,22 @@ class Scan:
         """Least gap, in millionths, at which an item with this mask is unlikely to qualify; kept for a period."""
         if mask not in self.cutoffs:
             lists = [k for k in range(self.m) if not mask >> k & 1]
-            gap = self.predictor.cutoff(self.s.eps, [self.models[k] for k in lists], [self.high[k] / 1e6 for k in lists])
+            if self.predictor.name == "hist" and self.s.eps > 0:
+                live = tuple(k for k in lists if self.high[k] > 0)
+                self.predictor.calls += 1
+                gap = histogram_cutoff(self.s.eps, self._sum_of(live), len(live), self.models[0].n_cells) if live else 0.0
+            else:
+                gap = self.predictor.cutoff(self.s.eps, [self.models[k] for k in lists], [self.high[k] / 1e6 for k in lists])
             self.cutoffs[mask] = INFINITE if gap == INFINITE else float(np.ceil(round(gap * 1e6, 3)))
         return self.cutoffs[mask]
 
+    def _sum_of(self, lists: tuple[int, ...]) -> np.ndarray:
+        """Convolution of the truncated lists; masks that end alike share it for a period."""
+        if lists not in self.sums:
+            own = convolved([truncated(self.models[lists[0]].hist, self.high[lists[0]] / 1e6)])
+            self.sums[lists] = np.convolve(self._sum_of(lists[1:]), own) if len(lists) > 1 else own
+        return self.sums[lists]
+
     def prunable(self, worst, mask: int, min_k: int):
         """For a sum the missing part must exceed min-k less what is there; for a maximum, min-k itself."""
         gap = self.cutoff(mask)
@@ -185,7 +198,7 @@ class Scan:
             if upto < at + period and n < int(self.lengths.sum()):  # the prefix ends within a period
                 out.stop_reason, out.finished = "prefix", False
                 break
-            self.cutoffs = {}
+            self.cutoffs, self.sums = {}, {}
             before = self._saved() if s.stop_check == "access" and s.name == "exact_sorted" else None
             self.absorb(at, upto)
             number += 1

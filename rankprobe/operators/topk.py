@@ -66,11 +66,12 @@ def _scan_query(entries: pd.DataFrame, models: pd.DataFrame, s: Strategy, use_li
     return pd.DataFrame(rows, columns=names)
 
 
-def run_topk(lists: DataFrame, queries: DataFrame, strategy: Strategy | str = "grouped", *, n_cells: int = 100, n_items: int | None = None, order: str = "round_robin", use_list_min: bool = False, prefix: int | None = None, growth: int = 4, **options) -> TopkRun:
+def run_topk(lists: DataFrame, queries: DataFrame, strategy: Strategy | str = "grouped", *, n_cells: int = 100, n_items: int | None = None, order: str = "round_robin", use_list_min: bool = False, prefix: int | None = None, growth: int = 4, models: DataFrame | None = None, **options) -> TopkRun:
     """Evaluate all queries with one strategy.
 
     ``n_items``: histograms then count the items a list lacks as scores of 0 (corpus mass). ``prefix``:
-    entries of each list to begin with (None: whole lists at once). Other options are `Strategy`'s.
+    entries of each list to begin with (None: whole lists at once). ``models``: what `list_models` gave for
+    the same lists and queries, where several runs share it. Other options are `Strategy`'s.
     A query on lists that are all empty gives no results and reads nothing.
     """
     s = strategy if isinstance(strategy, Strategy) else Strategy(strategy, **options)
@@ -78,7 +79,7 @@ def run_topk(lists: DataFrame, queries: DataFrame, strategy: Strategy | str = "g
     if prefix is not None and (order != "round_robin" or s.name == "exact_random"):
         raise ValueError("only a round robin without look-ups reads the lists' heads first")
     ship_code(spark)
-    models = materialise(list_models(lists, queries, n_cells, n_items), "models")
+    models = materialise(list_models(lists, queries, n_cells, n_items), "models") if models is None else models
     parts, left, depth = [], queries, prefix
     while True:
         heads = lists if depth is None else lists.where(F.col("pos") <= depth)
