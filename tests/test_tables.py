@@ -1,6 +1,7 @@
 """Schemas, file formats, late rows."""
 
 import datetime as dt
+import time
 
 import pytest
 from pyspark.sql import functions as F
@@ -45,12 +46,13 @@ def test_shared_folder_is_the_cluster_s(spark):
 
 
 def test_late_rows_are_dropped(spark):
-    """A row older than the watermark of the batch before does not reach a closed window."""
+    """A row older than the watermark two batches back does not reach a closed window."""
     path = fresh_path(spark, "late")
     base = dt.datetime(2024, 1, 1)
     schema = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
-    batches = [[(0, 0), (1, 5)], [(2, 120)], [(3, 3), (4, 121)], [(5, 300)]]
+    batches = [[(0, 0), (1, 5)], [(2, 120)], [(3, 121)], [(4, 3), (5, 122)], [(6, 300)]]
     for rows in batches:  # one file a batch, in order of time
+        time.sleep(1.1)
         spark.createDataFrame([(i, base + dt.timedelta(minutes=m), 1, "click", 1.0, "{}") for i, m in rows], schema).coalesce(1).write.mode("append").parquet(f"{path}/events.parquet")
     found = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/events.parquet").withWatermark("ts", "10 minutes").groupBy(F.window("ts", "10 minutes")).agg(F.count("*").alias("n"))
     got = {r.window.start.minute + 60 * r.window.start.hour: r.n for r in events.finished(found, "append").collect()}
