@@ -1,7 +1,5 @@
 """The scan kernel on a hand-made trace, and its promises on random lists."""
 
-import itertools
-
 import numpy as np
 import pytest
 
@@ -17,11 +15,9 @@ def scan(lists, strategy, n_cells=10, upto=None):
     rows = sorted((pos, o, item, score) for o, entries in enumerate(lists) for pos, (item, score) in enumerate(entries))[:upto]
     models = []
     for entries in lists:
-        cells = np.maximum(0, -(-np.array([s for _, s in entries], np.int64) * n_cells // 1_000_000) * -1 - 1) if entries else np.zeros(0, int)
         hist = np.bincount(np.clip([max(0, -(-s * n_cells // 1_000_000) - 1) for _, s in entries], 0, n_cells - 1), minlength=n_cells) if entries else np.zeros(n_cells)
         alpha = float((hist * np.arange(n_cells - 1, -1, -1)).sum() / max(1, hist.sum()))
         models.append(ListModel(hist, alpha))
-        del cells
     cols = [np.array(c, np.int64) for c in zip(*rows)] if rows else [np.zeros(0, np.int64)] * 4
     return Scan(cols[1], cols[2], cols[3], models, np.array([len(x) for x in lists]), np.array([x[0][1] if x else 0 for x in lists]), strategy)
 
@@ -185,8 +181,3 @@ def test_misses_stay_near_eps_where_the_model_holds():
         gone = {int(i) for i in s.ids[s.dead]}
         dropped, missed = dropped + len(gone), missed + len(gone & top)
     assert dropped and missed / dropped <= 0.1 + 3 * (0.09 / dropped) ** 0.5
-
-
-def test_order_of_strategies_is_a_partition_of_names():
-    names = list(itertools.chain(["exact_sorted"], ["grouped", "unseen_only", "single_queue", "bounded"]))
-    assert len(set(names)) == 5
