@@ -73,9 +73,10 @@ def _relabel(members: DataFrame, labels: DataFrame) -> DataFrame:
 def _rare_buckets(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """``key, id, n, label, at``: open members by each shingle of their rarest part that others hold too."""
     ids = members.select("id", "label").distinct()
-    held = sets.join(ids, "id", "left_semi").select("id", F.explode("shingles").alias("key"))
+    # an id that several texts share has a set, and an order, for each of them
+    held = sets.join(ids, "id", "left_semi").select("id", F.xxhash64("shingles").alias("text"), F.explode("shingles").alias("key"))
     held = held.join(held.groupBy("key").agg(F.count("*").alias("holders")), "key")
-    ordered = held.groupBy("id").agg(F.array_sort(F.collect_list(F.struct("holders", "key"))).alias("all"))  # one text's set
+    ordered = held.groupBy("id", "text").agg(F.array_sort(F.collect_list(F.struct("holders", "key"))).alias("all"))  # one text's set
     n = F.size("all")
     first = F.slice("all", 1, n - F.ceil(n * percent / 100).cast("int") + 1)
     rare = ordered.select("id", n.alias("n"), F.posexplode(first).alias("at", "x")).where("x.holders > 1")
@@ -94,7 +95,7 @@ def _small_pairs(members: DataFrame, percent: int) -> DataFrame:
 def _block_links(rows: pa.Table, percent: int) -> pa.Table:
     """Links between the two blocks of members in ``rows`` (within it, where both are the same)."""
     ids, labels, block = (rows[c].to_numpy() for c in ("id", "label", "block"))
-    tokens, sizes = rows["shingles"].combine_chunks(), None
+    tokens = rows["shingles"].combine_chunks()
     sizes = np.diff(tokens.offsets.to_numpy())
     owner = np.repeat(np.arange(len(ids)), sizes)
     values = tokens.flatten().to_numpy()
