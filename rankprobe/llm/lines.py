@@ -24,8 +24,8 @@ from pyspark.sql import functions as F
 from rankprobe.llm.names import unused
 from rankprobe.session import map_arrow, materialise
 
-#: Shorter lines are structure and always stay; lines from FUZZY on are also matched within one edit.
-LEAST, FUZZY = 10, 20
+#: Every line that is not blank takes part; lines from FUZZY on are also matched within one edit.
+LEAST, FUZZY = 1, 10
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -104,8 +104,8 @@ def removed_lines(docs: DataFrame) -> DataFrame:
 
     Lines are what line feeds part, numbered from 0. The earliest line is that of the least
     (doc_id, doc_key, number), null ids first, doc_key being a hash of the text. Rows that repeat
-    both id and text are one document here: each copy is treated alike. Lines shorter than LEAST
-    code points or blank always stay; lines shorter than FUZZY are only matched exactly.
+    both id and text are one document here: each copy is treated alike. Blank lines always stay;
+    lines shorter than FUZZY code points are only matched exactly.
     """
     rows = _keyed(docs)
     order = F.struct("doc_id", "doc_key", "line")

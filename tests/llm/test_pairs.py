@@ -137,6 +137,13 @@ def test_line_dedup_matches_brute_force(spark):
     assert got == brute_lines(spark, rows)
 
 
+def test_short_lines_are_deduplicated(spark):
+    """Exact repeats of any length go, one edit counts from ten code points on, blank lines stay."""
+    rows = [(1, "x\nEnd.\n\n \nWith to to."), (2, "End.\n\n \nWith, to to.\ny"), (3, "x\nend.\nx")]
+    got = {x.doc_id: x.removed for x in lines.removed_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {2: [0, 3], 3: [0, 2]} == brute_lines(spark, rows)
+
+
 def test_line_dedup_on_awkward_rows(edge, nothing):
     out = lines.without_repeated_lines(edge)
     rows = out.collect()
