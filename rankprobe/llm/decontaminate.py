@@ -30,7 +30,8 @@ LEAST_LENGTH = 20
 INDEX_CHARS = 4_000_000
 _U, _FILTER_BITS = np.uint64, 22
 _SPACES = np.array([9, 10, 11, 12, 13, 32, 0x85, 0xA0])
-BREAK = 0x110000
+#: Code points from BREAK on stand between and around texts; no passage reaches into them, as one costs _BEYOND edits.
+BREAK, _BEYOND = 0x110000, 1 << 20
 
 
 def _fold_table() -> np.ndarray:
@@ -135,31 +136,33 @@ class GramIndex:
             return low + there // 4, low + there // 4 + n, 0
         if self._edits(pattern, padded, most) > most:
             return None
-        steps, beyond = np.arange(width), 1 << 20
+        columns, each = np.arange(width), np.where(padded >= BREAK, _BEYOND, 1)
+        passed = np.cumsum(each)
         # column k of row i stands for text position low + k + i
-        cost, start = np.zeros(width + 1, np.int64), np.append(low + steps, 0)
-        cost[-1] = beyond
+        cost, start = np.zeros(width + 1, np.int64), np.append(low + columns, 0)
+        cost[-1] = _BEYOND
         for i in range(n):
-            step, begun = cost[:-1] + (padded[i : i + width] != pattern[i]), start[:-1]
+            step, begun = cost[:-1] + (padded[i : i + width] != pattern[i]) * each[i : i + width], start[:-1]
+            steps = passed[i : i + width]
             gone = cost[1:] + 1  # the item's character has no counterpart
             better = gone < step
             step, begun = np.where(better, gone, step), np.where(better, start[1:], begun)
             run = step - steps  # characters of the text without counterpart, any number of them
             least = np.minimum.accumulate(run)
-            source = np.maximum.accumulate(np.where(run == least, steps, 0))
+            source = np.maximum.accumulate(np.where(run == least, columns, 0))
             cost[:-1], start[:-1] = least + steps, begun[source]
         best = int(cost[:-1].argmin())
-        s, e = int(start[best]), low + best + n
-        return (s, e, int(cost[best])) if 0 <= s < e <= len(codes) and not (codes[s:e] == BREAK).any() else None
+        return int(start[best]), low + best + n, int(cost[best])
 
     @staticmethod
     def _edits(pattern: np.ndarray, padded: np.ndarray, most: int) -> int:
         """Least edits of a path within the band; early out once all exceed ``most``."""
         width = len(padded) - len(pattern) - 1
-        steps, cost = np.arange(width), np.zeros(width + 1, np.int64)
-        cost[-1] = 1 << 20
+        each, cost = np.where(padded >= BREAK, _BEYOND, 1), np.zeros(width + 1, np.int64)
+        passed = np.cumsum(each)
+        cost[-1] = _BEYOND
         for i, c in enumerate(pattern):
-            step = cost[:-1] + (padded[i : i + width] != c)
+            step, steps = cost[:-1] + (padded[i : i + width] != c) * each[i : i + width], passed[i : i + width]
             np.minimum(step, cost[1:] + 1, out=step)
             step -= steps
             np.minimum.accumulate(step, out=step)

@@ -172,6 +172,20 @@ def test_planted_passages_are_found(spark):
     assert not [m for m in index.matches(clean) if m[4] == 0 and bench.text[m[1]].lower() not in clean[m[0]].lower()]
 
 
+def test_items_cut_at_either_end_of_a_text_are_found():
+    """Up to the allowed edits may be missing where the first or a later text of a batch begins or ends."""
+    bench = pd.read_parquet(f"{SMALL}/benchmark.parquet")
+    index = decontaminate.GramIndex(list(zip(bench.item_id.tolist(), bench.text, strict=True)))
+    for item in range(0, len(index.ids), 7):
+        whole = "".join(map(chr, index.codes[item]))
+        for cut in range(1, int(index.edits[item]) + 1):
+            head, tail = whole[cut:], whole[:-cut]
+            texts = [head + " 0123456789", "9876543210 " + whole[:cut], head, "", "9876543210 " + tail, tail]
+            found = {m[0]: m for m in index.matches(texts) if m[1] == index.ids[item]}
+            assert set(found) == {0, 2, 4, 5}, (item, cut)
+            assert all(0 <= a < b <= len(texts[n]) and edits <= cut for n, _, a, b, edits in found.values())
+
+
 def test_decontamination_on_awkward_rows(spark, edge, nothing):
     bench = spark.createDataFrame([(1, "A second line that is long enough to match."), (2, None), (None, "x"), (3, "short"), (4, "")], "item_id long, text string")
     hits = decontaminate.contaminated(edge, bench).collect()
