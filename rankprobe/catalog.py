@@ -134,10 +134,7 @@ def exact_random_kernel(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def unseen_only_of(spark: SparkSession, sf_dir: str, what: int) -> DataFrame:
-    w = W.keyword(spark, sf_dir, "uniform")
-    pairs = w.queries.groupBy("query_id").agg(F.count("*").alias("m")).where("m = 2").select("query_id")
-    feed = schedule(bind(w.lists, w.queries.join(F.broadcast(pairs), "query_id", "left_semi")))
-    return relational.unseen_only_uniform(materialise(feed, "feed"), K, PERIOD, EPS)[what]
+    return relational.unseen_only_uniform(feed_of(W.keyword(spark, sf_dir, "uniform")), K, PERIOD, EPS)[what]
 
 
 def strategy_run(spark: SparkSession, sf_dir: str, name: str, predictor: str, scores: str = "zipf", **options) -> tuple[TopkRun, W.Workload]:
@@ -265,9 +262,7 @@ def calibration(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _unseen_quality(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    w = W.keyword(spark, sf_dir, "uniform")
-    pairs = w.queries.groupBy("query_id").agg(F.count("*").alias("m")).where("m = 2").select("query_id")
-    feed = materialise(schedule(bind(w.lists, w.queries.join(F.broadcast(pairs), "query_id", "left_semi"))), "feed")
+    feed = feed_of(W.keyword(spark, sf_dir, "uniform"))
     results, accesses = relational.unseen_only_uniform(feed, K, PERIOD, EPS)
     return results, accesses, rank_all(feed)
 

@@ -43,13 +43,27 @@ def uniform_tail_2(delta_u, a_u, b_u):
     return F.when(d <= 0, 1.0).when(d >= a + b, 0.0).when(a == 0, single).otherwise(1 - below)
 
 
+def uniform_tail(delta_u, highs_u):
+    """Tail of the sum of scores spread over [0, high] for each high of an array, by inclusion and exclusion; 2^t terms."""
+    d = delta_u / 1e6
+    highs = F.transform(F.filter(highs_u, lambda h: h > 0), lambda h: h / 1e6)
+    t = F.size(highs)
+    none = F.array(F.struct(F.lit(0.0).alias("s"), F.lit(1.0).alias("sign")))
+    subsets = F.aggregate(highs, none, lambda found, h: F.concat(found, F.transform(found, lambda x: F.struct((x["s"] + h).alias("s"), (-x["sign"]).alias("sign")))))
+    below = F.aggregate(subsets, F.lit(0.0), lambda a, x: a + x["sign"] * F.pow(F.greatest(F.lit(0.0), d - x["s"]), t))
+    size = F.aggregate(highs, F.lit(1.0), lambda a, h: a * h) * F.factorial(t)
+    total = F.aggregate(highs, F.lit(0.0), lambda a, h: a + h)
+    return F.when(d <= 0, 1.0).when(d >= total, 0.0).otherwise(F.least(F.lit(1.0), F.greatest(F.lit(0.0), 1 - below / size)))
+
+
 def unseen_only_uniform(feed: DataFrame, k: int, period: int, eps: float) -> tuple[DataFrame, DataFrame]:
-    """(results, accesses) of two-list queries that stop once an item not met is unlikely to qualify."""
+    """(results, accesses) of queries that stop once an item not met is unlikely to qualify; any number of lists."""
     upto = checkpoints(feed, period)
-    highs = state.high_bounds(feed, upto)
-    pair = highs.groupBy("query_id", "t").agg(F.min("high_u").alias("a_u"), F.max("high_u").alias("b_u"), F.count("*").alias("m")).where("m = 2")
+    highs = state.high_bounds(feed, upto).groupBy("query_id", "t").agg(F.array_sort(F.collect_list("high_u")).alias("highs_u"))  # a query's lists
     worst = state.worst_scores(feed, upto)
     counted = worst.groupBy("query_id", "t").agg(F.count("*").alias("met"))
-    tests = pair.join(state.min_k(worst, k), ["query_id", "t"]).join(counted, ["query_id", "t"]).withColumn("p", uniform_tail_2(F.col("min_k_u"), F.col("a_u"), F.col("b_u")))
+    two = uniform_tail_2(F.col("min_k_u"), F.get("highs_u", F.lit(0)), F.get("highs_u", F.lit(1)))
+    p = F.when(F.size("highs_u") == 2, two).otherwise(uniform_tail(F.col("min_k_u"), F.col("highs_u")))
+    tests = highs.join(state.min_k(worst, k), ["query_id", "t"]).join(counted, ["query_id", "t"]).withColumn("p", p)
     stops = state.stop_steps(tests, feed, F.expr(f"met >= {k} and p < {eps}"))
     return results_at(feed, stops, k), stops
