@@ -34,8 +34,7 @@ def lists_text(spark: SparkSession, sf_dir: str, scores: str) -> DataFrame:
 
 def lists_dice(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
     members = {"genre": W.order_types, "cast": W.order_suppliers}[kind](spark, sf_dir)
-    wanted = None if kind == "genre" else members.where("member % 10 = 3").select("member").distinct()
-    return category.dice_lists(members, wanted=wanted)
+    return category.dice_lists(members)
 
 
 def lists_of(spark: SparkSession, sf_dir: str, workload) -> DataFrame:

@@ -125,9 +125,9 @@ def approx_distinct(spark: SparkSession, d: str) -> DataFrame:
 
 
 def lateral_top(spark: SparkSession, d: str) -> DataFrame:
-    """The two dearest orders of each customer of one nation, by a window that is planned as a group limit."""
+    """The two dearest orders of each customer, by a window that is planned as a group limit."""
     orders = table(spark, d, "orders").select("o_custkey", "o_orderkey", "o_totalprice")
-    some = table(spark, d, "customer").where("c_nationkey = 3").select(F.col("c_custkey").alias("o_custkey"))
+    some = table(spark, d, "customer").select(F.col("c_custkey").alias("o_custkey"))
     order = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
     return orders.join(some, "o_custkey", "left_semi").withColumn("r", F.row_number().over(order)).where("r <= 2").select("o_custkey", "r", "o_orderkey")
 

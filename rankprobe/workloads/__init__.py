@@ -185,9 +185,9 @@ def vectors(spark: SparkSession, sf_dir: str, kind: str = "closeness") -> Worklo
 # --- text as queries -----------------------------------------------------------------------------
 
 
-def passage_queries(frequencies: DataFrame, passages: DataFrame, n_docs: int, terms: int = 5, queries: int = 20) -> DataFrame:
+def passage_queries(frequencies: DataFrame, passages: DataFrame, n_docs: int, terms: int = 5) -> DataFrame:
     """For each passage ``item_id, text``: its terms of greatest tf times idf, ties by term."""
-    asked = text.term_counts(passages.where(F.col("item_id") < queries), id_column="item_id", language=None)
+    asked = text.term_counts(passages, id_column="item_id", language=None)
     value = micro(F.col("tf") * F.log(n_docs / F.col("df")) / 100)
     order = Window.partitionBy("item_id").orderBy(F.desc("value"), "list_id")
     best = asked.join(frequencies, "list_id").withColumn("value", value).withColumn("r", F.row_number().over(order)).where(F.col("r") <= terms)
@@ -196,8 +196,8 @@ def passage_queries(frequencies: DataFrame, passages: DataFrame, n_docs: int, te
 
 def turn_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``item_id, text``: all user turns of a conversation as one text."""
-    turns = table(spark, sf_dir, "conversations").where("role = 'user' and conv_id < 20")
-    return turns.groupBy(F.col("conv_id").alias("item_id")).agg(F.array_join(F.array_sort(F.collect_list(F.struct("turn", "text")))["text"], " ").alias("text"))  # 20 conversations
+    turns = table(spark, sf_dir, "conversations").where("role = 'user'")
+    return turns.groupBy(F.col("conv_id").alias("item_id")).agg(F.array_join(F.array_sort(F.collect_list(F.struct("turn", "text")))["text"], " ").alias("text"))  # one conversation's turns
 
 
 def passages(spark: SparkSession, sf_dir: str, kind: str = "benchmark") -> Workload:

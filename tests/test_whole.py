@@ -11,24 +11,49 @@ from rankprobe import workloads as W
 from rankprobe.functions.predictors import uniform_tail_exact
 from rankprobe.plans.query import bind
 
-SMALL = "/root/testdata/sf0.001"
+SMALL, LARGER = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
 QUERIES, SQL = catalog.queries(), oracle.oracle_sql()
 
 
-@pytest.fixture(scope="module")
-def con():
+def connected(sf_dir):
     c = duckdb.connect()
-    for p in Path(SMALL).glob("*.parquet"):
+    for p in Path(sf_dir).glob("*.parquet"):
         c.execute(f"CREATE VIEW {p.stem} AS SELECT * FROM '{p}'")
     return c
 
 
+@pytest.fixture(scope="module")
+def con():
+    return connected(SMALL)
+
+
 def sql_rows(con, name, columns):
     result = con.execute(SQL[name])
     names = [d[0] for d in result.description]
     return {tuple(r[names.index(c)] for c in columns) for r in result.fetchall()}
 
 
+def test_all_members_and_customers_take_part(spark, con):
+    dice = [tuple(r) for r in QUERIES["lists_dice_cast"](spark, SMALL).select("list_id", "item_id", "score_u").collect()]
+    suppliers = {str(n) for (n,) in con.execute("SELECT l_suppkey FROM (SELECT DISTINCT l_orderkey, l_suppkey FROM lineitem) GROUP BY 1 HAVING count(*) >= 5").fetchall()}
+    assert {x[0] for x in dice} == suppliers
+    assert {x for x in dice if int(x[0]) % 10 == 3} == sql_rows(con, "lists_dice_cast", ("list_id", "item_id", "score_u"))
+    limit = {tuple(r) for r in QUERIES["op_group_limit"](spark, SMALL).select("o_custkey", "r", "o_orderkey").collect()}
+    buyers = {n for (n,) in con.execute("SELECT DISTINCT o_custkey FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer)").fetchall()}
+    assert {x[0] for x in limit} == buyers and limit >= sql_rows(con, "op_group_limit", ("o_custkey", "r", "o_orderkey"))
+
+
+@pytest.mark.parametrize(("name", "ids"), [("passages", "SELECT item_id FROM benchmark"), ("turns", "SELECT conv_id FROM conversations WHERE role = 'user'")])
+def test_every_passage_and_conversation_is_asked(spark, name, ids):
+    con = connected(LARGER)
+    asked = {tuple(r) for r in QUERIES[f"queries_{name}"](spark, LARGER).select("query_id", "ordinal", "list_id").collect()}
+    assert {x[0] for x in asked} == {n for (n,) in con.execute(ids).fetchall()} and max(asked)[0] > 20
+    assert {x for x in asked if x[0] < 20} == sql_rows(con, f"queries_{name}", ("query_id", "ordinal", "list_id"))
+    ranked = {tuple(r) for r in QUERIES[f"truth_{name}"](spark, LARGER).select("query_id", "rank", "item_id", "true_u").collect()}
+    assert {x[0] for x in ranked} == {x[0] for x in asked}
+    assert {x for x in ranked if x[0] < 20} == sql_rows(con, f"truth_{name}", ("query_id", "rank", "item_id", "true_u"))
+
+
 def brute_unseen(feed):
     """{query: (accesses, [(item, worst)])} of a scan in turn that tests the item not met yet."""
     lists = defaultdict(lambda: defaultdict(list))
