@@ -71,7 +71,7 @@ def feed_of(w: W.Workload, kind: str = "round_robin") -> DataFrame:
 
 
 def schedule_of(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
-    return feed_of(W.keyword(spark, sf_dir), kind).where("step <= 100").select("query_id", "step", "ordinal", "item_id", "score_u")
+    return feed_of(W.keyword(spark, sf_dir), kind).select("query_id", "step", "ordinal", "item_id", "score_u")
 
 
 def _at_step(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:

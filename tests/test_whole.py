@@ -87,3 +87,17 @@ def test_unseen_only_runs_queries_of_any_number_of_lists(spark, con):
     assert {x for x in found if x[0] in pairs} == sql_rows(con, "unseen_only_topk", ("query_id", "rank", "item_id", "worst_u"))
     quality = QUERIES["measure_quality"](spark, SMALL).collect()
     assert {r.query_id for r in quality} == set(want)
+
+
+@pytest.mark.parametrize("kind", ["round_robin", "merged"])
+def test_schedules_hold_every_entry(spark, con, kind):
+    w = W.keyword(spark, SMALL)
+    entries = defaultdict(list)
+    for r in bind(w.lists, w.queries).collect():
+        entries[r.query_id].append(((r.pos, r.ordinal) if kind == "round_robin" else (-r.score_u, r.ordinal, r.pos), r.ordinal, r.item_id, r.score_u))
+    want = {(q, n, *x[1:]) for q, rows in entries.items() for n, x in enumerate(sorted(rows), 1)}
+    assert max(n for _, n, *_ in want) > 100
+    columns = ("query_id", "step", "ordinal", "item_id", "score_u")
+    got = {tuple(r) for r in QUERIES[f"schedule_{kind}"](spark, SMALL).select(*columns).collect()}
+    assert got == want
+    assert {x for x in got if x[1] <= 100} == sql_rows(con, f"schedule_{kind}", columns)
