@@ -2,29 +2,38 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 import zipfile
 from collections.abc import Callable
 from pathlib import Path
+from weakref import WeakKeyDictionary
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _OWN: dict[str, str] = {}
+_WRITTEN: WeakKeyDictionary[DataFrame, str] = WeakKeyDictionary()
 
 
 def shared_dir(spark: SparkSession) -> str:
     """Folder that driver and executors both see.
 
-    The cluster names it in ``spark.checkpoint.dir``. Only where that is unset (tests, a
-    single machine) a temporary folder of this process is used.
+    The cluster names it in ``spark.checkpoint.dir``. Only where that is unset and all runs in one
+    process (``local`` masters, as in tests) a temporary folder is used, which goes when the process
+    ends; on a cluster a missing setting is an error.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("a cluster must name a shared folder in spark.checkpoint.dir")
     if "dir" not in _OWN:
-        _OWN["dir"] = "file://" + tempfile.mkdtemp(prefix="rankprobe-")
+        own = tempfile.mkdtemp(prefix="rankprobe-")
+        atexit.register(shutil.rmtree, own, ignore_errors=True)
+        _OWN["dir"] = "file://" + own
     return _OWN["dir"]
 
 
@@ -41,7 +50,18 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = fresh_path(spark, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    table = spark.read.schema(df.schema).parquet(path)
+    _WRITTEN[table] = path
+    return table
+
+
+def discard(table: DataFrame | None) -> None:
+    """Remove a table that `materialise` wrote and that nothing reads any more; others are left alone."""
+    path = _WRITTEN.pop(table, None) if table is not None else None
+    if path is not None:
+        context = table.sparkSession.sparkContext
+        place = context._jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(context._jsc.hadoopConfiguration()).delete(place, True)
 
 
 def ship_code(spark: SparkSession) -> None:
@@ -67,3 +87,21 @@ def map_arrow(df: DataFrame, function: Callable, schema: str) -> DataFrame:
 def small(df: DataFrame, rows: int = 1_000_000) -> DataFrame:
     """``df`` with a broadcast hint if it has at most so many rows, else as it is (joined by a shuffle)."""
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+
+
+#: Tasks that the rows of one key are dealt to where a key may be very frequent.
+SALTS = 16
+
+
+def beside(rows: DataFrame, key: str, spread: str, first: dict[str, Column], whole: dict[str, Column], where: str | None = None) -> DataFrame:
+    """Each row with aggregates over all rows that share its ``key`` (of keys that meet ``where``).
+
+    A key's rows are dealt to SALTS tasks by the column ``spread``: ``first`` aggregates within each of
+    them, ``whole`` over these parts, and every part meets a copy of the outcome, so no task gets all
+    rows of a frequent key. Rows with a null key go.
+    """
+    salted = rows.withColumn("_salt", F.pmod(F.xxhash64(spread), F.lit(SALTS)).cast("int"))
+    parts = salted.groupBy(key, "_salt").agg(*(c.alias(n) for n, c in first.items()))
+    found = parts.groupBy(key).agg(*(c.alias(n) for n, c in whole.items()), F.collect_list("_salt").alias("_salts"))  # SALTS at most
+    found = found if where is None else found.where(where)
+    return salted.join(found.withColumn("_salt", F.explode("_salts")).drop("_salts"), [key, "_salt"]).drop("_salt")
