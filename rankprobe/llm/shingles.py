@@ -100,25 +100,25 @@ def band_keys(sketches: np.ndarray, bands: int, rows: int) -> np.ndarray:
 
 
 def sketch_batches(batches: Iterator[pa.RecordBatch], bands: int, rows: int) -> Iterator[pa.RecordBatch]:
-    """(doc_id, text as binary) to (doc_id, n_shingles, digest, keys)."""
+    """(doc_id, text_hash, text as binary) to (doc_id, text_hash, n_shingles, digest, keys)."""
     hold("shingles", _HASHES.clear)
     for batch in batches:
         for at in range(0, batch.num_rows, 500):
             part = batch.slice(at, 500)
-            sets = [shingle_set(t) for t in part.column(1).to_pylist()]
+            sets = [shingle_set(t) for t in part.column(2).to_pylist()]
             full = [i for i, s in enumerate(sets) if len(s)]
             keys: list[np.ndarray | None] = [None] * len(sets)
             if full:
                 for i, k in zip(full, band_keys(fast_sketches([sets[i] for i in full], bands * rows), bands, rows), strict=True):
                     keys[i] = k.view(np.int64)
             yield pa.RecordBatch.from_arrays(
-                [part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(s.tobytes()) for s in sets], pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
-                names=["doc_id", "n_shingles", "digest", "keys"],
+                [part.column(0), part.column(1), pa.array([len(s) for s in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(s.tobytes()) for s in sets], pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
+                names=["doc_id", "text_hash", "n_shingles", "digest", "keys"],
             )
 
 
 def set_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(doc_id, text as binary) to (id, shingles)."""
+    """(id, text as binary) to (id, shingles)."""
     hold("shingles", _HASHES.clear)
     for batch in batches:
         for at in range(0, batch.num_rows, 500):

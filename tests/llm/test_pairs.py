@@ -75,11 +75,42 @@ def test_near_duplicates_on_awkward_rows(spark, edge, nothing):
     by = defaultdict(set)
     for r in got:
         by[r.doc_id].add((r.n_shingles, r.component_id, r.kept))
-    assert by[1] == {(15, 1, True)} and by[2] == {(15, 1, False)} and {x[1] for x in by[3]} >= {1}
+    assert by[1] == {(15, 1, True)} and by[2] == {(15, 1, False)} and {x[1:] for x in by[3]} == {(1, False)}
     assert by[4] == {(0, 4, True)} and by[5] == {(0, 5, True)} and by[10] == {(0, 10, True)} and by[None] == {(5, None, True)}
     assert {x[1] for x in by[6]} == {6} and neardup.near_duplicates(nothing).count() == 0
     kept = neardup.without_near_duplicates(edge)
-    assert kept.columns == edge.columns and 2 not in {r.doc_id for r in kept.collect()}
+    rows = kept.collect()
+    assert kept.columns == edge.columns and 2 not in {r.doc_id for r in rows}
+    # the other text of document 3 is no copy, and of the repeated rows one stays
+    assert [r.text for r in rows if r.doc_id == 3] == ["twice the same identifier with another text in this row"]
+    assert [r.doc_id for r in rows].count(6) == 1 and len(rows) == edge.count() - 3
+    assert neardup.without_near_duplicates(nothing).count() == 0
+
+
+def test_ids_with_several_texts(spark):
+    """An id's texts are one node of the search; the stage goes by texts and loses none."""
+    a, b, c = ("".join(f"{x}{i} " for i in range(20)) for x in "abc")
+    table = lambda rows: spark.createDataFrame(rows, "doc_id long, text string")
+    got = lambda rows: sorted((r.doc_id, r.component_id, r.kept) for r in neardup.near_duplicates(table(rows)).collect())
+    left = lambda rows: sorted((r.doc_id, r.text) for r in neardup.without_near_duplicates(table(rows)).collect())
+    bridge = [(3, a), (5, a), (5, b), (7, b)]
+    assert got(bridge) == [(3, 3, True), (5, 3, False), (5, 3, False), (7, 3, False)]
+    assert left(bridge) == [(3, a), (5, b)]
+    unique = [(1, a), (2, a), (2, b)]
+    assert got(unique) == [(1, 1, True), (2, 1, False), (2, 1, False)]
+    assert left(unique) == [(1, a), (2, b)]
+    chain = [(9, a), (9, b), (8, b), (8, c), (4, c), (4, None), (6, "")]
+    assert got(chain) == [(4, 4, True), (4, 4, True), (6, 6, True), (8, 4, False), (8, 4, False), (9, 4, False), (9, 4, False)]
+
+
+def test_copies_without_an_id(spark):
+    """Rows without a doc_id link nothing in the search, but the stage keeps one text of a group."""
+    a, b = ("".join(f"{x}{i} " for i in range(20)) for x in "ab")
+    docs = spark.createDataFrame([(None, a), (None, a), (None, b), (4, a), (4, a), (None, None), (None, None)], "doc_id long, text string")
+    got = neardup.near_duplicates(docs).collect()
+    assert sorted((r.doc_id or 0, r.component_id or 0, r.kept) for r in got) == [(0, 0, True)] * 5 + [(4, 4, True)] * 2
+    left = [(r.doc_id, r.text) for r in neardup.without_near_duplicates(docs).collect()]
+    assert len(left) == 4 and left.count((None, None)) == 2 and (4, a) in left and (None, b) in left
 
 
 def test_sketch_estimates_similarity():
