@@ -22,13 +22,18 @@ INFINITE = math.inf
 
 @dataclass
 class ListModel:
-    """What a predictor may know of a list: cell counts, Poisson rate, least score, and a law's name."""
+    """What a predictor may know of a list: cell counts, Poisson rate, least score, and a law's name.
+
+    ``rho``: the list's correlations with its query's lists, by ordinal (None: taken as independent).
+    """
 
     hist: np.ndarray
     alpha: float = 0.0
     low: float = 0.0
     law: str = "uniform"
     law_args: tuple = ()
+    ordinal: int = 0
+    rho: np.ndarray | None = None
     n_cells: int = field(init=False)
 
     def __post_init__(self) -> None:
@@ -298,8 +303,8 @@ class Predictor:
     """``cutoff(eps, models, highs)`` by name; models and highs are those of the unseen lists.
 
     Names: none, uniform, chernoff, chernoff_dep, chernoff_dep_sum, chernoff_zipf, chernoff_hist,
-    poisson, poisson_upper, hist (rebuilt from truncated lists), hist_static, hist_static_upper,
-    max, normal, mean.
+    poisson, poisson_upper, hist (rebuilt from truncated lists), hist_undo (the same, kept up to date),
+    hist_static, hist_static_upper, max, normal, mean.
     """
 
     def __init__(self, name: str = "hist", aggregate: str = "sum"):
@@ -315,7 +320,7 @@ class Predictor:
             return 0.0
         models, highs = [m for m, _ in live], [h for _, h in live]
         n = models[0].n_cells
-        if self.name == "hist":
+        if self.name in ("hist", "hist_undo"):  # undoing is a matter of a whole scan, see the kernel
             return histogram_cutoff(eps, convolved([truncated(m.hist, h) for m, h in live]), len(live), n)
         if self.name == "chernoff":
             return chernoff_cutoff(eps, models, highs)
@@ -352,7 +357,10 @@ class Predictor:
             kept = [(truncated(m.hist, h), c) for m, h, c in zip(models, highs, cells, strict=True)]
             means = [float((k * c[: len(k)]).sum() / k.sum()) if k.sum() else 0.0 for k, c in kept]
             variances = [float((k * (c[: len(k)] - mu) ** 2).sum() / k.sum()) if k.sum() else 0.0 for (k, c), mu in zip(kept, means, strict=True)]
-            tail = lambda d: normal_tail(d, means, np.diag(variances))
+            spread = np.sqrt(variances)
+            rho = np.array([[1.0 if i == j else (0.0 if a.rho is None else a.rho[b.ordinal]) for j, b in enumerate(models)] for i, a in enumerate(models)])
+            covariance = rho * np.outer(spread, spread)
+            tail = lambda d: normal_tail(d, means, covariance)
         else:
             raise ValueError(f"unknown predictor {self.name}")
         low, high = 0, math.ceil(sum(highs) * n)

@@ -9,6 +9,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from rankprobe.session import materialise, small
+
 UNIT = 1_000_000
 
 
@@ -17,11 +19,22 @@ def micro(score: Column) -> Column:
     return F.round(score * UNIT).cast("long")
 
 
-def positioned(scores: DataFrame) -> DataFrame:
-    """Adds ``pos`` to ``list_id, item_id, score_u``; ties go to the smaller item.
+def ranked(rows: DataFrame, group: str, order: list, name: str) -> DataFrame:
+    """Adds ``name``: a row's place, from 1, among the rows of its group in the given order (a total one).
 
-    For lists that fit a task. `blocks.sorted_blocks` orders lists of any length without a window
-    over a whole list.
+    No task holds a whole group: rows are range-partitioned by group and order, sorted and written
+    with a running number, and the number that a group has in each partition (a row for each group
+    and partition) tells where its rows there begin. A group with a null key is one group.
     """
-    order = Window.partitionBy("list_id").orderBy(F.desc("score_u"), "item_id")
-    return scores.select("list_id", "item_id", "score_u").withColumn("pos", F.row_number().over(order).cast("long"))
+    dealt = rows.repartitionByRange(group, *order).sortWithinPartitions(group, *order)
+    held = materialise(dealt.withColumn("_at", F.monotonically_increasing_id()), "ranked").withColumn("_part", F.shiftright("_at", 33))
+    parts = held.groupBy(F.col(group).alias("_group"), "_part").agg(F.count("*").alias("_n"), F.min("_at").alias("_first"))
+    before = Window.partitionBy("_group").orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    begins = parts.select("_group", F.col("_part").alias("_own"), (F.coalesce(F.sum("_n").over(before), F.lit(0)) - F.col("_first") + 1).alias("_shift"))
+    placed = held.join(small(begins), F.col(group).eqNullSafe(F.col("_group")) & (F.col("_part") == F.col("_own")))
+    return placed.select(*rows.columns, (F.col("_at") + F.col("_shift")).cast("long").alias(name))
+
+
+def positioned(scores: DataFrame) -> DataFrame:
+    """Adds ``pos`` to ``list_id, item_id, score_u``; ties go to the smaller item. Lists may have any length."""
+    return ranked(scores.select("list_id", "item_id", "score_u"), "list_id", [F.desc("score_u"), F.col("item_id")], "pos")

@@ -51,3 +51,33 @@ def joint_histogram(lists: DataFrame, one: str, other: str, n_cells: int) -> Dat
     a = lists.where(F.col("list_id") == one).select("item_id", cell.alias("a"))
     b = lists.where(F.col("list_id") == other).select("item_id", cell.alias("b"))
     return a.join(b, "item_id", "full").groupBy(F.coalesce("a", F.lit(0)).alias("a"), F.coalesce("b", F.lit(0)).alias("b")).agg(F.count("*").alias("n"))
+
+
+def joint_histograms(lists: DataFrame, queries: DataFrame, n_cells: int) -> DataFrame:
+    """``query_id, a, b, n``: the joint histogram of the first two lists of each query."""
+    cell = cell_of(F.col("score_u"), n_cells)
+    side = lambda ordinal, name: queries.where(F.col("ordinal") == ordinal).select("query_id", "list_id").join(lists, "list_id").select("query_id", "item_id", cell.alias(name))
+    both = side(0, "a").join(side(1, "b"), ["query_id", "item_id"], "full")
+    return both.groupBy("query_id", F.coalesce("a", F.lit(0)).alias("a"), F.coalesce("b", F.lit(0)).alias("b")).agg(F.count("*").alias("n"))
+
+
+def correlations(feed: DataFrame, n_items: int | None = None) -> DataFrame:
+    """``query_id, ordinal, rho``: correlation of each list's scores with those of the query's lists, by ordinal.
+
+    Scores are taken over ``n_items`` items, or over those that any of the query's lists holds; an item
+    that a list lacks scores 0 there. An item meets itself in a query's lists only, m * m rows at most.
+    """
+    x = feed.select("query_id", "item_id", F.col("ordinal").alias("a"), (F.col("score_u") / 1e6).alias("x"))
+    y = feed.select("query_id", "item_id", F.col("ordinal").alias("b"), (F.col("score_u") / 1e6).alias("y"))
+    products = x.join(y, ["query_id", "item_id"]).groupBy("query_id", "a", "b").agg(F.sum(F.col("x") * F.col("y")).alias("xy"))
+    sums = feed.groupBy("query_id", "ordinal").agg(F.sum(F.col("score_u") / 1e6).alias("total"), F.sum((F.col("score_u") / 1e6) ** 2).alias("squares"))
+    size = F.lit(n_items).alias("size") if n_items else F.count_distinct("item_id").alias("size")
+    sums = sums.join(feed.groupBy("query_id").agg(size), "query_id")
+    moments = lambda name, p: sums.select("query_id", F.col("ordinal").alias(name), F.col("total").alias(f"{p}t"), F.col("squares").alias(f"{p}s"), *([F.col("size")] if p == "a" else []))
+    both = moments("a", "a").join(moments("b", "b"), "query_id").join(products, ["query_id", "a", "b"], "left")
+    n = F.col("size")
+    covariance = F.coalesce("xy", F.lit(0.0)) / n - F.col("at") * F.col("bt") / n / n
+    spread = F.sqrt((F.col("as") / n - (F.col("at") / n) ** 2) * (F.col("bs") / n - (F.col("bt") / n) ** 2))
+    rho = F.when(spread > 0, covariance / spread).otherwise(0.0)
+    own = both.select("query_id", F.col("a").alias("ordinal"), "b", rho.alias("r")).groupBy("query_id", "ordinal").agg(F.map_from_entries(F.collect_list(F.struct("b", "r"))).alias("m"), F.max("b").alias("last"))  # a query's lists
+    return own.select("query_id", "ordinal", F.transform(F.sequence(F.lit(0), "last"), lambda i: F.coalesce(F.element_at("m", i), F.lit(0.0))).alias("rho"))

@@ -12,7 +12,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-from rankprobe.functions.predictors import INFINITE, ListModel, Predictor, convolved, histogram_cutoff, truncated
+from rankprobe.functions.predictors import INFINITE, HistogramUndo, ListModel, Predictor, convolved, histogram_cutoff, truncated
 
 STRATEGIES = ("exact_sorted", "exact_random", "grouped", "unseen_only", "single_queue", "bounded", "every_step", "slack_stop", "prefix_cut")
 #: Strategies that only drop candidates, so that misses are bounded one by one.
@@ -24,10 +24,13 @@ class Strategy:
     """How to evaluate; see the README for what each strategy does.
 
     stop_check: ``period`` or ``access`` (exact_sorted only). on_reencounter: ``tombstone`` (a drop is
-    final) or ``forget`` (a dropped item that is met again starts anew). virtual: ``drop`` (the item
+    final), ``forget`` (a dropped item that is met again starts anew), ``resume`` (the table of items
+    keeps its scores; it is queued again with them), or ``auto``: resume for bounded, whose cut only
+    shortens the queue, tombstone for the others, which decide on the item. virtual: ``drop`` (the item
     not met yet may fail the probabilistic test; then no new item is admitted) or ``exact`` (it
     leaves only when its bound does not exceed min-k). slack: slack_stop ends at slack * min-k.
-    depth: prefix_cut reads so many entries of each list.
+    depth: prefix_cut reads so many entries of each list. keep_drops: report each item that a
+    prediction (not the exact bound) drops.
     """
 
     name: str = "grouped"
@@ -37,17 +40,27 @@ class Strategy:
     period: int = 200
     bound: int = 200
     stop_check: str = "period"
-    on_reencounter: str = "tombstone"
+    on_reencounter: str = "auto"
     virtual: str = "drop"
     aggregate: str = "sum"
     slack: float = 1.0
     depth: int = 1000
+    keep_drops: bool = False
 
     def __post_init__(self) -> None:
         if self.name not in STRATEGIES:
             raise ValueError(f"unknown strategy {self.name}")
         if self.k < 1 or self.period < 1 or self.bound < 1 or not 0 <= self.eps <= 1:
             raise ValueError("k, period and bound must be positive, eps between 0 and 1")
+        if self.on_reencounter not in ("auto", "tombstone", "forget", "resume"):
+            raise ValueError(f"unknown {self.on_reencounter} for an item that is met again")
+
+    @property
+    def again(self) -> str:
+        """What the return of a dropped item means."""
+        if self.on_reencounter != "auto":
+            return self.on_reencounter
+        return "resume" if self.name == "bounded" else "tombstone"
 
 
 @dataclass
@@ -62,6 +75,8 @@ class Outcome:
     finished: bool = True
     elapsed_ms: float = 0.0
     predictor_calls: int = 0
+    dropped: int = 0
+    drops: list[tuple[int, int, int, int]] = field(default_factory=list)
     trace: list[tuple] = field(default_factory=list)
 
 
@@ -80,16 +95,19 @@ class Scan:
         self.admit, self.predictor = True, Predictor(s.predictor, s.aggregate)
         self.cutoffs: dict[int, float] = {}
         self.sums: dict[tuple[int, ...], np.ndarray] = {}
+        self.undo: dict[tuple[int, ...], HistogramUndo] = {}
 
     # --- state -------------------------------------------------------------------------------
 
     def absorb(self, a: int, b: int) -> None:
         """Read the entries a to b."""
         o, it, sc = self.ordinal[a:b], self.item[a:b], self.score[a:b]
-        if self.s.on_reencounter == "forget":
+        if self.s.again == "forget":
             again = np.unique(it[self.dead[it]])
             self.worst[again] = self.seen[again] = 0
             self.dead[again] = False
+        elif self.s.again == "resume":
+            self.dead[it] = False
         valid = ~self.dead[it] & (self.admit | (self.seen[it] > 0))
         bits = np.left_shift(np.int64(1), o)
         if self.s.aggregate == "max":
@@ -163,11 +181,26 @@ class Scan:
                 live = tuple(k for k in lists if self.high[k] > 0)
                 self.predictor.calls += 1
                 gap = histogram_cutoff(self.s.eps, self._sum_of(live), len(live), self.models[0].n_cells) if live else 0.0
+            elif self.predictor.name == "hist_undo" and self.s.eps > 0:
+                live = tuple(k for k in lists if self.high[k] > 0)
+                self.predictor.calls += 1
+                gap = histogram_cutoff(self.s.eps, self._undone(live), len(live), self.models[0].n_cells) if live else 0.0
             else:
                 gap = self.predictor.cutoff(self.s.eps, [self.models[k] for k in lists], [self.high[k] / 1e6 for k in lists])
             self.cutoffs[mask] = INFINITE if gap == INFINITE else float(np.ceil(round(gap * 1e6, 3)))
         return self.cutoffs[mask]
 
+    def _undone(self, lists: tuple[int, ...]) -> np.ndarray:
+        """Convolution kept over the whole scan, from which each list's top cells go as its high falls."""
+        if lists not in self.undo:
+            self.undo[lists] = HistogramUndo([self.models[k].hist for k in lists])
+        held = self.undo[lists]
+        for n, k in enumerate(lists):
+            while len(held.parts[n]) > len(truncated(self.models[k].hist, self.high[k] / 1e6)):
+                held.advance(n)
+        mass = held.freq.sum()
+        return held.freq / mass if mass > 0 else held.freq
+
     def _sum_of(self, lists: tuple[int, ...]) -> np.ndarray:
         """Convolution of the truncated lists; masks that end alike share it for a period."""
         if lists not in self.sums:
@@ -255,7 +288,7 @@ class Scan:
         elif enough and s.name not in ("prefix_cut", "slack_stop"):
             fails = best <= min_k
             if s.name == "bounded":
-                order = np.lexsort((rest, -best))
+                order = np.lexsort((rest, -self.worst[rest], -best))
                 head = rest[order[0]] if len(rest) else None
                 mask, worst = (int(self.seen[head]), int(self.worst[head])) if head is not None and best[order[0]] >= virtual else (0, 0)
                 if self.prunable(worst, mask, min_k):
@@ -274,7 +307,10 @@ class Scan:
                 if gone or virtual <= min_k:
                     self.admit = False
             self.dead[rest[fails]] = True
-            dropped = int(fails.sum())
+            dropped, guessed = int(fails.sum()), np.flatnonzero(fails & (best > min_k))
+            out.dropped += len(guessed)
+            if s.keep_drops:
+                out.drops += zip([int(self.done.sum())] * len(guessed), self.ids[rest[guessed]].tolist(), self.worst[rest[guessed]].tolist(), best[guessed].tolist(), strict=True)
             left = rest[~fails]
             groups = len(np.unique(self.seen[left])) + int(self.admit)
             if not reason and s.name in ("grouped", "single_queue", "every_step") and not len(left) and not self.admit:

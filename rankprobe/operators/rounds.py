@@ -1,10 +1,12 @@
 """The round engine: for few queries whose candidate sets outgrow a task.
 
-Candidates are a table. Each round reads the next ``period`` steps of every open query, adds their
-scores to the candidates by an aggregate, and drops by joins with tables that hold one row for each
-query or for each (query, mask) in use: highs, min-k and the predictor's cutoffs. Only those small
-tables and the stop flags come to the driver. The state is written to the shared folder after each
-round, so nothing is recomputed and lost executors cost one round at most.
+Candidates are a table. Each round fetches the entries of the next ``period`` steps of every open
+query, and no others: lists take turns, so the driver knows from their lengths which positions of
+each list they are. Their scores are added to the candidates by an aggregate, and drops are joins
+with tables that hold one row for each query or for each (query, mask) in use: highs, min-k and
+the predictor's cutoffs. Only those small tables and the stop flags come to the driver. The state
+is written to the shared folder after each round, so nothing is recomputed and lost executors cost
+one round at most; the state before it is removed.
 
 Answers and checkpoints are those of the per-query kernel.
 """
@@ -12,18 +14,24 @@ Answers and checkpoints are those of the per-query kernel.
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rankprobe.functions.predictors import INFINITE, ListModel, Predictor
+from rankprobe.lists.blocks import StoredLists
 from rankprobe.operators.kernel import DROP_ONLY, Strategy
 from rankprobe.operators.topk import TopkRun, list_models
 from rankprobe.plans.query import bind
-from rankprobe.plans.schedule import schedule
-from rankprobe.session import materialise
+from rankprobe.plans.schedule import turn_step
+from rankprobe.session import discard, materialise, small
 
-SUPPORTED = ("exact_sorted", "grouped", "unseen_only", "bounded", "every_step")
-CANDIDATES = "query_id int, item_id long, seen long, worst_u long, dead boolean"
+SUPPORTED = ("exact_sorted", "exact_random", "grouped", "unseen_only", "single_queue", "bounded", "every_step")
+CANDIDATES = "query_id int, item_id long, seen long, worst_u long, queued long, dead boolean"
+
+
+def supports(s: Strategy) -> bool:
+    """Sums whose dropped items stay so or resume; scans by look-up or by the access are kernel matters in `run_topk`."""
+    return s.name in SUPPORTED and s.aggregate == "sum" and s.again != "forget" and s.stop_check == "period" and not s.keep_drops
 
 
 class _Query:
@@ -31,9 +39,10 @@ class _Query:
 
     def __init__(self, rows):
         rows = sorted(rows, key=lambda r: r.ordinal)
+        self.lists, self.weights = [r.list_id for r in rows], [r.weight for r in rows]
         self.models = [ListModel(np.array(r["hist"], float), r["alpha"]) for r in rows]
-        self.lengths, self.high, self.done = [r["n"] for r in rows], [r["max_u"] for r in rows], [0] * len(rows)
-        self.admit, self.accesses, self.peak, self.reason = True, 0, 0, ""
+        self.lengths, self.high, self.done = [r["n"] for r in rows], [round(r["max_u"] * r["weight"]) for r in rows], [0] * len(rows)
+        self.admit, self.accesses, self.peak, self.reason, self.lookups = True, 0, 0, "", 0
 
     def remainder(self, mask: int) -> int:
         return sum(h for k, h in enumerate(self.high) if not mask >> k & 1)
@@ -43,45 +52,116 @@ class _Query:
         gap = predictor.cutoff(eps, [self.models[k] for k in left], [self.high[k] / 1e6 for k in left])
         return INFINITE if gap == INFINITE else float(np.ceil(round(gap * 1e6, 3)))
 
-
-def run_rounds(lists: DataFrame, queries: DataFrame, s: Strategy, n_cells: int = 100, n_items: int | None = None, order: str = "round_robin") -> TopkRun:
-    """Like `run_topk`, by rounds over a candidate table; sums only, and a drop is final."""
-    if s.name not in SUPPORTED or s.aggregate != "sum" or s.on_reencounter != "tombstone":
-        raise ValueError(f"rounds support {SUPPORTED} on sums with final drops")
-    spark, period = lists.sparkSession, 1 if s.name == "every_step" else s.period
+    def advance(self, period: int) -> list[int]:
+        """How far each list is read after ``period`` further steps."""
+        upto, want = list(self.done), sum(self.done) + period
+        low, high = min((d for d, n in zip(upto, self.lengths, strict=True) if d < n), default=0), max(self.lengths, default=0)
+        while low < high:  # the last whole turn that fits
+            mid = (low + high + 1) // 2
+            low, high = (mid, high) if sum(min(n, mid) for n in self.lengths) <= want else (low, mid - 1)
+        upto = [min(n, low) for n in self.lengths]
+        for k, n in enumerate(self.lengths):  # and the part of the next one
+            if sum(upto) < want and n > low:
+                upto[k] += 1
+        return upto
+
+
+def _fresh(lists: DataFrame | StoredLists, held: dict[int, _Query], plan: dict[int, list[int]]) -> DataFrame:
+    """``query_id, ordinal, item_id, score_u, step, admit``: the entries between what is read and the plan."""
+    rows = [(q, k, held[q].lists[k], float(held[q].weights[k]), held[q].done[k], upto[k], held[q].lengths, held[q].admit) for q, upto in plan.items() for k in range(len(upto)) if upto[k] > held[q].done[k]]
+    spark = _session(lists)
+    asked = spark.createDataFrame(rows, "query_id int, ordinal int, list_id string, weight double, first long, last long, lengths array<long>, admit boolean")
+    deepest, least = max((r[5] for r in rows), default=0), min((r[4] for r in rows), default=0)
+    entries = lists.head(asked, deepest) if isinstance(lists, StoredLists) else lists.where(F.col("pos") <= deepest)
+    met = entries.where(F.col("pos") > least).join(small(asked), "list_id").where((F.col("pos") > F.col("first")) & (F.col("pos") <= F.col("last")))
+    scaled = F.when(F.col("weight") == 1, F.col("score_u")).otherwise(F.round(F.col("score_u") * F.col("weight")).cast("long"))
+    return met.select("query_id", "ordinal", "item_id", scaled.alias("score_u"), turn_step(F.col("pos"), F.col("ordinal"), F.col("lengths")).alias("step"), "admit")
+
+
+def _session(lists: DataFrame | StoredLists) -> SparkSession:
+    return SparkSession.active() if isinstance(lists, StoredLists) else lists.sparkSession
+
+
+def _touched(fresh: DataFrame, held: dict[int, _Query], plan: dict[int, list[int]]) -> DataFrame:
+    """``query_id, item_id, mask, gain, admit, highs``: each item met in the round, and the highs at its last touch.
+
+    The window runs over the steps of one round, ``period`` of a query.
+    """
+    most = max((len(held[q].high) for q in plan), default=1)
+    before = _session(fresh).createDataFrame([(q, held[q].high + [0] * (most - len(held[q].high)), [0 if upto >= n else 1 for upto, n in zip(plan[q], held[q].lengths, strict=True)] + [0] * (most - len(held[q].high)), plan[q] + [0] * (most - len(plan[q]))) for q in plan], "query_id int, start array<long>, alive array<int>, upto array<long>")
+    order = Window.partitionBy("query_id").orderBy("step")
+    own = lambda k: F.when(F.col("ordinal") == k, F.col("score_u"))
+    reads = lambda k: F.count(own(k)).over(order) == F.count(own(k)).over(Window.partitionBy("query_id"))
+    high = lambda k: F.when(reads(k) & (F.get("alive", F.lit(k)) == 0), 0).otherwise(F.coalesce(F.last(own(k), ignorenulls=True).over(order), F.get("start", F.lit(k))))
+    timed = fresh.join(small(before), "query_id").withColumn("highs", F.array(*(high(k) for k in range(most))))
+    return timed.groupBy("query_id", "item_id").agg(F.bit_or(F.expr("shiftleft(1L, ordinal)")).alias("mask"), F.sum("score_u").alias("gain"), F.first("admit").alias("admit"), F.max_by("highs", "step").alias("highs"))
+
+
+def _grown(state: DataFrame, gained: DataFrame, resume: bool) -> DataFrame:
+    """The candidates with what they gained; items met first enter if their query still admits any."""
+    both = state.join(gained, ["query_id", "item_id"], "full")
+    keep = F.col("seen").isNotNull() | F.coalesce("admit", F.lit(False))
+    met, dead = F.col("mask").isNotNull(), F.coalesce("dead", F.lit(False))
+    takes = F.lit(True) if resume else ~dead
+    seen = F.coalesce("seen", F.lit(0).cast("long")).bitwiseOR(F.when(takes, F.coalesce("mask", F.lit(0).cast("long"))).otherwise(0).cast("long"))
+    worst = (F.coalesce("worst_u", F.lit(0)) + F.when(takes, F.coalesce("gain", F.lit(0))).otherwise(0)).cast("long")
+    grown = both.where(keep).withColumn("seen", seen).withColumn("worst_u", worst)
+    missing = F.aggregate(F.transform("highs", lambda h, k: F.when(F.col("seen").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), k)) == 0, h).otherwise(0)), F.lit(0).cast("long"), lambda a, h: a + h)
+    queued = F.when(met & takes, F.col("worst_u") + missing).otherwise(F.col("queued")).cast("long")
+    return grown.select("query_id", "item_id", "seen", "worst_u", queued.alias("queued"), (dead & ~met if resume else dead).alias("dead"))
+
+
+def _looked_up(state: DataFrame, fresh: DataFrame, lists: DataFrame | StoredLists, queries: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """State with the full scores of the items met first, and how many each query looked up."""
+    new = materialise(fresh.select("query_id", "item_id").distinct().join(state.select("query_id", "item_id"), ["query_id", "item_id"], "left_anti"), "new")
+    asked = queries.join(small(new.select("query_id").distinct()), "query_id", "left_semi")
+    whole = lists.head(asked, None) if isinstance(lists, StoredLists) else lists
+    found = bind(whole, asked).join(new, ["query_id", "item_id"], "left_semi").groupBy("query_id", "item_id").agg(F.bit_or(F.expr("shiftleft(1L, ordinal)")).alias("seen"), F.sum("score_u").alias("worst_u"))
+    rows = found.select("query_id", "item_id", "seen", "worst_u", F.col("worst_u").alias("queued"), F.lit(False).alias("dead"))
+    return state.unionByName(rows), new.groupBy("query_id").agg(F.count("*").alias("n"))
+
+
+def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy, n_cells: int = 100, n_items: int | None = None) -> TopkRun:
+    """Like `run_topk`, by rounds over a candidate table; sums only, lists in turn, dropped items are not forgotten."""
+    if not supports(s):
+        raise ValueError(f"rounds support {SUPPORTED} on sums, and dropped items that stay so or resume")
+    spark, period = _session(lists), 1 if s.name == "every_step" else s.period
+    stored = isinstance(lists, StoredLists)
+    known = list_models(lists.head(queries, None) if stored else lists, queries, n_cells, n_items).join(queries.select("query_id", "ordinal", "list_id"), ["query_id", "ordinal"])
     models: dict[int, list] = {}
-    for r in list_models(lists, queries, n_cells, n_items).collect():  # a row for each list of a query
+    for r in known.collect():  # a row for each list of a query
         models.setdefault(r.query_id, []).append(r)
     held = {q: _Query(rows) for q, rows in models.items()}
-    feed = materialise(schedule(bind(lists, queries), order).select("query_id", "ordinal", "item_id", "score_u", "step"), "feed")
-    state = spark.createDataFrame([], CANDIDATES)
-    open_, at, predictor, traces = {q for q in held if sum(held[q].lengths)}, 0, Predictor(s.predictor), []
-    finished = [q for q in held if q not in open_]
+    state = materialise(spark.createDataFrame([], CANDIDATES), "candidates")
+    open_, predictor, traces = {q for q in held if sum(held[q].lengths)}, Predictor(s.predictor), []
     number = 0
     while open_:
         number += 1
-        now = spark.createDataFrame([(q, held[q].admit) for q in open_], "query_id int, admit boolean")
-        fresh = feed.where((F.col("step") > at) & (F.col("step") <= at + period)).join(F.broadcast(now), "query_id")
-        # highs and progress: a row for each list of an open query
-        for r in fresh.groupBy("query_id", "ordinal").agg(F.count("*").alias("n"), F.max_by("score_u", "step").alias("last")).collect():
-            h = held[r.query_id]
-            h.done[r.ordinal] += r.n
-            h.accesses += r.n
-            h.high[r.ordinal] = 0 if h.done[r.ordinal] >= h.lengths[r.ordinal] else r["last"]
-        gained = fresh.groupBy("query_id", "item_id").agg(F.bit_or(F.expr("shiftleft(1L, ordinal)")).alias("mask"), F.sum("score_u").alias("gain"), F.first("admit").alias("admit"))
-        both = state.join(gained, ["query_id", "item_id"], "full")
-        keep = F.col("seen").isNotNull() | F.coalesce("admit", F.lit(False))
-        alive = ~F.coalesce("dead", F.lit(False))
-        grown = both.where(keep).select("query_id", "item_id", F.when(alive, F.coalesce("seen", F.lit(0).cast("long")).bitwiseOR(F.coalesce("mask", F.lit(0).cast("long")))).otherwise(F.col("seen")).alias("seen"), (F.coalesce("worst_u", F.lit(0)) + F.when(alive, F.coalesce("gain", F.lit(0))).otherwise(0)).cast("long").alias("worst_u"), F.coalesce("dead", F.lit(False)).alias("dead"))
+        plan = {q: held[q].advance(period) for q in sorted(open_)}
+        fresh = materialise(_fresh(lists, held, plan), "fresh")
+        last, resume = state, s.again == "resume"
+        if s.name == "exact_random":
+            grown, lookups = _looked_up(state, fresh, lists, queries)
+            for r in lookups.collect():  # a row for each open query
+                held[r.query_id].lookups += r.n * (len(held[r.query_id].lengths) - 1)
+        else:
+            grown = _grown(state, _touched(fresh, held, plan), resume)
+        # a row for each list of an open query
+        for r in fresh.groupBy("query_id", "ordinal").agg(F.min("score_u").alias("low")).collect():
+            held[r.query_id].high[r.ordinal] = r.low
+        for q, upto in plan.items():
+            h = held[q]
+            h.accesses, h.done = sum(upto), upto
+            h.high = [0 if d >= n else x for x, d, n in zip(h.high, upto, h.lengths, strict=True)]
         state = materialise(grown, "candidates")
+        discard(last)
+        discard(fresh)
         state, seen_rows = _look(state, held, open_, s, predictor)
         for q, (reason, row) in seen_rows.items():
             traces.append((q, number, held[q].accesses, *row, predictor.calls))
             if reason or held[q].done == held[q].lengths:
                 held[q].reason = reason or "exhausted"
-                finished.append(q)
-        open_ -= set(finished)
-        at += period
+                open_.discard(q)
     return _results(state, held, s, traces, predictor)
 
 
@@ -90,12 +170,13 @@ def _look(state: DataFrame, held: dict[int, _Query], open_: set[int], s: Strateg
     spark = state.sparkSession
     order = Window.partitionBy("query_id").orderBy(F.desc("worst_u"), "item_id")
     names = spark.createDataFrame([(q, (1 << len(held[q].high)) - 1) for q in open_], "query_id int, full long")
-    live = state.where("not dead").join(F.broadcast(names), "query_id")
+    live = state.where("not dead and seen > 0").join(small(names), "query_id")
     # the rank filter is planned as a group limit: k rows of a query from each task
     top = live.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= s.k).select("query_id", "item_id", "worst_u", "rank")
     top = materialise(top, "top")
     kth = {r.query_id: (r.n, r.least) for r in top.groupBy("query_id").agg(F.count("*").alias("n"), F.min("worst_u").alias("least")).collect()}
-    rest = live.join(top.select("query_id", "item_id"), ["query_id", "item_id"], "left_anti").where("seen <> full")
+    unknown = "false" if s.name == "exact_random" else "seen <> full"  # looked-up scores are whole
+    rest = live.join(top.select("query_id", "item_id"), ["query_id", "item_id"], "left_anti").where(unknown)
     groups: dict[int, list] = {q: [] for q in open_}
     for r in rest.groupBy("query_id", "seen").agg(F.max("worst_u").alias("most"), F.count("*").alias("n")).collect():  # masks in use
         groups[r.query_id].append(r)
@@ -114,7 +195,7 @@ def _look(state: DataFrame, held: dict[int, _Query], open_: set[int], s: Strateg
             reason = "threshold"
         elif enough and s.name == "unseen_only":
             reason = "unlikely" if min_k >= h.cutoff(predictor, s.eps, 0) else ""
-        elif enough:
+        elif enough and s.name != "exact_random":
             if s.name == "bounded":
                 head = max(groups[q], key=lambda g: bests[g.seen], default=None)
                 mask, worst = (head.seen, head.most) if head is not None and bests[head.seen] >= virtual else (0, 0)
@@ -124,14 +205,14 @@ def _look(state: DataFrame, held: dict[int, _Query], open_: set[int], s: Strateg
             for g in groups[q]:
                 rest_u = h.remainder(g.seen)
                 cut = min_k - rest_u  # the exact test: drop up to here
-                if s.name in ("grouped", "every_step"):
+                if s.name in ("grouped", "every_step", "single_queue"):
                     gap = h.cutoff(predictor, s.eps, g.seen)
                     likely = -1 if gap == INFINITE else int(min_k - gap)
-                    if s.name == "every_step" or g.most <= likely:
+                    if s.name != "grouped" or g.most <= likely:
                         cut = max(cut, likely)
                 alive += g.most > cut
                 cutoffs.append((q, g.seen, int(cut), int(rest_u)))
-            if s.name in ("grouped", "every_step"):
+            if s.name in ("grouped", "every_step", "single_queue"):
                 if h.admit and (virtual <= min_k or (s.virtual == "drop" and min_k >= h.cutoff(predictor, s.eps, 0))):
                     h.admit = False
                 if not alive and not h.admit:
@@ -140,38 +221,35 @@ def _look(state: DataFrame, held: dict[int, _Query], open_: set[int], s: Strateg
     if not cutoffs:
         return state, out
     # a row for each mask in use
-    cuts = F.broadcast(spark.createDataFrame(cutoffs, "query_id int, seen long, cut long, rest long"))
-    tested = rest.select("query_id", "item_id", "seen", "worst_u").join(cuts, ["query_id", "seen"])
+    cuts = small(spark.createDataFrame(cutoffs, "query_id int, seen long, cut long, rest long"))
+    tested = rest.select("query_id", "item_id", "seen", "worst_u", "queued").join(cuts, ["query_id", "seen"])
     gone = F.col("worst_u") <= F.col("cut")
     if s.name == "bounded":
-        best_first = Window.partitionBy("query_id").orderBy(F.desc(F.col("worst_u") + F.col("rest")), "item_id")
+        best_first = Window.partitionBy("query_id").orderBy(F.desc(F.col("worst_u") + F.col("rest")), F.desc("worst_u"), "item_id")
         stay = tested.withColumn("place", F.row_number().over(best_first)).where(F.col("place") <= s.bound).where(~gone).select("query_id", "item_id")
         lost = tested.select("query_id", "item_id").join(stay, ["query_id", "item_id"], "left_anti")
     else:
         lost = tested.where(gone).select("query_id", "item_id")
-    marked = state.join(lost.withColumn("lost", F.lit(True)), ["query_id", "item_id"], "left").select("query_id", "item_id", "seen", "worst_u", (F.col("dead") | F.coalesce("lost", F.lit(False))).alias("dead"))
-    return materialise(marked, "candidates"), out
+    marked = state.join(lost.withColumn("lost", F.lit(True)), ["query_id", "item_id"], "left").select("query_id", "item_id", "seen", "worst_u", "queued", (F.col("dead") | F.coalesce("lost", F.lit(False))).alias("dead"))
+    if s.name == "single_queue":  # the lazily kept priorities of what is left, a row for each query
+        tops = {r.query_id: r.top for r in tested.where(~gone).groupBy("query_id").agg(F.max("queued").alias("top")).collect()}
+        for q in open_:
+            reason, row = out[q]
+            if not reason and kth.get(q, (0, 0))[0] == s.k and tops.get(q, 0) < row[0] and not held[q].admit:
+                out[q] = "stale_top", row
+    marked = materialise(marked, "candidates")
+    discard(state)
+    return marked, out
 
 
 def _results(state: DataFrame, held: dict[int, _Query], s: Strategy, traces: list[tuple], predictor: Predictor) -> TopkRun:
     spark = state.sparkSession
     order = Window.partitionBy("query_id").orderBy(F.desc("worst_u"), "item_id")
     top = state.where("not dead").withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= s.k)
-    highs = spark.createDataFrame([(q, k, h) for q, x in held.items() for k, h in enumerate(x.high)], "query_id int, ordinal int, high_u long")
-    left = top.join(F.broadcast(highs), "query_id", "left").groupBy("query_id", "rank", "item_id", "worst_u").agg(F.sum(F.when(F.expr("shiftrightunsigned(seen, ordinal) & 1L = 0"), F.col("high_u")).otherwise(0)).alias("rest"))
+    unread = [(q, k, 0 if s.name == "exact_random" else h) for q, x in held.items() for k, h in enumerate(x.high)]
+    highs = spark.createDataFrame(unread, "query_id int, ordinal int, high_u long")
+    left = top.join(small(highs), "query_id", "left").groupBy("query_id", "rank", "item_id", "worst_u").agg(F.sum(F.when(F.expr("shiftrightunsigned(seen, ordinal) & 1L = 0"), F.col("high_u")).otherwise(0)).alias("rest"))
     results = left.select("query_id", "rank", "item_id", "worst_u", (F.col("worst_u") + F.col("rest")).alias("best_u"))
-    stats = spark.createDataFrame([(q, s.name, s.predictor, h.accesses, 0, 0.0, h.peak, predictor.calls, h.reason or "exhausted", s.name in DROP_ONLY, True) for q, h in held.items()], "query_id int, strategy string, predictor string, accesses long, lookups long, elapsed_ms double, peak_queue long, predictor_calls long, stop_reason string, guarantee boolean, finished boolean")
+    stats = spark.createDataFrame([(q, s.name, s.predictor, h.accesses, h.lookups, 0.0, h.peak, predictor.calls, h.reason or "exhausted", s.name in DROP_ONLY, True, 0) for q, h in held.items()], "query_id int, strategy string, predictor string, accesses long, lookups long, elapsed_ms double, peak_queue long, predictor_calls long, stop_reason string, guarantee boolean, finished boolean, dropped long")
     trace = spark.createDataFrame([(q, n, step, min_k, threshold, size, 0, groups, calls) for q, n, step, min_k, threshold, size, groups, calls in traces], "query_id int, checkpoint long, step long, min_k_u long, threshold_u long, queue_size long, dropped long, groups_alive long, predictor_calls long")
     return TopkRun(results, stats, trace)
-
-
-#: Entries of a query that one task may hold in the kernel (about 60 bytes each).
-KERNEL_ENTRIES = 50_000_000
-
-
-def choose_engine(lists: DataFrame, queries: DataFrame, s: Strategy) -> str:
-    """``kernel`` where each query's lists, or its bounded prefix, fit a task; ``rounds`` otherwise."""
-    if s.name not in SUPPORTED or s.aggregate != "sum":
-        return "kernel"
-    most = lists.join(queries, "list_id").groupBy("query_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
-    return "kernel" if most <= KERNEL_ENTRIES else "rounds"

@@ -30,7 +30,9 @@ def precision_tail(spark: SparkSession, k: int, miss: float) -> DataFrame:
     return below.select("r", F.round(F.exp(-2 * k * (mean - share) * (mean - share)), 9).alias("hoeffding"), F.round(F.exp(-k * entropy), 9).alias("relative_entropy"))
 
 
-def calibration(dropped: DataFrame, ranking: DataFrame, k: int) -> DataFrame:
-    """Share of dropped items (``query_id, item_id``) that do belong to the true top k."""
+def calibration(dropped: DataFrame, ranking: DataFrame, k: int, eps: float) -> DataFrame:
+    """``run, dropped, missed, missed_share, eps``: of the items that predictions dropped (``run, query_id,
+    item_id``, each counted once for a query), how many do belong to the true top k."""
     top = ranking.where(F.col("rank") <= k).select("query_id", "item_id", F.lit(1).alias("hit"))
-    return dropped.join(top, ["query_id", "item_id"], "left").agg(F.count("*").alias("dropped"), F.round(F.avg(F.coalesce("hit", F.lit(0))), 6).alias("missed_share"))
+    once = dropped.select("run", "query_id", "item_id").distinct().join(top, ["query_id", "item_id"], "left")
+    return once.groupBy("run").agg(F.count("*").alias("dropped"), F.count("hit").alias("missed"), F.round(F.count("hit") / F.count("*"), 6).alias("missed_share"), F.lit(eps).alias("eps"))

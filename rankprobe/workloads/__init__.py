@@ -7,8 +7,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from rankprobe.lists import UNIT, micro, positioned
+from rankprobe.lists import UNIT, micro, positioned, ranked
 from rankprobe.lists import category, numeric, text
+from rankprobe.lists.blocks import StoredLists, store
 from rankprobe.plans.query import numbered
 from rankprobe.session import materialise, small
 from rankprobe.sources.tables import table
@@ -22,6 +23,10 @@ class Workload:
     queries: DataFrame
     n_items: int
 
+    def stored(self, block_rows: int = 65_536, buckets: int = 64) -> StoredLists:
+        """The same lists as sorted blocks on disk."""
+        return store(self.lists, block_rows, buckets)
+
 
 def keyword_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return text.term_counts(table(spark, sf_dir, "documents"))
@@ -104,9 +109,9 @@ def order_suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _indexed(values: DataFrame, column: str) -> DataFrame:
-    """A small table's distinct values with their index in sorted order."""
-    rows = values.select(F.col(column).alias("value")).distinct()
-    return rows.select("value", (F.row_number().over(Window.orderBy("value")) - 1).alias("i"))
+    """Distinct values with their index in sorted order, from 0."""
+    rows = values.select(F.lit(0).alias("all"), F.col(column).alias("value")).distinct()
+    return ranked(rows, "all", [F.col("value")], "i").select("value", (F.col("i") - 1).alias("i"))
 
 
 def catalogue_queries(spark: SparkSession, sf_dir: str, frequencies: DataFrame) -> DataFrame:
@@ -119,7 +124,7 @@ def catalogue_queries(spark: SparkSession, sf_dir: str, frequencies: DataFrame)
     terms = ranked_terms(frequencies).select(F.col("list_id").alias("value"), F.col("rk").alias("i"))
 
     def pick(index, values, prefix, where=F.lit(True)):
-        return q.where(where).select("query_id", index.cast("int").alias("i")).join(F.broadcast(values), "i").select("query_id", F.concat(F.lit(prefix), F.col("value").cast("string")).alias("list_id"))
+        return q.where(where).select("query_id", index.cast("int").alias("i")).join(small(values), "i").select("query_id", F.concat(F.lit(prefix), F.col("value").cast("string")).alias("list_id"))
 
     n = F.col("query_id")
     chosen = [pick(n % n_words, words, "title:"), pick(n % n_types, types, "type:"), pick((n + 2) % n_types, types, "type:", n % 2 == 1), pick((7 * n + 3) % n_supp, supp, "supplier:"), pick(20 + (13 * n) % 200, terms, "term:"), pick(20 + (13 * n + 57) % 200, terms, "term:")]
@@ -156,7 +161,7 @@ def preference_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     n = brands.count()
     q = spark.range(10).select(F.col("id").cast("int").alias("query_id"))
     named = lambda prefix, value: q.select("query_id", F.concat(F.lit(prefix), value.cast("string")).alias("list_id"))
-    brand = q.select("query_id", (F.col("query_id") % n).cast("int").alias("i")).join(F.broadcast(brands), "i").select("query_id", F.concat(F.lit("brand:"), "value").alias("list_id"))
+    brand = q.select("query_id", (F.col("query_id") % n).cast("int").alias("i")).join(small(brands), "i").select("query_id", F.concat(F.lit("brand:"), "value").alias("list_id"))
     return numbered(named("price:", 900 + 10 * F.col("query_id")).unionAll(named("size:", 1 + (5 * F.col("query_id")) % 50)).unionAll(brand))
 
 
@@ -169,7 +174,7 @@ def preference(spark: SparkSession, sf_dir: str) -> Workload:
 
     price = numeric.numeric_list(parts.select(F.col("p_partkey").alias("item_id"), F.col("p_retailprice").alias("value")), asked("price:").select("list_id", F.col("x").cast("double").alias("asked")), 100.0)
     size = numeric.numeric_list(parts.select(F.col("p_partkey").alias("item_id"), F.col("p_size").cast("double").alias("value")), asked("size:").select("list_id", F.col("x").cast("double").alias("asked")), 50.0)
-    brand = category.categorical_list(parts.select(F.col("p_partkey").alias("item_id"), F.col("p_brand").alias("value")), F.broadcast(asked("brand:").select("list_id", F.col("x").alias("value"), F.lit(UNIT).cast("long").alias("score_u"))))
+    brand = category.categorical_list(parts.select(F.col("p_partkey").alias("item_id"), F.col("p_brand").alias("value")), small(asked("brand:").select("list_id", F.col("x").alias("value"), F.lit(UNIT).cast("long").alias("score_u"))))
     return Workload(materialise(positioned(price.unionAll(size).unionAll(brand)), "lists"), queries, parts.count())
 
 
@@ -253,5 +258,5 @@ def events(spark: SparkSession, sf_dir: str) -> Workload:
     most = sums.groupBy("list_id").agg(F.max("cents").alias("most"))
     lists = sums.join(most, "list_id").select("list_id", "item_id", micro(F.col("cents") / F.col("most")).alias("score_u"))
     kinds = _indexed(rows, "event_type")
-    queries = spark.range(5).select(F.col("id").cast("int").alias("query_id")).join(F.broadcast(kinds), F.col("i") != F.col("query_id")).select("query_id", F.col("value").alias("list_id"))
+    queries = spark.range(5).select(F.col("id").cast("int").alias("query_id")).join(small(kinds), F.col("i") != F.col("query_id")).select("query_id", F.col("value").alias("list_id"))
     return Workload(materialise(positioned(lists), "lists"), materialise(numbered(queries), "queries"), rows.select("user_id").distinct().count())

@@ -8,8 +8,10 @@ from rankprobe import sql_surface
 from rankprobe import workloads as W
 from rankprobe.functions.predictors import convolved
 from rankprobe.operators.kernel import Strategy
-from rankprobe.operators.rounds import choose_engine, run_rounds
-from rankprobe.operators.topk import run_topk
+from rankprobe.lists import blocks
+from rankprobe.operators import topk
+from rankprobe.operators.rounds import run_rounds
+from rankprobe.operators.topk import run_topk, run_topk_many
 from rankprobe.plans.query import bind
 from rankprobe.plans.schedule import schedule
 
@@ -26,19 +28,52 @@ def rows(df, *columns):
     return sorted(tuple(r[c] for c in columns) for r in df.collect())
 
 
-@pytest.mark.parametrize("name", ["exact_sorted", "grouped", "unseen_only", "bounded"])
-def test_rounds_equal_the_kernel(few, name):
-    s = Strategy(name, "none" if name == "exact_sorted" else "hist", k=5, eps=0.1, period=25, bound=8)
-    a, b = run_rounds(few.lists, few.queries, s), run_topk(few.lists, few.queries, s)
-    assert rows(a.stats, "query_id", "accesses", "peak_queue", "stop_reason") == rows(b.stats, "query_id", "accesses", "peak_queue", "stop_reason")
+def same_runs(a, b):
+    assert rows(a.stats, "query_id", "accesses", "lookups", "peak_queue", "stop_reason") == rows(b.stats, "query_id", "accesses", "lookups", "peak_queue", "stop_reason")
     assert rows(a.results, "query_id", "rank", "item_id", "worst_u", "best_u") == rows(b.results, "query_id", "rank", "item_id", "worst_u", "best_u")
+
+
+@pytest.mark.parametrize("name", ["exact_sorted", "exact_random", "grouped", "unseen_only", "single_queue", "bounded"])
+def test_rounds_equal_the_kernel(few, name):
+    """The round engine on stored blocks, the kernel on prefixes of them, and the kernel on whole lists."""
+    s = Strategy(name, "none" if name.startswith("exact") else "hist", k=5, eps=0.1, period=25, bound=8)
+    stored = blocks.store(few.lists, block_rows=16, buckets=4)
+    a, b = run_rounds(stored, few.queries, s), run_topk(few.lists, few.queries, s, prefix=None)
+    same_runs(a, b)
     assert rows(a.trace, "query_id", "step", "min_k_u", "threshold_u") == rows(b.trace, "query_id", "step", "min_k_u", "threshold_u")
+    if name != "exact_random":
+        same_runs(run_topk(stored, few.queries, s, prefix=13, growth=2), b)
 
 
-def test_choice_of_engine(few):
-    assert choose_engine(few.lists, few.queries, Strategy("grouped")) == "kernel"
+def test_queries_that_outgrow_a_task_go_on_in_rounds(few, monkeypatch):
+    s = Strategy("grouped", k=5, period=25)
+    whole = run_topk(few.lists, few.queries, s, prefix=None)
+    monkeypatch.setattr(topk, "KERNEL_ENTRIES", 60)
+    same_runs(run_topk(few.lists, few.queries, s, prefix=10), whole)
     with pytest.raises(ValueError):
-        run_rounds(few.lists, few.queries, Strategy("single_queue"))
+        run_rounds(few.lists, few.queries, Strategy("grouped", on_reencounter="forget"))
+
+
+def test_early_stopping_saves_reads(spark, few):
+    """Fetched entries follow the depth a strategy needs, and the scan prunes buckets and blocks."""
+    stored = blocks.store(few.lists, block_rows=8, buckets=4)
+    runs = {n: Strategy(n, "none" if n == "exact_sorted" else "hist", k=5, period=10, bound=10) for n in ("exact_sorted", "unseen_only")}
+    run = run_topk_many(stored, few.queries, runs, prefix=8, growth=2)
+    got = {r.run: (r.fetched, r.entries) for r in run.reads.groupBy("run").agg(F.max("fetched").alias("fetched"), F.max("entries").alias("entries")).collect()}
+    assert got["unseen_only"][0] <= got["exact_sorted"][0] and got["unseen_only"][0] < got["unseen_only"][1]
+    plan = stored.head(few.queries, 8)._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [" in plan and "bucket" in plan.split("PartitionFilters: [")[1].split("]")[0]
+    assert "block_no" in plan.split("PushedFilters: [")[1].split("]")[0]
+
+
+def test_many_runs_equal_single_ones(few):
+    runs = {"a": Strategy("grouped", k=5, period=10), "b": Strategy("bounded", k=3, period=20, bound=10), "c": Strategy("every_step", k=4)}
+    many = run_topk_many(few.lists, few.queries, runs, prefix=8)
+    for name, s in runs.items():
+        one = run_topk(few.lists, few.queries, s, prefix=None)
+        got = many.results.where(F.col("run") == name), many.stats.where(F.col("run") == name)
+        assert rows(got[0], "query_id", "rank", "item_id", "worst_u") == rows(one.results, "query_id", "rank", "item_id", "worst_u")
+        assert rows(got[1], "query_id", "accesses", "stop_reason") == rows(one.stats, "query_id", "accesses", "stop_reason")
 
 
 def test_table_function(spark, few):

@@ -106,7 +106,7 @@ def test_guarantees(spark):
 
 
 def test_blocks(spark, zipf):
-    one = blocks.sorted_positions(zipf.lists)
+    one = positioned(zipf.lists)
     assert rows(one, "list_id", "item_id", "pos") == rows(zipf.lists, "list_id", "item_id", "pos")
     path = fresh_path(spark, "blocks")
     blocks.write_blocks(zipf.lists, path, block_rows=4, buckets=8)

@@ -37,10 +37,10 @@ def test_all_members_and_customers_take_part(spark, con):
     dice = [tuple(r) for r in QUERIES["lists_dice_cast"](spark, SMALL).select("list_id", "item_id", "score_u").collect()]
     suppliers = {str(n) for (n,) in con.execute("SELECT l_suppkey FROM (SELECT DISTINCT l_orderkey, l_suppkey FROM lineitem) GROUP BY 1 HAVING count(*) >= 5").fetchall()}
     assert {x[0] for x in dice} == suppliers
-    assert {x for x in dice if int(x[0]) % 10 == 3} == sql_rows(con, "lists_dice_cast", ("list_id", "item_id", "score_u"))
+    assert set(dice) == sql_rows(con, "lists_dice_cast", ("list_id", "item_id", "score_u"))
     limit = {tuple(r) for r in QUERIES["op_group_limit"](spark, SMALL).select("o_custkey", "r", "o_orderkey").collect()}
     buyers = {n for (n,) in con.execute("SELECT DISTINCT o_custkey FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer)").fetchall()}
-    assert {x[0] for x in limit} == buyers and limit >= sql_rows(con, "op_group_limit", ("o_custkey", "r", "o_orderkey"))
+    assert {x[0] for x in limit} == buyers and limit == sql_rows(con, "op_group_limit", ("o_custkey", "r", "o_orderkey"))
 
 
 @pytest.mark.parametrize(("name", "ids"), [("passages", "SELECT item_id FROM benchmark"), ("turns", "SELECT conv_id FROM conversations WHERE role = 'user'")])
@@ -48,10 +48,10 @@ def test_every_passage_and_conversation_is_asked(spark, name, ids):
     con = connected(LARGER)
     asked = {tuple(r) for r in QUERIES[f"queries_{name}"](spark, LARGER).select("query_id", "ordinal", "list_id").collect()}
     assert {x[0] for x in asked} == {n for (n,) in con.execute(ids).fetchall()} and max(asked)[0] > 20
-    assert {x for x in asked if x[0] < 20} == sql_rows(con, f"queries_{name}", ("query_id", "ordinal", "list_id"))
+    assert asked == sql_rows(con, f"queries_{name}", ("query_id", "ordinal", "list_id"))
     ranked = {tuple(r) for r in QUERIES[f"truth_{name}"](spark, LARGER).select("query_id", "rank", "item_id", "true_u").collect()}
     assert {x[0] for x in ranked} == {x[0] for x in asked}
-    assert {x for x in ranked if x[0] < 20} == sql_rows(con, f"truth_{name}", ("query_id", "rank", "item_id", "true_u"))
+    assert ranked == sql_rows(con, f"truth_{name}", ("query_id", "rank", "item_id", "true_u"))
 
 
 def brute_unseen(feed):
@@ -83,8 +83,7 @@ def test_unseen_only_runs_queries_of_any_number_of_lists(spark, con):
     assert accesses == {q: n for q, (n, _) in want.items()}
     found = {(r.query_id, r.rank, r.item_id, r.worst_u) for r in QUERIES["unseen_only_topk"](spark, SMALL).collect()}
     assert found == {(q, n, i, u) for q, (_, best) in want.items() for n, (i, u) in enumerate(best, 1)}
-    pairs = {q for q, m in sizes.items() if m == 2}
-    assert {x for x in found if x[0] in pairs} == sql_rows(con, "unseen_only_topk", ("query_id", "rank", "item_id", "worst_u"))
+    assert found == sql_rows(con, "unseen_only_topk", ("query_id", "rank", "item_id", "worst_u"))
     quality = QUERIES["measure_quality"](spark, SMALL).collect()
     assert {r.query_id for r in quality} == set(want)
 
@@ -100,4 +99,4 @@ def test_schedules_hold_every_entry(spark, con, kind):
     columns = ("query_id", "step", "ordinal", "item_id", "score_u")
     got = {tuple(r) for r in QUERIES[f"schedule_{kind}"](spark, SMALL).select(*columns).collect()}
     assert got == want
-    assert {x for x in got if x[1] <= 100} == sql_rows(con, f"schedule_{kind}", columns)
+    assert got == sql_rows(con, f"schedule_{kind}", columns)
