@@ -135,7 +135,7 @@ def run_topk_many(lists: DataFrame | StoredLists, queries: DataFrame, runs: dict
                 few = queries.join(small(huge.where(F.col("run") == n).select("query_id")), "query_id", "left_semi")
                 apart.append((list(runs)[n], rounds.run_rounds(lists, few, plans[n], n_cells, n_items)))
             left = left.join(large, "query_id", "left_anti")
-    rows = reduce(DataFrame.unionAll, parts)
+    rows = reduce(DataFrame.unionByName, parts)
     label = F.element_at(F.array(*(F.lit(x) for x in runs)), F.col("run") + 1).alias("run")
     by_run = lambda f: F.element_at(F.array(*(F.lit(f(s)) for s in plans)), F.col("run") + 1)
     of = lambda kind, schema, source: rows.where(F.col("kind") == kind).select(label, "query_id", *[F.col(a).cast(t).alias(n) for a, (n, t) in zip(source, [x.split() for x in schema.split(", ")[1:]], strict=False)])

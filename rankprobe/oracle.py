@@ -203,10 +203,11 @@ stp AS (SELECT query_id, min(t) AS first FROM kth JOIN vir USING (query_id, t) W
 acc AS (SELECT query_id, coalesce(stp.first, last) AS accesses FROM las LEFT JOIN stp USING (query_id)),
 ran AS (SELECT query_id, accesses, count(*) * ((SELECT count(*) FROM q WHERE q.query_id = acc.query_id) - 1) AS lookups FROM acc JOIN tot USING (query_id) WHERE tot.first <= accesses GROUP BY query_id, accesses)
 """
-def _strategy(name: str, columns: str, k: int = 10, period: int = 20, bound: int = 20, eps: float = 0.1) -> str:
+def _strategy(name: str, columns: str, k: int = 10, period: int = 20, bound: int = 20, eps: float = 0.1, edges: bool = True) -> str:
     """A scan as recursion over its checkpoints, under the law of scores spread evenly up to the highs.
 
     Rows of s are the items of a query after checkpoint c, and one row for the query itself (item -1).
+    Gaps are tested at edges of hundredths, or for an item not met yet as they are.
     """
     resume = "true" if name == "bounded" else "false"
     drops = {
@@ -217,6 +218,8 @@ def _strategy(name: str, columns: str, k: int = 10, period: int = 20, bound: int
     }[name]
     stale = "WHEN enough AND NOT still AND stale < min_k THEN 'stale_top'" if name == "single_queue" else ""
     early = {"bounded": "WHEN enough AND min_k >= head_cut THEN 'unlikely'", "unseen_only": "WHEN enough AND min_k >= cut0 THEN 'unlikely'"}.get(name, "")
+    if not edges:
+        early = f"WHEN enough AND min_k > 0 AND coalesce((SELECT 1 - sum(p.sgn * pow(greatest(0.0::DOUBLE, ctl.min_k / 1e6::DOUBLE - p.x), l.t)) / (any_value(l.vol) * CAST(factorial(CAST(any_value(l.t) AS INT)) AS DOUBLE)) FROM rem v JOIN zs l ON l.query_id = v.query_id AND l.c = v.c AND l.z = v.live JOIN zs p ON p.query_id = l.query_id AND p.c = l.c AND (p.z & l.z) = p.z WHERE v.query_id = ctl.query_id AND v.c = ctl.c AND v.seen = 0 AND v.live > 0), 0) < {eps} THEN 'unlikely'"
     admits = "admit AND NOT (enough AND NOT met AND (min_k >= cut0 OR virtual_u <= min_k))" if name in ("grouped", "single_queue") else "admit"
     empty = "WHEN enough AND NOT still AND n_left = 0 THEN 'empty'" if name in ("grouped", "single_queue") else ""
     return f"""
@@ -337,8 +340,8 @@ SELECT 'host' AS list_id, page_id AS item_id, CAST(round(CAST(v AS DOUBLE) / (SE
     o["exact_sorted_accesses"] = o["exact_sorted_kernel"] = exact + " SELECT query_id, accesses FROM acc"
     o["exact_sorted_topk"] = exact + " SELECT query_id, rank, item_id, worst_u FROM bst JOIN acc USING (query_id) WHERE t = accesses AND rank <= 10"
     o["exact_random_accesses"] = o["exact_random_kernel"] = _exact("zipf", _RANDOM) + " SELECT query_id, accesses, lookups FROM ran"
-    o["unseen_only_accesses"] = _recursive("unseen_only", "SELECT query_id, accesses FROM fin")
-    o["unseen_only_topk"] = _recursive("unseen_only", "SELECT query_id, rank, item AS item_id, worst_u FROM top WHERE rank <= {k}")
+    o["unseen_only_accesses"] = _recursive("unseen_only", "SELECT query_id, accesses FROM fin", edges=False)
+    o["unseen_only_topk"] = _recursive("unseen_only", "SELECT query_id, rank, item AS item_id, worst_u FROM top WHERE rank <= {k}", edges=False)
     o |= {f"{n}_uniform": _recursive(n) for n in ("grouped", "single_queue", "bounded", "unseen_only")}
     o |= {f"rounds_{n}": _recursive(n, period=200) for n in ("single_queue", "bounded")}
     zipf_truth = _keyword("zipf") + _TRUTH.format(agg="sum", k=10).replace("SELECT query_id, rank, item_id, true_u", "SELECT query_id, rank, true_u", 1)
@@ -366,7 +369,7 @@ SELECT 'host' AS list_id, page_id AS item_id, CAST(round(CAST(v AS DOUBLE) / (SE
     o["expected_precision"] = _choose(20) + " SELECT round(sum(p * r / 20), 6) AS mean FROM pmf"
     o["precision_tail_bound"] = "WITH b AS (SELECT CAST(i AS INT) AS r, i / 20.0::DOUBLE AS s FROM range(20) x(i) WHERE i < 18) SELECT r, round(exp(-40 * (0.9::DOUBLE - s) * (0.9::DOUBLE - s)), 9) AS hoeffding, round(exp(-20 * CASE WHEN r = 0 THEN -ln(0.1::DOUBLE) ELSE s * ln(s / 0.9::DOUBLE) + (1 - s) * ln((1 - s) / 0.1::DOUBLE) END), 9) AS relative_entropy FROM b"
     good = "res AS (SELECT query_id, rank, item AS item_id, worst_u FROM top WHERE rank <= {k})," + _RANKING + "," + _GOOD
-    of_unseen = lambda columns: _recursive("unseen_only", "SELECT * FROM fin").rsplit("SELECT * FROM fin", 1)[0].rstrip() + "," + good.format(k=10) + columns
+    of_unseen = lambda columns: _recursive("unseen_only", "SELECT * FROM fin", edges=False).rsplit("SELECT * FROM fin", 1)[0].rstrip() + "," + good.format(k=10) + columns
     o["measure_quality"] = of_unseen(" SELECT query_id, precision, precision AS recall, rank_distance, score_error FROM good")
     o["measure_macro_micro"] = of_unseen(" SELECT round(avg(precision), 6) AS macro, round(CAST(sum(hits) AS DOUBLE) / sum(wanted), 6) AS micro FROM good")
     sums = lambda middle, scores: _exact(scores, middle)
@@ -378,6 +381,7 @@ SELECT 'host' AS list_id, page_id AS item_id, CAST(round(CAST(v AS DOUBLE) / (SE
     o["truth_authority"] = _authority() + _TRUTH.format(agg="sum", k=10)
     cell = "greatest(0, (score_u * 10 + 999999) // 1000000 - 1)"
     o["list_joint"] = _keyword() + f", a AS (SELECT query_id, item_id, {cell} AS c FROM feed WHERE ordinal = 0), b AS (SELECT query_id, item_id, {cell} AS c FROM feed WHERE ordinal = 1) SELECT query_id, coalesce(a.c, 0) AS a, coalesce(b.c, 0) AS b, count(*) AS n FROM a FULL JOIN b USING (query_id, item_id) GROUP BY ALL"
+    o["list_equi_depth"] = _keyword() + " SELECT list_id, CAST(i AS INT) AS cell, CAST(edges[i + 1] AS BIGINT) AS edge_u FROM (SELECT list_id, quantile_disc(score_u, [0.25, 0.5, 0.75, 1.0]) AS edges FROM lists GROUP BY list_id), range(4) r(i)"
     o["list_neighbours"] = "SELECT p_partkey AS item_id, round(abs(p_retailprice - 1200), 6) AS distance FROM part ORDER BY abs(p_retailprice - 1200), p_partkey LIMIT 20"
     return o | _surrounding()
 
