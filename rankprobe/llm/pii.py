@@ -1,10 +1,13 @@
 """Personal data: base rules, and a character tagger whose spans are added to theirs.
 
 The tagger (`pii_model`) is trained on labelled spans that a seeded generator plants into made-up
-text. A text is cut into overlapping windows; each is decoded on its own, every position takes its
-tag from the window whose borders are farther away, and runs of a tag over the whole text become
-spans. A tagger's span is added where it meets its kind's plausibility test and touches no base
-span, so nothing that the base rules find is lost or changed.
+text, half of them in forms that the base rules miss: addresses with a spelled or bracketed at and
+dot, addresses of hosts with blanks or brackets around their dots, card numbers in other groupings or
+run together, telephone numbers without a country's prefix. A text is cut into overlapping windows;
+each is decoded on its own, every position takes its tag from the window whose borders are farther
+away, and runs of a tag over the whole text become spans. A tagger's span is added where it meets its
+kind's plausibility test and touches no base span, so nothing that the base rules find is lost or
+changed.
 """
 
 from __future__ import annotations
@@ -23,6 +26,8 @@ from rankprobe.llm.pii_model import KINDS, Tagger, symbols
 from rankprobe.session import map_arrow
 
 WINDOW, OVERLAP, BATCH = 512, 64, 512
+#: Characters between runs of a tag that may belong together.
+GAP = 8
 
 # The base patterns, in forms that need no more than linear time and give the same spans.
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
@@ -114,15 +119,37 @@ class _Writer:
         local = self.pick(f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"{a} {b} {c}", f"({a}) {b} {c}")
         return k, self.pick(f"+{d(1)} ", f"+{d(2)} ", f"+{d(2)}", "", "") + local
 
+    def veiled(self) -> tuple[int, str]:
+        """Personal data in a form that the base rules miss."""
+        d, k = self.digits, int(self.r.integers(4))
+        if k == 0:
+            at, dot = self.pick((" at ", " dot "), (" (at) ", " (dot) "), ("[at]", "[dot]"), (" [at] ", "."), ("(at)", "."), (" {at} ", " {dot} "))
+            name = self.pick(self.word(), f"{self.word()}{d(2)}", f"{self.word()}.{self.word()}")
+            return k, f"{name}{at}{self.word()}{dot}{self.pick('com', 'org', 'net', 'de', 'fr', 'io')}"
+        if k == 1:
+            return k, self.pick(" . ", "[.]", "(.)", " .", ". ").join(str(x) for x in self.r.integers(1, 256, 4))
+        if k == 2:
+            sep = self.pick(".", "/", "_", "  ", " - ")
+            number = self.card(16)
+            one = sep.join(number[i : i + 4] for i in range(0, 16, 4))
+            return k, self.pick(one, one, f"{self.card(16)} {self.card(16)}", f"{self.card(16)} {self.card(16)} {self.card(16)}")
+        a, b, c = d(3), d(3), d(4)
+        return k, self.pick(f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"({a}) {b} {c}", f"{a}/{b}-{c}", f"0{d(2)} {d(3)} {d(2)} {d(2)}", f"00{d(2)} {a} {b}{c}")
+
+    def card(self, n: int) -> str:
+        """A number of n digits that passes Luhn's test."""
+        head = self.digits(n - 1)
+        return next(head + x for x in "0123456789" if luhn(head + x))
+
     def window(self, size: int) -> tuple[str, np.ndarray]:
         text, tags = "", []
         for _ in range(size):
             x, tag = self.word(), 0
             p = self.r.random()
-            if p < 0.06:
-                tag, x = self.planted()
+            if p < 0.08:
+                tag, x = self.veiled() if self.r.random() < 0.5 else self.planted()
                 tag += 1
-            elif p < 0.14:
+            elif p < 0.17:
                 x = self.noise()
             before, after = self.pick("", "", "", "", "(", '"', ". ", "."), self.pick(" ", " ", " ", ", ", ". ", "\n", "!! ", "### ", " | ", ".\n")
             text += before + x + after
@@ -133,7 +160,7 @@ class _Writer:
 
 
 @lru_cache(maxsize=2)
-def trained_tagger(windows: int = 1600, size: int = 128, epochs: int = 7, hidden: int = 8) -> Tagger:
+def trained_tagger(windows: int = 2400, size: int = 128, epochs: int = 8, hidden: int = 8) -> Tagger:
     """The tagger, fitted to ``windows`` made-up windows; the same for the same arguments."""
     w = _Writer(11)
     made = [w.window(size) for _ in range(windows)]
@@ -166,6 +193,45 @@ def tag_texts(tagger: Tagger, texts: list[str]) -> list[np.ndarray]:
     return out
 
 
+# How an at and a dot are written out, forms of dates, what telephone numbers consist of.
+_BRACKETED = r"\s?[\[({]\s?at\s?[\])}]\s?"
+_SPELLED_DOT = r"(?:\s?[\[({]\s?(?:dot|\.)\s?[\])}]\s?|\s+dot\s+)"
+_ADDRESS = re.compile(rf"[\w.%+-]+(?:{_BRACKETED}[\w-]+(?:(?:\.|{_SPELLED_DOT})[\w-]+)*(?:\.|{_SPELLED_DOT})|\s+at\s+[\w-]+(?:{_SPELLED_DOT}[\w-]+)*{_SPELLED_DOT})[A-Za-z]{{2,}}", re.IGNORECASE)
+_DOT = re.compile(r"\s*[\[({]\s*\.\s*[\])}]\s*|\s*\.\s*")
+_DATE = re.compile(r"(?<![0-9])(?:[0-9]{4}[-/.][0-9]{1,2}[-/.][0-9]{1,2}|[0-9]{1,2}[-/.][0-9]{1,2}[-/.][0-9]{2,4})(?![0-9])")
+_NUMBER = re.compile(r"\(?[0-9]{2,4}\)?(?:[ ./-]{1,2}[0-9]{2,4}){2,4}(?<=[0-9]{4})|0[0-9]{2} [0-9]{3} [0-9]{2} [0-9]{2}|00?[0-9]{1,3}(?: [0-9]{2,8}){2,4}")
+_DIGITS = re.compile("[0-9]+")
+
+
+def _dealt(sizes: list[int]) -> bool:
+    """Whether a card's digits are written in groups of such sizes: as one, by fours, or 4-6-5."""
+    return len(sizes) == 1 or sizes == [4, 6, 5] or (set(sizes[:-1]) == {4} and sizes[-1] <= 4)
+
+
+def _card_parts(s: str) -> Iterator[tuple[int, int]]:
+    """Neighbouring groups of digits that make up a card number, from the left, the longest first."""
+    groups = [m.span() for m in _DIGITS.finditer(s)]
+    at = 0
+    while at < len(groups):
+        ends = [n for n in range(at, len(groups)) if _dealt([b - a for a, b in groups[at : n + 1]]) and _is_card(s[groups[at][0] : groups[n][1]])]
+        if ends:
+            yield groups[at][0], groups[ends[-1]][1]
+        at = ends[-1] + 1 if ends else at + 1
+
+
+def _plausible(s: str, kind: int) -> Iterator[tuple[int, int, int]]:
+    """(start, kind, end) of the parts of a tagged run that can be what the tag says, or the other kind of number."""
+    if kind == 0:
+        yield from ((m.start(), 0, m.end()) for m in _ADDRESS.finditer(s))
+    elif kind == 1 and _is_ip(_DOT.sub(".", s)):
+        yield 0, 1, len(s)
+    elif kind > 1 and not s.strip("0123456789 ()./_-"):
+        cards = list(_card_parts(s))
+        yield from ((a, 2, b) for a, b in cards)
+        if not cards and kind == 3 and _NUMBER.fullmatch(s) and 9 <= len(_NO_DIGIT.sub("", s)) <= 15 and not _DATE.search(s):
+            yield 0, 3, len(s)
+
+
 def added_spans(text: str, tags: np.ndarray, base: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
     """Plausible runs of a tag that touch no base span; blanks and punctuation at their ends are cut."""
     if not tags.any():
@@ -174,23 +240,36 @@ def added_spans(text: str, tags: np.ndarray, base: list[tuple[int, int, int]]) -
     for a, _, b in base:
         taken[a:b] = True
     cuts = np.flatnonzero(np.diff(np.r_[0, tags, 0].astype(np.int16)))
-    out = []
-    for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-        kind = int(tags[a]) - 1
-        while a < b and not (text[a].isalnum() or text[a] in "+(" and kind == 3):
-            a += 1
-        while a < b and not text[b - 1].isalnum():
-            b -= 1
-        s = text[a:b]
-        if kind < 0 or not s or taken[a:b].any() or (a and text[a - 1].isalnum()) or (b < len(text) and text[b].isalnum()):
-            continue
-        digits_only = all(c in "0123456789 ().+-_/" for c in s)
-        fine = (lambda: "@" in s[1:-1] and "." in s, lambda: _is_ip(s), lambda: digits_only and _is_card(s), lambda: digits_only and _is_phone(s) and any(c in s for c in " ().-"))[kind]()
-        if fine:
-            out.append((a, kind, b))
+    runs = [(a, b, int(tags[a]) - 1) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True) if tags[a]]
+    out, at = [], 0
+    while at < len(runs):
+        last, kind = at, runs[at][2]
+        while last + 1 < len(runs) and runs[last + 1][2] == kind and runs[last + 1][0] - runs[last][1] <= GAP:
+            last += 1
+        # runs close together are read as one where that is plausible, the most of them first
+        for end in range(last, at - 1, -1):
+            a, b = _trimmed(text, tags, runs[at][0], runs[end][1], kind)
+            if a < b and not taken[a:b].any() and (found := list(_plausible(text[a:b], kind))):
+                out += [(a + x, k, a + y) for x, k, y in found]
+                break
+        at = end + 1
     return out
 
 
+def _trimmed(text: str, tags: np.ndarray, a: int, b: int, kind: int) -> tuple[int, int]:
+    """A run with the rest of the word or number that it ends within, but no blanks and punctuation at its ends."""
+    while 0 < a < b and text[a].isalnum() and text[a - 1].isalnum() and not tags[a - 1]:
+        a -= 1
+    while b < len(text) and text[b - 1].isalnum() and text[b].isalnum() and not tags[b]:
+        b += 1
+    while a < b and not (text[a].isalnum() or (text[a] == "(" and kind == 3)):
+        a += 1
+    while a < b and not text[b - 1].isalnum():
+        b -= 1
+    whole = not (a and text[a - 1].isalnum()) and not (b < len(text) and text[b].isalnum())
+    return (a, b) if whole else (a, a)
+
+
 def _text_of(spans: list[tuple[int, int, int]]) -> str:
     return ",".join(f"{KINDS[k]}:{a}:{b}" for a, k, b in spans)
 
