@@ -1,11 +1,12 @@
-"""Secret scan: Boolean trigram queries choose candidate texts, regular expressions verify them.
+"""Secret scan: a trigram inverted index chooses candidate texts, regular expressions verify them.
 
 Each rule's pattern is read once on the driver and turned into a Boolean query over trigrams that
-every match must hold. The index is partitioned by document: each row carries the postings of its
-own text as bits, one for each trigram that any rule asks for, so intersecting and uniting postings
-is bit arithmetic on the row and needs no shuffle, whatever the number of texts that hold a trigram.
-A rule without mandatory trigrams scans every text. Everything runs as built-in column
-expressions.
+every match must hold. The index holds a posting (trigram, text) for each trigram that any rule asks
+for and each text that holds it, texts named by a 64 bit hash, so repeated texts share their
+postings; it is written by trigram. Postings are intersected and united by text: the trigrams of a
+text are gathered as bits by a partial aggregate, on which the rules' queries are evaluated. Texts
+that satisfy a rule's query, by chance of equal hashes or truly, are then searched for it. A rule
+without mandatory trigrams scans every text. Everything runs as built-in column expressions.
 """
 
 from __future__ import annotations
@@ -20,6 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rankprobe.llm.names import unused
+from rankprobe.session import SALTS, fresh_path, materialise
 
 # A query: True (any text), a trigram, ("and", queries) or ("or", queries).
 MOST_STRINGS = 64
@@ -131,11 +133,34 @@ def holds(query, text: str) -> bool:
     return (all if query[0] == "and" else any)(holds(q, text) for q in query[1])
 
 
-def _candidate(query, words: dict[str, tuple[str, int]]) -> Column:
+def inverted_index(docs: DataFrame, grams: list[str]) -> DataFrame:
+    """``gram int, text_key long``: which texts hold which of the trigrams, written by trigram.
+
+    ``gram`` is the place in ``grams``. A null or empty text has no postings.
+    """
+    folded = docs.select(F.xxhash64("text").alias("text_key"), F.lower("text").alias("folded")).where("folded is not null")
+    held = F.array_compact(F.array(*(F.when(F.contains("folded", F.lit(g)), F.lit(n)) for n, g in enumerate(grams))))
+    path = fresh_path(docs.sparkSession, "postings")
+    folded.select("text_key", F.explode(held).alias("gram")).write.partitionBy("gram").parquet(path)
+    return docs.sparkSession.read.schema("text_key long, gram int").parquet(path)
+
+
+def _satisfied(query, bit: dict[str, int], held: list[Column]) -> Column:
+    """Whether a text's gathered trigrams, 62 to a word of bits, meet a query."""
     if isinstance(query, str):
-        word, bit = words[query]
-        return F.col(word).bitwiseAND(F.lit(1 << bit)) != 0
-    return reduce(lambda a, b: a & b if query[0] == "and" else a | b, (_candidate(q, words) for q in query[1]))
+        return held[bit[query] // 62].bitwiseAND(F.lit(1 << bit[query] % 62)) != 0
+    return reduce(lambda a, b: a & b if query[0] == "and" else a | b, (_satisfied(q, bit, held) for q in query[1]))
+
+
+def candidates(postings: DataFrame, queries: list, grams: list[str]) -> DataFrame:
+    """``text_key, rules``: the texts whose postings satisfy a rule's query, the rules as bits; written."""
+    bit = {g: n for n, g in enumerate(grams)}
+    words = (len(grams) + 61) // 62
+    place = F.expr("shiftleft(1L, gram % 62)")
+    gathered = postings.groupBy("text_key").agg(*(F.bit_or(F.when(F.floor(F.col("gram") / 62) == w, place).otherwise(0)).alias(f"held{w}") for w in range(words)))
+    held = [F.col(f"held{w}") for w in range(words)]
+    bits = [F.when(_satisfied(q, bit, held), F.lit(1 << nr)).otherwise(F.lit(0)).cast("long") for nr, q in enumerate(queries) if q is not True]
+    return materialise(gathered.select("text_key", reduce(lambda a, b: a.bitwiseOR(b), bits).alias("rules")).where("rules <> 0"), "candidates")
 
 
 def _matches(text: Column, rule: Rule) -> Column:
@@ -170,27 +195,32 @@ def find_secrets(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RU
 
     Positions are code points, the end is exclusive. A null text counts as empty and has no spans.
     All other columns pass through, so repeated rows, null ids and extra columns are untouched; a
-    column called secrets is replaced.
+    column called secrets is replaced. An empty table stays empty.
+
+    Rows meet their text's candidate entry by its hash and one of SALTS copies of it, so rows of one
+    text that is repeated very often are dealt to several tasks.
     """
     queries = [trigram_query(r.pattern) for r in rules]
     grams = sorted(set().union(*(trigrams_of(q) for q in queries)))
     own = [c for c in docs.columns if c.lower() != "secrets"]
-    folded = unused("folded", own)
-    held = [unused(f"postings{w}", own) for w in range((len(grams) + 61) // 62)]
-    words = {g: (held[i // 62], i % 62) for i, g in enumerate(grams)}
     text = F.coalesce(F.col("text"), F.lit(""))
-    at = docs.withColumn(folded, F.lower(text))
-    for w in held:
-        bits = [F.when(F.contains(F.col(folded), F.lit(g)), F.lit(1 << b)).otherwise(F.lit(0)) for g, (v, b) in words.items() if v == w]
-        at = at.withColumn(w, reduce(lambda a, b: a.bitwiseOR(b), (b.cast("long") for b in bits)))
-    at = at.drop(folded)
+    at, flags = docs.drop("secrets"), unused("rules", own)
+    if grams:
+        key, salt = unused("text_key", own), unused("salt", own)
+        found = candidates(inverted_index(docs, grams), queries, grams)
+        copies = found.select(F.col("text_key").alias(key), F.col("rules").alias(flags), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias(salt))
+        at = at.withColumn(key, F.xxhash64("text")).withColumn(salt, F.floor(F.rand(7) * SALTS).cast("int"))
+        at = at.join(copies, [key, salt], "left").drop(key, salt)
+    else:
+        at = at.withColumn(flags, F.lit(0).cast("long"))
     spans = []
     for nr, (rule, query) in enumerate(zip(rules, queries, strict=True)):
         found = _matches(text, rule)
         if query is not True:
-            found = F.when(_candidate(query, words), found).otherwise(F.expr("cast(array() as array<struct<start:int,stop:int,size:int>>)"))
+            asked = F.coalesce(F.col(flags), F.lit(0)).bitwiseAND(F.lit(1 << nr)) != 0
+            found = F.when(asked, found).otherwise(F.expr("cast(array() as array<struct<start:int,stop:int,size:int>>)"))
         spans.append(F.transform(found, _named(nr, rule.kind)))
-    return at.withColumn("secrets", F.array_sort(F.concat(*spans))).drop(*held)
+    return at.withColumn("secrets", F.array_sort(F.concat(*spans))).select(*(F.col(f"`{c}`") for c in own), "secrets")
 
 
 def op7_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
