@@ -39,8 +39,8 @@ SELECT m.doc_id, coalesce(n.n, 0) AS n_shingles, component_id, m.doc_id = compon
 
 LINE_DEDUP = """WITH t AS (SELECT doc_id, string_split(text, chr(10)) AS a FROM documents),
 l AS (SELECT doc_id, unnest(range(len(a))) AS n, unnest(a) AS line FROM t),
-c AS (SELECT line, length(line) AS size, min(doc_id * 1000000 + n) AS first FROM l WHERE length(line) >= 10 AND NOT regexp_full_match(line, '\\s*') GROUP BY line),
-k AS (SELECT line, first, size - d AS least, substr(line, 1, (size - d) // 2) AS head, right(line, (size - d) // 2) AS tail FROM c, (VALUES (0), (1)) v(d) WHERE size >= 20),
+c AS (SELECT line, length(line) AS size, min(doc_id * 1000000 + n) AS first FROM l WHERE NOT regexp_full_match(line, '\\s*') GROUP BY line),
+k AS (SELECT line, first, size - d AS least, substr(line, 1, (size - d) // 2) AS head, right(line, (size - d) // 2) AS tail FROM c, (VALUES (0), (1)) v(d) WHERE size >= 10),
 g AS (SELECT DISTINCT a.line FROM k a JOIN k b ON a.least = b.least AND a.head = b.head AND a.first > b.first WHERE levenshtein(a.line, b.line) <= 1
   UNION SELECT DISTINCT a.line FROM k a JOIN k b ON a.least = b.least AND a.tail = b.tail AND a.first > b.first WHERE levenshtein(a.line, b.line) <= 1),
 x AS (SELECT doc_id, n FROM l JOIN c USING (line) WHERE line IN (SELECT line FROM g) OR doc_id * 1000000 + n <> first),
