@@ -25,6 +25,8 @@ from rankprobe.session import SALTS, fresh_path, materialise
 
 # A query: True (any text), a trigram, ("and", queries) or ("or", queries).
 MOST_STRINGS = 64
+#: Candidate texts that may be broadcast, of 16 bytes each.
+FEW = 500_000
 
 
 @dataclass(frozen=True)
@@ -197,8 +199,8 @@ def find_secrets(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RU
     All other columns pass through, so repeated rows, null ids and extra columns are untouched; a
     column called secrets is replaced. An empty table stays empty.
 
-    Rows meet their text's candidate entry by its hash and one of SALTS copies of it, so rows of one
-    text that is repeated very often are dealt to several tasks.
+    At most FEW candidate texts are broadcast. More of them meet their rows in a shuffle by hash and one
+    of SALTS copies, so rows of one text that is repeated very often are dealt to several tasks.
     """
     queries = [trigram_query(r.pattern) for r in rules]
     grams = sorted(set().union(*(trigrams_of(q) for q in queries)))
@@ -208,9 +210,14 @@ def find_secrets(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RU
     if grams:
         key, salt = unused("text_key", own), unused("salt", own)
         found = candidates(inverted_index(docs, grams), queries, grams)
-        copies = found.select(F.col("text_key").alias(key), F.col("rules").alias(flags), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias(salt))
-        at = at.withColumn(key, F.xxhash64("text")).withColumn(salt, F.floor(F.rand(7) * SALTS).cast("int"))
-        at = at.join(copies, [key, salt], "left").drop(key, salt)
+        found = found.select(F.col("text_key").alias(key), F.col("rules").alias(flags))
+        at = at.withColumn(key, F.xxhash64("text"))
+        if found.limit(FEW + 1).count() <= FEW:
+            at = at.join(F.broadcast(found), key, "left").drop(key)
+        else:
+            copies = found.withColumn(salt, F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+            at = at.withColumn(salt, F.floor(F.rand(7) * SALTS).cast("int"))
+            at = at.join(copies.hint("shuffle_hash"), [key, salt], "left").drop(key, salt)
     else:
         at = at.withColumn(flags, F.lit(0).cast("long"))
     spans = []
