@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from rankprobe.session import map_arrow, materialise, ship_code
+from rankprobe.session import map_arrow, materialise, ship_code, small
 
 #: Bound of the rows that the codebooks are fitted on.
 SAMPLE_ROWS = 20_000
@@ -191,13 +191,14 @@ def _blocks(counts: np.ndarray) -> tuple[list[list[int]], list[int]]:
     return of, pieces
 
 
-def search(vectors: DataFrame, queries: DataFrame, k: int = 20, recall: float = RECALL) -> DataFrame:
+def search(vectors: DataFrame, queries: DataFrame, k: int = 20, recall: float = RECALL, exact: bool = False) -> DataFrame:
     """The k nearest rows of ``vectors`` found for each row of ``queries``, but never its own vec_id.
 
     Both have ``vec_id`` and ``embedding``; see `usable` for the rows that take part. Returns
     ``query_id, rank, vec_id, score``, nearest first, ties to the smaller vec_id; all candidates of
     a query that sees fewer than k. Rows that repeat a vec_id are one query, by their least vector, and
-    a candidate each. No usable vector or query: no rows.
+    a candidate each. No usable vector or query: no rows. ``exact``: every query visits all cells, so
+    nothing is missed, at the cost of all pairs of queries and rows.
     """
     spark = vectors.sparkSession
     ship_code(spark)
@@ -230,17 +231,19 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 20, recall: float =
         order = books.visit(few_v[query], counts, total)
         upto = dict(zip(order, np.cumsum(counts[order]).tolist(), strict=True))
         depths += [upto[c] for c in cells]
-    enough = int(np.quantile(depths, recall, method="higher")) if depths else total
+    enough = int(np.quantile(depths, recall, method="higher")) if depths and not exact else total
 
     of, pieces = _blocks(counts)
     groups = -(-asked.count() // GROUP_QUERIES)
     group_of = lambda column: F.pmod(F.xxhash64(column), F.lit(groups)).cast("int")
     routed = map_arrow(asked.repartition(parts, "vec_id"), partial(_route, books=books, counts=counts.tolist(), enough=enough, blocks=of), "query_id long, v array<double>, block int, cells array<int>")
-    routed = routed.withColumn("group", group_of("query_id"))
+    routed = materialise(routed.withColumn("group", group_of("query_id")), "routed")
     # as many rows as there are cells, K * K of them at most
     place = spark.createDataFrame([(c, b[0], n) for c, (b, n) in enumerate(zip(of, pieces, strict=True)) if counts[c]], "cell int, block0 int, pieces int")
     placed = index.join(F.broadcast(place), "cell").withColumn("block", (F.col("block0") + F.pmod(F.xxhash64("vec_id"), F.col("pieces"))).cast("int"))
-    placed = placed.select("vec_id", "v", "cell", "block", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("group"))
+    # a block goes to the groups that visit it, and to no other
+    visits = routed.select(F.col("block").alias("visited"), F.col("group").alias("by")).distinct()
+    placed = placed.join(small(visits), F.col("block") == F.col("visited")).select("vec_id", "v", "cell", "block", F.col("by").alias("group"))
     found = routed.groupBy("block", "group").cogroup(placed.groupBy("block", "group")).applyInArrow(partial(_rerank, k=k), "query_id long, vec_id long, score double")
     best = found.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))).where(F.col("rank") <= k)
     return best.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

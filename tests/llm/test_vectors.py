@@ -45,6 +45,22 @@ def test_recall_and_scores(spark, monkeypatch):
         assert found == sorted(found, key=lambda x: (-x[2], x[1]))
 
 
+def test_exact_search_misses_nothing(spark, monkeypatch):
+    """With all cells visited the answers are those of brute force, over several blocks and groups."""
+    monkeypatch.setattr(neighbours, "BLOCK_ROWS", 64)
+    monkeypatch.setattr(neighbours, "GROUP_QUERIES", 4)
+    r = np.random.default_rng(8)
+    x = r.standard_normal((300, 8))
+    docs = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {}
+    for row in neighbours.search(docs, docs.where("vec_id % 20 = 0"), k=5, exact=True).collect():
+        got.setdefault(row.query_id, {})[row.rank] = row.vec_id
+    for q in range(0, 300, 20):
+        scores = x @ x[q]
+        scores[q] = -np.inf
+        assert [got[q][k] for k in range(1, 6)] == np.argsort(-scores, kind="stable")[:5].tolist()
+
+
 def test_copies_ties_and_unusable_rows(spark):
     rows = [(i, [1.0, 2.0, 3.0, 4.0]) for i in range(60)]
     rows += [(100, None), (120, []), (140, [0.0] * 4), (160, [1.0, None, 2.0, 3.0]), (180, [float("nan"), 1.0, 1.0, 1.0]), (200, [float("inf"), 1.0, 1.0, 1.0]), (220, [1.0, 2.0]), (None, [1.0] * 4)]
