@@ -69,6 +69,11 @@ class Codec:
         name = escape(role)
         return [control(ROLE), (name, self.encoding.encode_ordinary(name), False), control(ROLE_END), content, control(END)]
 
+    def rendered(self, ids: list[int]) -> int:
+        """Code points of the formatted text that ids stand for, escapes and control strings included."""
+        plain = [i for i in ids if i < self.first]
+        return sum(len(CONTROLS[i - self.first]) for i in ids if i >= self.first) + len(self.encoding.decode_bytes(plain).decode())
+
     def text(self, ids: list[int]) -> str:
         return unescape(self.encoding.decode_bytes(ids).decode())
 
@@ -151,7 +156,7 @@ def _digest(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.RecordB
 
     for batch in batches:
         rows = []
-        for conv_id, ids, loss, chars in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+        for conv_id, ids, loss in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
             if at != (conv_id,):
                 if at is not None:
                     rows.append(out())
@@ -162,7 +167,7 @@ def _digest(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.RecordB
                 trained = c.text(ids[a:b])
                 state[2] += len(trained)
                 state[3].update(trained.encode())
-            state[0], state[4] = state[0] + 1, state[4] + chars
+            state[0], state[4] = state[0] + 1, state[4] + c.rendered(ids)
         if rows:
             yield batch_of(rows)
     if at is not None:
@@ -170,9 +175,13 @@ def _digest(batches: Iterator[pa.RecordBatch], path: str) -> Iterator[pa.RecordB
 
 
 def read_back(formatted: DataFrame, vocabulary: str) -> DataFrame:
-    """Digest columns of each conversation, parsed from the formatted ids and masks."""
+    """Digest columns of each conversation, parsed from the formatted ids and masks alone.
+
+    Rows of one conversation are taken by ``start``; a null conv_id is one conversation. An empty
+    table gives no rows.
+    """
     parts = int(formatted.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ordered = formatted.repartition(parts, "conv_id").sortWithinPartitions("conv_id", "start").select("conv_id", "ids", "loss", "n_chars")
+    ordered = formatted.repartition(parts, "conv_id").sortWithinPartitions("conv_id", "start").select("conv_id", "ids", "loss")
     return map_arrow(ordered, partial(_digest, path=vocabulary), "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
 
 
