@@ -247,7 +247,11 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 
 
 def without_benchmark(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of ``docs``, all columns, whose text holds no passage of the benchmark."""
+    """The rows of ``docs``, all columns, whose text holds no passage of the benchmark.
+
+    Each row is judged by its own text, so repeated and null ids make no difference; null and empty
+    texts stay, as do all rows where the benchmark is empty. An empty table stays empty.
+    """
     for index in indexes(benchmark):
         docs = map_arrow(docs, partial(_clean, index=index, column=docs.columns.index("text")), docs.schema)
     return docs

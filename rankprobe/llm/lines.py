@@ -159,7 +159,11 @@ def without_repeated_lines(docs: DataFrame) -> DataFrame:
 
 
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every document with its number of lines, how many go, and which."""
+    """Every document with its number of lines, how many go, and which (numbers from 0, comma-joined).
+
+    A null text has no lines, an empty one a single blank line, which stays. Rows that repeat a doc_id
+    with the same text are one document.
+    """
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     gone = removed_lines(docs).alias("b")
     sizes = _keyed(docs).select("doc_id", "doc_key", F.when(F.col("text").isNull(), 0).otherwise(F.length("text") - F.length(F.translate("text", "\n", "")) + 1).cast("long").alias("n_lines")).alias("a")

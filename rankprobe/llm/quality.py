@@ -257,7 +257,11 @@ def _keep_good(batches: Iterator[pa.RecordBatch], vectors: np.ndarray, network:
 
 
 def good_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The rows of ``docs``, all columns, that `quality_scores` predicts to be good, by the same model."""
+    """The rows of ``docs``, all columns, that `quality_scores` predicts to be good, by the same model.
+
+    Every row is judged by its own text (null: empty), so repeated rows go or stay together whatever
+    their doc_id. Without usable labels every score is 0.5 and all rows stay. An empty table stays empty.
+    """
     vectors, texts = context_vectors(docs), _keyed_texts(docs)
     labelled = texts.join(F.broadcast(chosen_labels(labels).select("doc_id")), "doc_id", "left_semi")
     network = train(map_arrow(labelled, partial(_features, vectors=vectors), "doc_id long, features array<float>"), labels)

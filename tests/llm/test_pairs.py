@@ -217,6 +217,37 @@ def test_items_cut_at_either_end_of_a_text_are_found():
             assert all(0 <= a < b <= len(texts[n]) and edits <= cut for n, _, a, b, edits in found.values())
 
 
+def test_passages_equal_an_exhaustive_alignment():
+    """Least edits of each item against every place of a text, by the full table of edits."""
+    r = np.random.default_rng(5)
+    items = [(n, "".join(r.choice(list("abcdefgh "), 60)).strip()) for n in range(4)]
+    index = decontaminate.GramIndex(items)
+
+    def least(pattern, text):
+        row = np.zeros(len(text) + 1, int)  # a passage may begin anywhere
+        for i, c in enumerate(pattern, 1):
+            now = np.empty_like(row)
+            now[0] = i
+            for j, x in enumerate(text, 1):
+                now[j] = min(row[j] + 1, now[j - 1] + 1, row[j - 1] + (c != x))
+            row = now
+        return int(row.min())
+
+    for _ in range(25):
+        item = int(r.integers(len(items)))
+        text = list(items[item][1])
+        for _ in range(int(r.integers(0, 9))):
+            p, kind = int(r.integers(len(text))), int(r.integers(3))
+            text[p : p + 1] = [[], [text[p], "z"], ["z"]][kind]
+        whole = "".join(r.choice(list("mnopq "), 40)) + "".join(text) + "".join(r.choice(list("mnopq "), 40))
+        folded = "".join(map(chr, decontaminate.folded(whole)[0]))
+        found = {m[1]: m[4] for m in index.matches([whole])}
+        for n, i in enumerate(index.ids):
+            pattern = "".join(map(chr, index.codes[n]))
+            edits = least(pattern, folded)
+            assert (i in found) == (edits <= index.edits[n]) and (i not in found or found[i] == edits)
+
+
 def test_decontamination_on_awkward_rows(spark, edge, nothing):
     bench = spark.createDataFrame([(1, "A second line that is long enough to match."), (2, None), (None, "x"), (3, "short"), (4, "")], "item_id long, text string")
     hits = decontaminate.contaminated(edge, bench).collect()

@@ -28,4 +28,14 @@ def test_stages(spark):
 def test_empty_and_awkward_documents(spark, edge):
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, edge.where("false"), SMALL).count() == 0
-        assert stage(spark, edge, SMALL).count() >= 0
+    rows = lambda df: sorted((r.doc_id or 0, r.text or "") for r in df.collect())
+    given = rows(edge)
+    good = corpus_pipeline.quality(spark, edge, SMALL)
+    assert good.columns == edge.columns and set(rows(good)) <= set(given)
+    lines = corpus_pipeline.line_dedup(spark, edge, SMALL)
+    assert lines.columns == edge.columns and [i for i, _ in rows(lines)] == [i for i, _ in given]
+    near = rows(corpus_pipeline.near_duplicates(spark, edge, SMALL))
+    assert set(near) <= set(given) and [i for i, _ in near].count(6) == 1 and 2 not in {i for i, _ in near} and [i for i, _ in near].count(3) == 1
+    assert rows(corpus_pipeline.decontamination(spark, edge, SMALL)) == given  # none holds a benchmark item
+    encoded = corpus_pipeline.encoding(spark, edge, SMALL)
+    assert encoded.count() == edge.count() and encoded.where("not round_trip").count() == 0

@@ -119,6 +119,16 @@ def test_postings_are_those_of_the_texts(spark, edge):
         assert bits.get(r.k, 0) == meant
 
 
+def test_many_candidates_are_shuffled(spark, edge, monkeypatch):
+    """With more candidates than may be broadcast the rows are the same."""
+    docs = spark.createDataFrame([(n % 5, f"token = abcdef{n % 3}") for n in range(40)] + [(7, None), (None, "secret: xyzxyz")], "doc_id long, text string")
+    few = sorted(map(repr, secrets.find_secrets(docs).collect()))
+    monkeypatch.setattr(secrets, "FEW", 1)
+    many = secrets.find_secrets(docs)
+    assert sorted(map(repr, many.collect())) == few and len(few) == 42
+    assert secrets.find_secrets(edge).count() == edge.count()
+
+
 def test_secrets_match_the_plain_patterns(spark):
     docs = pd.read_parquet(f"{SMALL}/documents.parquet")
     texts = [*docs.text, *PLANTED, ""]
@@ -202,6 +212,18 @@ def test_pieces_match_a_plain_search(spark, edge, nothing):
     assert {r.n_pieces for r in sizes if r.doc_id == 6} == {len(best("▁repeated") + best("▁row"))}
 
 
+def test_both_forms_of_encoding_give_equal_ids(spark):
+    """The relations (explode, equi-join, group, fold) and the lattice of a batch, on a whole table."""
+    path = _tokenizer_assets.path("piece_bpe_32k.model")
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    words = pieces.dictionary(docs, pieces.piece_table(spark, path))
+    relational = {r.doc_id: r.ids for r in pieces.encode_documents(docs, words).collect()}
+    batched = {r.doc_id: np.frombuffer(r.ids, "<u4").tolist() for r in pieces.encode_rows(docs, path).collect()}
+    assert relational == batched and len(batched) == docs.count()
+    digests = {r.doc_id: (r.n_pieces, r.ids_crc32) for r in pieces.encoded_sizes(docs, path).collect()}
+    assert digests == {i: (len(x), zlib.crc32(np.array(x, "<u4").tobytes())) for i, x in relational.items()}
+
+
 def test_records_hold_the_library_s_ids(spark, edge, nothing):
     from tokenizers import Tokenizer
 
