@@ -100,13 +100,21 @@ class Tagger:
     def decode(self, x: np.ndarray) -> np.ndarray:
         """Best tag path of each window (time, window), by Viterbi.
 
-        A stretch of k tags other than "outside" gains at most k + 1 transitions over staying
-        outside, so where "outside" leads every other emission by more than two such gains the path
-        is known to be all outside, and those windows need no search.
+        A path that is not all "outside" has stretches of other tags. No stretch gains more over
+        staying outside than its best emissions' lead, the best transitions within it, and the best
+        way in and out; the greatest such sum over all stretches of a window is a running one. Where
+        it is not positive the path is known to be all outside, and the window needs no search.
         """
-        e = self.emissions(x)
-        gain = max(0.0, float(self.p["t"].max() - self.p["t"][0, 0])) + max(0.0, float(self.p["s"].max() - self.p["s"][0]))
-        open_ = ((e[:, :, 1:].max(axis=2) + 2 * gain) >= e[:, :, 0]).any(axis=0)
+        e, t, s = self.emissions(x), self.p["t"] - self.p["t"][0, 0], self.p["s"]
+        within, way_in, way_out, begin = float(t[1:, 1:].max()), float(t[0, 1:].max()), float(t[1:, 0].max()), float((s[1:] - s[0]).max())
+        lead = e[:, :, 1:].max(axis=2)
+        lead -= e[:, :, 0]
+        lead += within
+        total = np.cumsum(lead, axis=0, dtype=np.float64)
+        lowest = np.minimum.accumulate(np.concatenate([np.zeros((1, x.shape[1])), total[:-1]]), axis=0)
+        inner = (total - lowest).max(axis=0, initial=-np.inf) + way_in + way_out
+        first, last = total.max(axis=0, initial=-np.inf) + begin + way_out, (total - lowest)[-1] + way_in
+        open_ = np.maximum.reduce([inner, first, last, total[-1] + begin]) - within > -1e-3
         path = np.zeros(x.shape, np.uint8)
         if open_.any():
             path[:, open_] = self._viterbi(np.ascontiguousarray(e[:, open_]))
