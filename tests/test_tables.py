@@ -8,14 +8,15 @@ from pyspark.sql import functions as F
 
 from rankprobe import schemas
 from rankprobe.lists import positioned
-from rankprobe.session import fresh_path, shared_dir, small
+from rankprobe.session import fresh_path, materialise, shared_dir, small
 from rankprobe.sources import files
 from rankprobe.streaming import events
 
 
 @pytest.fixture(scope="module")
 def lists(spark):
-    return positioned(spark.createDataFrame([("a", i, 1000 - i) for i in range(20)] + [("b", 2**62, 5)], "list_id string, item_id long, score_u long"))
+    made = positioned(spark.createDataFrame([("a", i, 1000 - i) for i in range(20)] + [("b", 2**62, 5)], "list_id string, item_id long, score_u long"))
+    return materialise(made, "lists")
 
 
 @pytest.mark.parametrize("kind", ["parquet", "orc", "csv", "json"])
