@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from rankprobe.llm.pii_model import KINDS, Tagger, symbols
 from rankprobe.session import map_arrow
 
-WINDOW, OVERLAP, BATCH = 512, 64, 512
+WINDOW, OVERLAP, BATCH = 512, 64, 2048
 #: Characters between runs of a tag that may belong together.
 GAP = 8
 
@@ -184,7 +184,7 @@ def tag_texts(tagger: Tagger, texts: list[str]) -> list[np.ndarray]:
         x = np.zeros((part[-1][0], len(part)), np.uint8)
         for k, (size, n, a) in enumerate(part):
             x[:size, k] = codes[n][a : a + size]
-        path = tagger.decode(x)
+        path = tagger.decode(x, np.array([size for size, _, _ in part]))
         for k in np.flatnonzero(path.any(axis=0)).tolist():
             size, n, a = part[k]
             lo = 0 if a == 0 else OVERLAP // 2

@@ -58,58 +58,81 @@ class Tagger:
         self.p["s"] = np.zeros(TAGS, _F)
 
     # gates in the order input, forget, output, candidate; the first three through a sigmoid
-    def _run(self, x: np.ndarray, d: str, keep: list | None = None) -> np.ndarray:
-        """Hidden states (time, window, hidden) of one direction; x is (time, window)."""
+    def _run(self, x: np.ndarray, d: str, keep: list | None = None, first: list[int] | None = None) -> np.ndarray:
+        """Hidden states (time, window, hidden) of one direction; x is (time, window).
+
+        ``first`` has the first window that reaches each step; a window's states are zero beyond its
+        end, so that they do not depend on the windows beside it.
+        """
         h, (steps, n) = self.hidden, x.shape
-        # sigmoid(z) = tanh(z / 2) / 2 + 1 / 2, so one tanh does for all four gates; each gate has its
-        # own contiguous block
-        scale = np.array([0.5, 0.5, 0.5, 1], _F)[:, None, None]
+        # sigmoid(z) = 1 / (1 + exp(-z)) and tanh(z) = 2 sigmoid(2 z) - 1, so one exponential, which numpy
+        # computes many at a time, does for all four gates; each gate has its own contiguous block
+        scale = np.array([-1, -1, -1, -2], _F)[:, None, None]
         tables = np.ascontiguousarray(self.p[f"x{d}"].reshape(-1, 4, h).transpose(1, 0, 2)) * scale
         u = np.ascontiguousarray(self.p[f"u{d}"].reshape(h, 4, h).transpose(1, 0, 2)) * scale
         kind = tables.dtype
-        out = np.empty((steps, n, h), kind)
-        hid, cell = np.zeros((n, h), kind), np.zeros((n, h), kind)
-        z, drive, tmp = np.empty((4, n, h), kind), np.empty((4, n, h), kind), np.empty((n, h), kind)
-        for t in range(steps) if d == "f" else range(steps - 1, -1, -1):
-            at = x[t].astype(np.intp)
-            for k in range(4):
-                np.take(tables[k], at, axis=0, out=drive[k], mode="clip")
-                np.dot(hid, u[k], out=z[k])
-            z += drive
-            np.tanh(z, out=z)
-            g = z[:3]
-            g *= 0.5
-            g += 0.5
-            if keep is not None:
-                keep.append((t, z.copy(), cell.copy(), hid.copy()))
-            cell *= z[1]
-            np.multiply(z[0], z[3], out=tmp)
-            cell += tmp
-            np.tanh(cell, out=tmp)
-            hid = out[t]
-            np.multiply(z[2], tmp, out=hid)
+        out = np.zeros((steps, n, h), kind)
+        hid, whole_cell = np.zeros((n, h), kind), np.zeros((n, h), kind)
+        gates, drive, rest = np.empty((4, n, h), kind), np.empty((4, n, h), kind), np.empty((n, h), kind)
+        with np.errstate(over="ignore"):  # an infinite exponential gives the right limit
+            for t in range(steps) if d == "f" else range(steps - 1, -1, -1):
+                c = first[t] if first else 0
+                z, cell, tmp = gates[:, c:], whole_cell[c:], rest[c:]
+                at = x[t, c:].astype(np.intp)
+                for k in range(4):
+                    np.take(tables[k], at, axis=0, out=drive[k, c:], mode="clip")
+                    np.dot(hid[c:], u[k], out=z[k])
+                z += drive[:, c:]
+                np.exp(z, out=z)
+                z += 1
+                np.reciprocal(z, out=z)
+                z[3] *= 2
+                z[3] -= 1
+                if keep is not None:
+                    keep.append((t, z.copy(), cell.copy(), hid.copy()))
+                cell *= z[1]
+                np.multiply(z[0], z[3], out=tmp)
+                cell += tmp
+                np.multiply(cell, -2, out=tmp)
+                np.exp(tmp, out=tmp)
+                tmp += 1
+                np.reciprocal(tmp, out=tmp)
+                tmp *= 2
+                tmp -= 1
+                hid = out[t]
+                np.multiply(z[2], tmp, out=hid[c:])
         return out
 
-    def emissions(self, x: np.ndarray) -> np.ndarray:
+    def emissions(self, x: np.ndarray, first: list[int] | None = None) -> np.ndarray:
         """(time, window, tag)."""
         h = self.hidden
-        out = self._run(x, "f") @ self.p["e"][:h]
-        out += self._run(x, "b") @ self.p["e"][h:]
-        return out + self.p["eb"]
+        out = self._run(x, "f", first=first) @ self.p["e"][:h]
+        out += self._run(x, "b", first=first) @ self.p["e"][h:]
+        out += self.p["eb"]
+        return out
 
-    def decode(self, x: np.ndarray) -> np.ndarray:
+    def decode(self, x: np.ndarray, sizes: np.ndarray | None = None) -> np.ndarray:
         """Best tag path of each window (time, window), by Viterbi.
 
+        ``sizes`` has the windows' lengths, ascending, where some are shorter than ``x``; what
+        stands beyond a window's end has no effect on its path, and the path there means nothing.
+
         A path that is not all "outside" has stretches of other tags. No stretch gains more over
         staying outside than its best emissions' lead, the best transitions within it, and the best
         way in and out; the greatest such sum over all stretches of a window is a running one. Where
         it is not positive the path is known to be all outside, and the window needs no search.
         """
-        e, t, s = self.emissions(x), self.p["t"] - self.p["t"][0, 0], self.p["s"]
+        sizes = np.full(x.shape[1], len(x)) if sizes is None else sizes
+        first = np.searchsorted(sizes, np.arange(len(x)), side="right")
+        e, t, s = self.emissions(x, first.tolist()), self.p["t"] - self.p["t"][0, 0], self.p["s"]
         within, way_in, way_out, begin = float(t[1:, 1:].max()), float(t[0, 1:].max()), float(t[1:, 0].max()), float((s[1:] - s[0]).max())
-        lead = e[:, :, 1:].max(axis=2)
+        lead = np.maximum(e[:, :, 1], e[:, :, 2])
+        for k in range(3, TAGS):
+            np.maximum(lead, e[:, :, k], out=lead)
         lead -= e[:, :, 0]
         lead += within
+        for k in range(int(sizes[0]), len(x)):
+            lead[k, : first[k]] = 0  # the sum stays as it is, so its last value is the one at the window's end
         total = np.cumsum(lead, axis=0, dtype=np.float64)
         lowest = np.minimum.accumulate(np.concatenate([np.zeros((1, x.shape[1])), total[:-1]]), axis=0)
         inner = (total - lowest).max(axis=0, initial=-np.inf) + way_in + way_out
@@ -117,20 +140,24 @@ class Tagger:
         open_ = np.maximum.reduce([inner, first, last, total[-1] + begin]) - within > -1e-3
         path = np.zeros(x.shape, np.uint8)
         if open_.any():
-            path[:, open_] = self._viterbi(np.ascontiguousarray(e[:, open_]))
+            path[:, open_] = self._viterbi(np.ascontiguousarray(e[:, open_]), sizes[open_])
         return path
 
-    def _viterbi(self, e: np.ndarray) -> np.ndarray:
+    def _viterbi(self, e: np.ndarray, sizes: np.ndarray | None = None) -> np.ndarray:
         trans = self.p["t"]
         steps, n, _ = e.shape
+        sizes = np.full(n, steps) if sizes is None else sizes
         score, back = e[0] + self.p["s"], np.empty((steps, n, TAGS), np.uint8)
-        for t in range(1, steps):
-            best, frm = score[:, :1] + trans[0], np.zeros((n, TAGS), np.uint8)
+        back[:] = np.arange(TAGS)  # beyond a window's end its last tag is carried on
+        for t, c in enumerate(np.searchsorted(sizes, np.arange(steps), side="right").tolist()):
+            if t == 0:
+                continue
+            best, frm = score[c:, :1] + trans[0], np.zeros((n - c, TAGS), np.uint8)
             for a in range(1, TAGS):
-                c = score[:, a : a + 1] + trans[a]
-                np.copyto(frm, a, where=c > best)
-                np.maximum(best, c, out=best)
-            back[t], score = frm, best + e[t]
+                one = score[c:, a : a + 1] + trans[a]
+                np.copyto(frm, a, where=one > best)
+                np.maximum(best, one, out=best)
+            back[t, c:], score[c:] = frm, best + e[t, c:]
         path = np.empty((steps, n), np.uint8)
         path[-1] = score.argmax(axis=1)
         rows = np.arange(n)

@@ -56,6 +56,20 @@ def test_tagger_is_accurate_on_windows_it_has_not_seen():
     assert (tagger._viterbi(tagger.emissions(x)).T == got).all()  # leaving plain windows out changes nothing
 
 
+def test_windows_are_decoded_alike_in_any_company():
+    """Tags depend on no other window of the batch, be it longer, and on no batch size."""
+    tagger, w = pii.trained_tagger(), pii._Writer(77)
+    made = sorted((w.window(int(n))[0] for n in w.r.integers(1, 200, 60)), key=len)
+    x = np.zeros((len(made[-1]), len(made)), np.uint8)
+    for k, text in enumerate(made):
+        x[: len(text), k] = pii_model.symbols(text)
+    got = tagger.decode(x, np.array([len(t) for t in made]))
+    assert got.any()
+    for k, text in enumerate(made):
+        alone = tagger.decode(pii_model.symbols(text)[:, None])
+        assert (alone[:, 0] == got[: len(text), k]).all()
+
+
 def test_windows_do_not_show():
     """A span on a window's border is found as elsewhere; base spans stay, added ones touch none."""
     tagger = pii.trained_tagger()
