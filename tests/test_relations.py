@@ -154,3 +154,11 @@ def test_awkward_tables(spark):
     assert rows(run.stats, "query_id", "accesses") == [(0, 2), (1, 0), (2, 2)]
     assert run_topk(lists.where("false"), queries, "bounded", k=3).results.count() == 0
     assert run_topk(lists, queries.where("false"), "bounded", k=3).results.count() == 0
+
+
+def test_equi_depth_of_a_long_list_is_exact(spark):
+    n = 30_011
+    scores = [(i * i * 7919) % 999_983 + 1 for i in range(n)]
+    edges = stats.equi_depth(lists_of(spark, {"x": list(enumerate(scores)), "y": [(1, 5), (2, 9)]}), 4)
+    ascending = sorted(scores)
+    assert {r.list_id: r.edges for r in edges.collect()} == {"x": [ascending[-(-i * n // 4) - 1] for i in (1, 2, 3, 4)], "y": [5, 5, 9, 9]}
