@@ -25,11 +25,11 @@ def results_at(feed: DataFrame, stops: DataFrame, k: int) -> DataFrame:
 
 def exact_random_accesses(feed: DataFrame, k: int, period: int) -> DataFrame:
     """``query_id, accesses, lookups``: totals are known at an item's first sight; stop at sum of highs <= min-k."""
-    total = feed.groupBy("query_id", "item_id").agg(F.sum("score_u").alias("total_u"), F.min("step").alias("first"))
-    upto = checkpoints(feed, period)
-    met = total.join(upto, "query_id").where("first <= t").select("query_id", "t", "item_id", F.col("total_u").alias("worst_u"))
-    tests = state.virtual_bound(state.high_bounds(feed, upto)).join(state.min_k(met, k), ["query_id", "t"]).join(met.groupBy("query_id", "t").agg(F.count("*").alias("met")), ["query_id", "t"])
-    stops = state.stop_steps(tests, feed, F.expr(f"met >= {k} and virtual_u <= min_k_u"))
+    met = state.at_checkpoint(feed, period)
+    total = met.groupBy("query_id", "item_id").agg(F.sum("score_u").alias("total_u"), F.min("step").alias("first"), F.min("t").alias("t"))
+    worst = total.select("query_id", "t", "item_id", F.col("total_u").alias("worst_u"))
+    tests = state.virtual_bound(state.high_bounds_along(met)).join(state.min_k_along(met, worst, k), ["query_id", "t"])
+    stops = state.stop_steps(tests, feed, F.expr("virtual_u <= min_k_u"))
     lists = feed.groupBy("query_id").agg(F.countDistinct("ordinal").alias("m"))
     seen = stops.join(total, "query_id").where("first <= accesses").groupBy("query_id", "accesses").agg(F.count("*").alias("met"))
     return seen.join(lists, "query_id").select("query_id", "accesses", (F.col("met") * (F.col("m") - 1)).alias("lookups"))
@@ -58,12 +58,10 @@ def uniform_tail(delta_u, highs_u):
 
 def unseen_only_uniform(feed: DataFrame, k: int, period: int, eps: float) -> tuple[DataFrame, DataFrame]:
     """(results, accesses) of queries that stop once an item not met is unlikely to qualify; any number of lists."""
-    upto = checkpoints(feed, period)
-    highs = state.high_bounds(feed, upto).groupBy("query_id", "t").agg(F.array_sort(F.collect_list("high_u")).alias("highs_u"))  # a query's lists
-    worst = state.worst_scores(feed, upto)
-    counted = worst.groupBy("query_id", "t").agg(F.count("*").alias("met"))
+    met = state.at_checkpoint(feed, period)
+    highs = state.high_bounds_along(met).groupBy("query_id", "t").agg(F.array_sort(F.collect_list("high_u")).alias("highs_u"))  # a query's lists
     two = uniform_tail_2(F.col("min_k_u"), F.get("highs_u", F.lit(0)), F.get("highs_u", F.lit(1)))
     p = F.when(F.size("highs_u") == 2, two).otherwise(uniform_tail(F.col("min_k_u"), F.col("highs_u")))
-    tests = highs.join(state.min_k(worst, k), ["query_id", "t"]).join(counted, ["query_id", "t"]).withColumn("p", p)
-    stops = state.stop_steps(tests, feed, F.expr(f"met >= {k} and p < {eps}"))
+    tests = highs.join(state.min_k_along(met, state.running_worst(met), k), ["query_id", "t"]).withColumn("p", p)
+    stops = state.stop_steps(tests, feed, F.expr(f"p < {eps}"))
     return results_at(feed, stops, k), stops

@@ -162,3 +162,21 @@ def test_equi_depth_of_a_long_list_is_exact(spark):
     edges = stats.equi_depth(lists_of(spark, {"x": list(enumerate(scores)), "y": [(1, 5), (2, 9)]}), 4)
     ascending = sorted(scores)
     assert {r.list_id: r.edges for r in edges.collect()} == {"x": [ascending[-(-i * n // 4) - 1] for i in (1, 2, 3, 4)], "y": [5, 5, 9, 9]}
+
+
+def test_states_along_a_scan_are_those_at_each_checkpoint(zipf):
+    feed = schedule(bind(zipf.lists, zipf.queries)).where("query_id < 8").cache()
+    upto, met = checkpoints(feed, 10), state.at_checkpoint(feed, 10)
+    assert rows(state.high_bounds_along(met), "query_id", "t", "ordinal", "high_u") == rows(state.high_bounds(feed, upto), "query_id", "t", "ordinal", "high_u")
+    worst = state.worst_scores(feed, upto)
+    full = worst.groupBy("query_id", "t").count().where("count >= 5").select("query_id", "t")
+    assert rows(state.min_k_along(met, state.running_worst(met), 5), "query_id", "t", "min_k_u") == rows(state.min_k(worst, 5).join(full, ["query_id", "t"]), "query_id", "t", "min_k_u")
+
+
+def test_relations_of_a_long_scan_repeat_no_entry_for_later_checkpoints(spark):
+    n = 60_000  # 60,000 checkpoints: entries beside every later one would be 3.6e9 rows
+    lists = lists_of(spark, {"x": [(i, 1_000_000 - i) for i in range(n)], "y": [(n - 1 - i, 1_000_000 - i) for i in range(n)]})
+    feed = schedule(bind(lists, numbered(spark.createDataFrame([(0, "x"), (0, "y")], "query_id int, list_id string")))).cache()
+    assert state.high_bounds_along(state.at_checkpoint(feed, 2)).count() == 2 * n
+    # every total is 1,940,001 and both heads fall together, to 970,000 each
+    assert rows(relational.exact_random_accesses(feed, 5, 2), "accesses", "lookups") == [(60_002, n)]
