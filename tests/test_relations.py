@@ -180,3 +180,13 @@ def test_relations_of_a_long_scan_repeat_no_entry_for_later_checkpoints(spark):
     assert state.high_bounds_along(state.at_checkpoint(feed, 2)).count() == 2 * n
     # every total is 1,940,001 and both heads fall together, to 970,000 each
     assert rows(relational.exact_random_accesses(feed, 5, 2), "accesses", "lookups") == [(60_002, n)]
+
+
+def test_guarantees_follow_the_queries_of_the_table(spark):
+    members = spark.createDataFrame([(0, i) for i in range(30)] + [(1, 7), (1, 7), (1, 8)], "query_id int, item_id long")
+    wanted = guarantees.wanted_results(members, 20)
+    assert rows(wanted, "query_id", "k") == [(0, 20), (1, 2)]
+    pmf = {(r.query_id, r.r): r.p for r in guarantees.precision_pmf_of(wanted, 0.1).collect()}
+    assert [pmf[0, r.r] for r in guarantees.precision_pmf(spark, 20, 0.1).orderBy("r").collect()] == pytest.approx([r.p for r in guarantees.precision_pmf(spark, 20, 0.1).orderBy("r").collect()])
+    assert [pmf[1, r] for r in range(3)] == pytest.approx([0.01, 0.18, 0.81])
+    assert rows(guarantees.precision_tail_of(wanted, 0.1).where("query_id = 0"), "r", "hoeffding", "relative_entropy") == rows(guarantees.precision_tail(spark, 20, 0.1), "r", "hoeffding", "relative_entropy")
