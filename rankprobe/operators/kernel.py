@@ -7,6 +7,7 @@ within a period no candidate is dropped, so the state at its end depends on the
 
 from __future__ import annotations
 
+import heapq
 import time
 from dataclasses import dataclass, field
 
@@ -80,6 +81,59 @@ class Outcome:
     trace: list[tuple] = field(default_factory=list)
 
 
+class Queue:
+    """The candidates outside the top k, in groups by mask: what a look needs of them costs what was touched since the last.
+
+    ``held`` has each candidate's mask and worst score. A group has a heap from either end; entries that
+    ``held`` contradicts are left in the heaps until they come to the top.
+    """
+
+    def __init__(self):
+        self.held: dict[int, tuple[int, int]] = {}
+        self.size: dict[int, int] = {}  # of the groups in use
+        self.low: dict[int, list[tuple[int, int]]] = {}
+        self.high: dict[int, list[tuple[int, int]]] = {}
+
+    def put(self, x: int, mask: int, worst: int) -> None:
+        old = self.held.get(x)
+        if old == (mask, worst):
+            return
+        if old is None or old[0] != mask:
+            if old is not None:
+                self._less(old[0])
+            self.size[mask] = self.size.get(mask, 0) + 1
+        self.held[x] = mask, worst
+        heapq.heappush(self.low.setdefault(mask, []), (worst, x))
+        heapq.heappush(self.high.setdefault(mask, []), (-worst, x))
+
+    def take(self, x: int) -> None:
+        old = self.held.pop(x, None)
+        if old is not None:
+            self._less(old[0])
+
+    def _less(self, mask: int) -> None:
+        self.size[mask] -= 1
+        if not self.size[mask]:
+            del self.size[mask], self.low[mask], self.high[mask]
+
+    def most(self, mask: int) -> int:
+        """The greatest worst score of a group in use."""
+        heap = self.high[mask]
+        while self.held.get(heap[0][1]) != (mask, -heap[0][0]):
+            heapq.heappop(heap)
+        return -heap[0][0]
+
+    def drop(self, mask: int, cut: float) -> list[tuple[int, int]]:
+        """Takes the candidates of a group whose worst score is at most ``cut``, with those scores."""
+        out, heap = [], self.low[mask]
+        while heap and heap[0][0] <= cut:
+            worst, x = heapq.heappop(heap)
+            if self.held.get(x) == (mask, worst):
+                self.take(x)
+                out.append((x, worst))
+        return out
+
+
 class Scan:
     def __init__(self, ordinal: np.ndarray, item: np.ndarray, score: np.ndarray, models: list[ListModel], lengths: np.ndarray, firsts: np.ndarray, s: Strategy):
         """Entries in the order of reading; lengths and firsts (scores) are those of the whole lists."""
@@ -96,6 +150,9 @@ class Scan:
         self.cutoffs: dict[int, float] = {}
         self.sums: dict[tuple[int, ...], np.ndarray] = {}
         self.undo: dict[tuple[int, ...], HistogramUndo] = {}
+        self.gaps: dict[tuple, float] = {}
+        self.cells = [(-1, 0)] * self.m
+        self.rest, self.chosen, self.touched, self.stale = Queue(), np.empty(0, np.int64), np.empty(0, np.int64), []
 
     # --- state -------------------------------------------------------------------------------
 
@@ -115,7 +172,8 @@ class Scan:
         else:
             np.add.at(self.worst, it[valid], sc[valid])
         np.bitwise_or.at(self.seen, it[valid], bits[valid])
-        if self.s.name in ("exact_sorted", "single_queue"):
+        self.touched = np.unique(it)
+        if self.s.name == "single_queue":
             self._requeue(o, it, sc, valid)
         self.done += np.bincount(o, minlength=self.m)
         last = np.full(self.m, -1)
@@ -126,19 +184,18 @@ class Scan:
 
     def _requeue(self, o, it, sc, valid) -> None:
         """Priority of each touched item: its best score at its last touch, with the highs of that moment."""
-        at = np.full(len(self.ids), -1)
-        at[it[valid]] = np.flatnonzero(valid)
-        touched = np.flatnonzero(at >= 0)
+        rows = np.flatnonzero(valid)[::-1]
+        touched, first = np.unique(it[rows], return_index=True)
         if not len(touched):
             return
-        place = np.arange(len(o))
+        at = rows[first]  # the last valid row of each
         highs = np.empty((len(touched), self.m), np.int64)
         for k in range(self.m):
             own = np.flatnonzero(o == k)
             if not len(own):
                 highs[:, k] = self.high[k]
                 continue
-            n = np.searchsorted(own, place[at[touched]], side="right")
+            n = np.searchsorted(own, at, side="right")
             highs[:, k] = np.where(n > 0, sc[own[np.maximum(n - 1, 0)]], self.high[k])
             highs[self.done[k] + n >= self.lengths[k], k] = 0
         unseen = (self.seen[touched][:, None] >> np.arange(self.m)) & 1 == 0
@@ -174,22 +231,38 @@ class Scan:
         return np.flatnonzero(out)
 
     def cutoff(self, mask: int) -> float:
-        """Least gap, in millionths, at which an item with this mask is unlikely to qualify; kept for a period."""
+        """Least gap, in millionths, at which an item with this mask is unlikely to qualify; kept for a period.
+
+        What follows from the highs alone (for histograms: from the cells they fall into) is found once in a scan.
+        """
         if mask not in self.cutoffs:
             lists = [k for k in range(self.m) if not mask >> k & 1]
-            if self.predictor.name == "hist" and self.s.eps > 0:
-                live = tuple(k for k in lists if self.high[k] > 0)
-                self.predictor.calls += 1
-                gap = histogram_cutoff(self.s.eps, self._sum_of(live), len(live), self.models[0].n_cells) if live else 0.0
-            elif self.predictor.name == "hist_undo" and self.s.eps > 0:
-                live = tuple(k for k in lists if self.high[k] > 0)
+            live = tuple(k for k in lists if self.high[k] > 0)
+            if self.predictor.name == "hist_undo" and self.s.eps > 0:
                 self.predictor.calls += 1
                 gap = histogram_cutoff(self.s.eps, self._undone(live), len(live), self.models[0].n_cells) if live else 0.0
+            elif self.predictor.name == "hist" and self.s.eps > 0:
+                self.predictor.calls += 1
+                key = tuple((k, self._kept(k)) for k in live)
+                if key not in self.gaps:
+                    self.gaps[key] = histogram_cutoff(self.s.eps, self._sum_of(live), len(live), self.models[0].n_cells) if live else 0.0
+                gap = self.gaps[key]
             else:
-                gap = self.predictor.cutoff(self.s.eps, [self.models[k] for k in lists], [self.high[k] / 1e6 for k in lists])
+                key = tuple((k, int(self.high[k])) for k in lists)
+                if key in self.gaps:
+                    self.predictor.calls += 1
+                else:
+                    self.gaps[key] = self.predictor.cutoff(self.s.eps, [self.models[k] for k in lists], [self.high[k] / 1e6 for k in lists])
+                gap = self.gaps[key]
             self.cutoffs[mask] = INFINITE if gap == INFINITE else float(np.ceil(round(gap * 1e6, 3)))
         return self.cutoffs[mask]
 
+    def _kept(self, k: int) -> int:
+        """Cells of a list that are left at its high; counted once for a high."""
+        if self.cells[k][0] != self.high[k]:
+            self.cells[k] = int(self.high[k]), len(truncated(self.models[k].hist, self.high[k] / 1e6))
+        return self.cells[k][1]
+
     def _undone(self, lists: tuple[int, ...]) -> np.ndarray:
         """Convolution kept over the whole scan, from which each list's top cells go as its high falls."""
         if lists not in self.undo:
@@ -269,15 +342,52 @@ class Scan:
         rest = self.candidates(chosen)
         return enough and max(self.remainder(0), int(self.best_of(rest).max(initial=0))) <= min_k
 
+    def _settle(self) -> tuple[int, bool]:
+        """Brings the top k and the queue up to date with the touched items; min-k, and whether k items are there.
+
+        Worst scores of live items only rise and none of the top k is dropped, so what is neither in the
+        top k nor touched stays where it is.
+        """
+        live = self.touched[(self.seen[self.touched] > 0) & ~self.dead[self.touched]]
+        both = np.union1d(self.chosen, live)
+        both = both[np.lexsort((both, -self.worst[both]))]
+        self.chosen, out = both[: self.s.k], both[self.s.k :]
+        for x in self.chosen.tolist():
+            self.rest.take(x)
+        for x, mask, worst in zip(out.tolist(), self.seen[out].tolist(), self.worst[out].tolist(), strict=True):
+            if mask == self.full:
+                self.rest.take(x)
+            else:
+                self.rest.put(x, mask, worst)
+        if self.s.name == "single_queue":
+            for x, queued in zip(out.tolist(), self.queued[out].tolist(), strict=True):
+                heapq.heappush(self.stale, (-queued, x))
+        enough = len(self.chosen) == self.s.k
+        return int(self.worst[self.chosen[-1]]) if enough else 0, enough
+
+    def _stale_top(self) -> int:
+        """The greatest priority in the queue, 0 if it is empty."""
+        while self.stale and (self.stale[0][1] not in self.rest.held or self.queued[self.stale[0][1]] != -self.stale[0][0]):
+            heapq.heappop(self.stale)
+        return -self.stale[0][0] if self.stale else 0
+
+    def _remainders(self, masks: list[int]) -> list[int]:
+        missing = (np.array(masks, np.int64)[:, None] >> np.arange(self.m)) & 1 == 0
+        highs = np.where(missing, self.high, 0)
+        return (highs.max(axis=1, initial=0) if self.s.aggregate == "max" else highs.sum(axis=1)).tolist()
+
     def _look(self, out: Outcome) -> tuple[str, tuple]:
         """The tests at the end of a period: a reason to stop or an empty string, and the trace's row."""
-        s = self.s
-        chosen, min_k, enough = self.top()
-        rest = self.candidates(chosen)
-        best, virtual = self.best_of(rest), self.remainder(0) if self.admit else 0
-        threshold = max(virtual, int(best.max(initial=0)))
+        s, rest = self.s, self.rest
+        most_of = s.aggregate == "max"
+        min_k, enough = self._settle()
+        held, masks = len(rest.held), sorted(rest.size)
+        remainders, most = self._remainders(masks), [rest.most(mask) for mask in masks]
+        virtual = self.remainder(0) if self.admit else 0
+        bests = [max(w, r) if most_of else w + r for w, r in zip(most, remainders, strict=True)]
+        threshold = max(virtual, max(bests, default=0))
         if s.name not in ("unseen_only", "prefix_cut"):
-            out.peak_queue = max(out.peak_queue, len(rest))
+            out.peak_queue = max(out.peak_queue, held)
         dropped, groups, reason = 0, 0, ""
         if enough and threshold <= min_k * (1 / s.slack if s.name == "slack_stop" else 1):
             reason = "threshold"
@@ -286,46 +396,58 @@ class Scan:
         elif enough and s.name == "unseen_only":
             reason = "unlikely" if self.prunable(0, 0, min_k) else ""
         elif enough and s.name not in ("prefix_cut", "slack_stop"):
-            fails = best <= min_k
+            gone = []  # item, worst and best score
             if s.name == "bounded":
-                order = np.lexsort((rest, -self.worst[rest], -best))
-                head = rest[order[0]] if len(rest) else None
+                who = np.array(sorted(rest.held), np.int64)  # not many more than the bound
+                best = self.best_of(who)
+                order = np.lexsort((who, -self.worst[who], -best))
+                head = who[order[0]] if len(who) else None
                 mask, worst = (int(self.seen[head]), int(self.worst[head])) if head is not None and best[order[0]] >= virtual else (0, 0)
                 if self.prunable(worst, mask, min_k):
                     reason = "unlikely"
+                fails = best <= min_k
                 fails[order[s.bound :]] = True
-            elif s.name != "exact_sorted":
-                for mask in np.unique(self.seen[rest]).tolist():
-                    own = self.seen[rest] == mask
-                    if s.name == "grouped":  # the best of a group stands for all of it
-                        if self.prunable(int(self.worst[rest[own]].max()), mask, min_k):
-                            fails[own] = True
-                    else:
-                        fails[own] |= self.prunable(self.worst[rest[own]], mask, min_k)
+                gone = list(zip(who[fails].tolist(), self.worst[who[fails]].tolist(), best[fails].tolist(), strict=True))
+                for x, _, _ in gone:
+                    rest.take(x)
+            else:
+                for mask, remainder, top in zip(masks, remainders, most, strict=True):
+                    cut = (min_k if remainder <= min_k else -1) if most_of else min_k - remainder
+                    if s.name != "exact_sorted":
+                        gap = self.cutoff(mask)
+                        likely = (INFINITE if min_k >= gap else -1) if most_of else min_k - gap
+                        if s.name != "grouped":
+                            cut = max(cut, likely)
+                        elif top <= likely:  # the best of a group stands for all of it
+                            cut = INFINITE
+                    gone += [(x, worst, max(worst, remainder) if most_of else worst + remainder) for x, worst in rest.drop(mask, cut)]
             if s.name in ("grouped", "single_queue", "every_step") and self.admit:
-                gone = self.prunable(0, 0, min_k) if s.virtual == "drop" else False
-                if gone or virtual <= min_k:
+                unlikely = self.prunable(0, 0, min_k) if s.virtual == "drop" else False
+                if unlikely or virtual <= min_k:
                     self.admit = False
-            self.dead[rest[fails]] = True
-            dropped, guessed = int(fails.sum()), np.flatnonzero(fails & (best > min_k))
+            self.dead[[x for x, _, _ in gone]] = True
+            guessed = sorted(x for x in gone if x[2] > min_k)
+            dropped = len(gone)
             out.dropped += len(guessed)
             if s.keep_drops:
-                out.drops += zip([int(self.done.sum())] * len(guessed), self.ids[rest[guessed]].tolist(), self.worst[rest[guessed]].tolist(), best[guessed].tolist(), strict=True)
-            left = rest[~fails]
-            groups = len(np.unique(self.seen[left])) + int(self.admit)
-            if not reason and s.name in ("grouped", "single_queue", "every_step") and not len(left) and not self.admit:
+                step = int(self.done.sum())
+                out.drops += [(step, int(self.ids[x]), worst, best) for x, worst, best in guessed]
+            groups = len(rest.size) + int(self.admit)
+            if not reason and s.name in ("grouped", "single_queue", "every_step") and not rest.held and not self.admit:
                 reason = "empty"
-            if not reason and s.name == "single_queue" and int(self.queued[left].max(initial=0)) < min_k and not self.admit:
+            if not reason and s.name == "single_queue" and not self.admit and self._stale_top() < min_k:
                 reason = "stale_top"
-        return reason, (min_k, threshold, len(rest) - dropped, dropped, groups, self.predictor.calls)
+        return reason, (min_k, threshold, held - dropped, dropped, groups, self.predictor.calls)
 
     def _lookup_scan(self) -> Outcome:
         """Every item's missing scores are looked up when it is first met, so totals are known at once."""
         s, n = self.s, len(self.score)
         total = np.zeros(len(self.ids), np.int64)
         (np.maximum if s.aggregate == "max" else np.add).at(total, self.item, self.score)
-        first = np.full(len(self.ids), n)
-        np.minimum.at(first, self.item, np.arange(n))
+        first = np.unique(self.item, return_index=True)[1]
+        new = np.zeros(n, bool)
+        new[first] = True
+        best: list[int] = []  # heap of the k greatest totals met
         out, at, number, high, done = Outcome(self.ids[:0], self.worst[:0], self.worst[:0], 0), 0, 0, self.firsts.copy(), np.zeros(self.m, np.int64)
         while at < n:
             upto = min(n, at + s.period)
@@ -337,12 +459,16 @@ class Scan:
                 if len(own):
                     high[k] = self.score[at + own[-1]]
             high[done >= self.lengths] = 0
+            for x in total[self.item[at:upto][new[at:upto]]].tolist():
+                if len(best) < s.k:
+                    heapq.heappush(best, x)
+                elif x > best[0]:
+                    heapq.heapreplace(best, x)
             at, number = upto, number + 1
-            met = total[first < at]
-            min_k = int(np.partition(met, len(met) - s.k)[len(met) - s.k]) if len(met) >= s.k else 0
+            min_k = best[0] if len(best) == s.k else 0
             bound = int(high.max(initial=0) if s.aggregate == "max" else high.sum())
             out.trace.append((number, at, min_k, bound, 0, 0, 0, 0))
-            if len(met) >= s.k and bound <= min_k:
+            if len(best) == s.k and bound <= min_k:
                 out.stop_reason = "threshold"
                 break
         met = np.flatnonzero(first < at)

@@ -1,10 +1,12 @@
 """The scan kernel on a hand-made trace, and its promises on random lists."""
 
+import time
+
 import numpy as np
 import pytest
 
 from rankprobe.functions.predictors import ListModel
-from rankprobe.operators.kernel import Scan, Strategy
+from rankprobe.operators.kernel import Queue, Scan, Strategy
 
 TINY = {"A": [(1, 90), (2, 80), (3, 50), (4, 30), (5, 10)], "B": [(2, 70), (5, 60), (1, 55), (6, 40), (3, 20)], "C": [(3, 85), (1, 45), (6, 35), (2, 25), (7, 15)]}
 FULL = {1: 190, 2: 175, 3: 155, 6: 75, 5: 70, 4: 30, 7: 15}
@@ -181,3 +183,36 @@ def test_misses_stay_near_eps_where_the_model_holds():
         gone = {int(i) for i in s.ids[s.dead]}
         dropped, missed = dropped + len(gone), missed + len(gone & top)
     assert dropped and missed / dropped <= 0.1 + 3 * (0.09 / dropped) ** 0.5
+
+
+def test_queue_holds_what_was_put_last():
+    rng, queue, plain = np.random.default_rng(3), Queue(), {}
+    for _ in range(3000):
+        x, mask, worst = (int(v) for v in rng.integers((0, 1, 0), (40, 4, 50)))
+        if rng.random() < 0.7:
+            queue.put(x, mask, worst)
+            plain[x] = mask, worst
+        else:
+            queue.take(x)
+            plain.pop(x, None)
+        assert queue.held == plain
+        if rng.random() < 0.1:
+            cut = int(rng.integers(0, 20))
+            want = sorted((i, w) for i, (m, w) in plain.items() if m == mask and w <= cut)
+            assert sorted(queue.drop(mask, cut) if mask in queue.size else []) == want
+            for i, _ in want:
+                del plain[i]
+        for m in queue.size:
+            assert queue.most(m) == max(w for n, w in plain.values() if n == m)
+
+
+def test_looks_cost_what_was_read_since_the_last():
+    """30,000 looks at up to 60,000 candidates; a pass over all candidates at each would take minutes."""
+    n = 30_000
+    ordinal, item = np.tile([0, 1], n), np.stack([np.arange(n), n + np.arange(n)], axis=1).ravel()
+    score = np.repeat(1_000_000 - np.arange(n), 2)
+    began = time.perf_counter()
+    out = Scan(ordinal, item, score, [ListModel(np.ones(10))] * 2, np.array([n, n]), np.array([score[0]] * 2), Strategy("exact_sorted", "none", k=10, period=2)).run()
+    assert (out.accesses, out.stop_reason, len(out.trace)) == (2 * n, "threshold", n)
+    assert out.items.tolist() == [0, n, 1, n + 1, 2, n + 2, 3, n + 3, 4, n + 4]
+    assert time.perf_counter() - began < 20
