@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rankprobe.llm.names import unused
-from rankprobe.session import map_arrow, materialise
+from rankprobe.session import map_arrow, materialise, scratch
 
 #: Every line that is not blank takes part; lines from FUZZY on are also matched within one edit.
 LEAST, FUZZY = 1, 10
@@ -107,35 +107,37 @@ def removed_lines(docs: DataFrame) -> DataFrame:
     both id and text are one document here: each copy is treated alike. Blank lines always stay;
     lines shorter than FUZZY code points are only matched exactly.
     """
-    rows = _keyed(docs)
-    order = F.struct("doc_id", "doc_key", "line")
-    seen = materialise(map_arrow(rows, _lines, "doc_id long, doc_key long, line int, h1 long, h2 long, keys array<long>"), "lines")
-    classes = materialise(seen.groupBy("h1", "h2").agg(F.min(order).alias("first"), F.first("keys").alias("keys")), "classes")
-
-    # lines that may have a neighbour: some half meets that of another class
-    halves = classes.select("h1", "h2", F.explode("keys").alias("key"))
-    met = halves.groupBy("key").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo <> hi").select("key")
-    chosen = classes.select("h1", "h2", "first").join(halves.join(met, "key", "left_semi").select("h1", "h2").distinct(), ["h1", "h2"], "left_semi")
-    chosen = materialise(chosen, "chosen")
-    wanted = chosen.select("h1", "h2", F.col("first.doc_id").alias("doc_id"), F.col("first.doc_key").alias("doc_key"), F.col("first.line").alias("line"))
-    held = rows.alias("a").join(wanted.alias("b").hint("shuffle_hash"), _same_row("a", "b")).select("h1", "h2", "text", "line")
-    contents = materialise(map_arrow(held, _texts, "h1 long, h2 long, content string").dropDuplicates(["h1", "h2"]).join(chosen, ["h1", "h2"]), "contents")
-
-    pieces = contents.select("h1", "h2", F.struct(F.col("first.doc_id").alias("doc_id"), F.col("first.doc_key").alias("doc_key"), F.col("first.line").alias("line")).alias("first"), "content")
-    variants = map_arrow(pieces, _variants, "key long, place int, h1 long, h2 long, first struct<doc_id:long,doc_key:long,line:int>")
-    who = F.struct("first", "h1", "h2")
-    by_key, by_place = Window.partitionBy("key"), Window.partitionBy("key", "place")
-    grouped = variants.select("key", "place", who.alias("who")).withColumn("whole", F.max(F.when(F.col("place") == -1, F.col("who"))).over(by_key)).withColumn("lead", F.min("who").over(by_place))
-    edits = grouped.where("place >= 0").select("who", F.explode(F.array("whole", "lead")).alias("other")).where("other is not null and other <> who")
-    pairs = edits.select(F.greatest("who", "other").alias("late"), F.least("who", "other").alias("early")).distinct()
-    texts = contents.select("h1", "h2", "content")
-    one = pairs.select(F.col("late.h1").alias("h1"), F.col("late.h2").alias("h2"), F.col("early.h1").alias("e1"), F.col("early.h2").alias("e2")).join(texts, ["h1", "h2"])
-    two = one.join(texts.select(F.col("h1").alias("e1"), F.col("h2").alias("e2"), F.col("content").alias("earlier")), ["e1", "e2"])
-    gone = materialise(two.where(F.levenshtein("content", "earlier", 1) >= 0).select("h1", "h2").distinct(), "gone")
-
-    decided = classes.select("h1", "h2", "first").join(gone.withColumn("gone", F.lit(True)), ["h1", "h2"], "left")
-    lost = seen.select("h1", "h2", order.alias("at")).join(decided, ["h1", "h2"]).where(F.coalesce("gone", F.lit(False)) | (F.col("at") != F.col("first")))
-    return lost.select("at.*").groupBy("doc_id", "doc_key").agg(F.array_sort(F.collect_set("line")).alias("removed"))  # one document's lines
+    with scratch(docs.sparkSession) as keep:
+        rows = _keyed(docs)
+        order = F.struct("doc_id", "doc_key", "line")
+        seen = materialise(map_arrow(rows, _lines, "doc_id long, doc_key long, line int, h1 long, h2 long, keys array<long>"), "lines")
+        classes = materialise(seen.groupBy("h1", "h2").agg(F.min(order).alias("first"), F.first("keys").alias("keys")), "classes")
+
+        # lines that may have a neighbour: some half meets that of another class
+        halves = classes.select("h1", "h2", F.explode("keys").alias("key"))
+        met = halves.groupBy("key").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo <> hi").select("key")
+        chosen = classes.select("h1", "h2", "first").join(halves.join(met, "key", "left_semi").select("h1", "h2").distinct(), ["h1", "h2"], "left_semi")
+        chosen = materialise(chosen, "chosen")
+        wanted = chosen.select("h1", "h2", F.col("first.doc_id").alias("doc_id"), F.col("first.doc_key").alias("doc_key"), F.col("first.line").alias("line"))
+        held = rows.alias("a").join(wanted.alias("b").hint("shuffle_hash"), _same_row("a", "b")).select("h1", "h2", "text", "line")
+        contents = materialise(map_arrow(held, _texts, "h1 long, h2 long, content string").dropDuplicates(["h1", "h2"]).join(chosen, ["h1", "h2"]), "contents")
+
+        pieces = contents.select("h1", "h2", F.struct(F.col("first.doc_id").alias("doc_id"), F.col("first.doc_key").alias("doc_key"), F.col("first.line").alias("line")).alias("first"), "content")
+        variants = map_arrow(pieces, _variants, "key long, place int, h1 long, h2 long, first struct<doc_id:long,doc_key:long,line:int>")
+        who = F.struct("first", "h1", "h2")
+        by_key, by_place = Window.partitionBy("key"), Window.partitionBy("key", "place")
+        grouped = variants.select("key", "place", who.alias("who")).withColumn("whole", F.max(F.when(F.col("place") == -1, F.col("who"))).over(by_key)).withColumn("lead", F.min("who").over(by_place))
+        edits = grouped.where("place >= 0").select("who", F.explode(F.array("whole", "lead")).alias("other")).where("other is not null and other <> who")
+        pairs = edits.select(F.greatest("who", "other").alias("late"), F.least("who", "other").alias("early")).distinct()
+        texts = contents.select("h1", "h2", "content")
+        one = pairs.select(F.col("late.h1").alias("h1"), F.col("late.h2").alias("h2"), F.col("early.h1").alias("e1"), F.col("early.h2").alias("e2")).join(texts, ["h1", "h2"])
+        two = one.join(texts.select(F.col("h1").alias("e1"), F.col("h2").alias("e2"), F.col("content").alias("earlier")), ["e1", "e2"])
+        gone = materialise(two.where(F.levenshtein("content", "earlier", 1) >= 0).select("h1", "h2").distinct(), "gone")
+
+        decided = classes.select("h1", "h2", "first").join(gone.withColumn("gone", F.lit(True)), ["h1", "h2"], "left")
+        lost = seen.select("h1", "h2", order.alias("at")).join(decided, ["h1", "h2"]).where(F.coalesce("gone", F.lit(False)) | (F.col("at") != F.col("first")))
+        removed = lost.select("at.*").groupBy("doc_id", "doc_key").agg(F.array_sort(F.collect_set("line")).alias("removed"))  # one document's lines
+        return keep(materialise(removed, "removed"))
 
 
 def _without(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[pa.RecordBatch]:

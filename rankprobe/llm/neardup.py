@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from rankprobe.llm.components import connected_components
 from rankprobe.llm.names import unused
 from rankprobe.llm.shingles import set_batches, sketch_batches
-from rankprobe.session import beside, discard, map_arrow, materialise, ship_code
+from rankprobe.session import beside, discard, map_arrow, materialise, scratch, ship_code
 
 BANDS, ROWS = 32, 3
 #: A link needs 100 * intersection >= PERCENT * union.
@@ -232,13 +232,14 @@ def without_near_duplicates(docs: DataFrame) -> DataFrame:
     doc_id's texts in one group the one with the least hash; of rows equal in both any one). Texts
     that are null, empty or without words are no duplicates and all stay. An empty table stays empty.
     """
-    made = sketches(docs)
-    filled = made.where("n_shingles > 0")
-    classes = _classes(filled)
-    groups = _grouped(classes, text_links(docs, filled, classes))
-    rows = filled.groupBy("digest", "doc_id", "text_hash").agg(F.count("*").alias("rows")).join(groups, "digest")
-    stays = F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("text_hash") == F.col("first.text_hash"))
-    rows = materialise(rows.select("doc_id", "text_hash", "rows", stays.alias("stays")), "rows")
+    with scratch(docs.sparkSession) as keep:
+        made = sketches(docs)
+        filled = made.where("n_shingles > 0")
+        classes = _classes(filled)
+        groups = _grouped(classes, text_links(docs, filled, classes))
+        rows = filled.groupBy("digest", "doc_id", "text_hash").agg(F.count("*").alias("rows")).join(groups, "digest")
+        stays = F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("text_hash") == F.col("first.text_hash"))
+        rows = keep(materialise(rows.select("doc_id", "text_hash", "rows", stays.alias("stays")), "rows"))
 
     key, mark = unused("key", docs.columns), unused("mark", docs.columns)
     own = docs.withColumn(key, F.col("doc_id").cast("long")).withColumn(mark, F.xxhash64("text"))

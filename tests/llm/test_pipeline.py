@@ -1,6 +1,11 @@
 """The pipeline's stages on small tables: columns, decisions, and what stays."""
 
+from pathlib import Path
+
 import corpus_pipeline
+from pyspark.sql import functions as F
+
+from rankprobe.session import materialise, shared_dir
 
 SMALL = "/root/testdata/sf0.001"
 
@@ -39,3 +44,24 @@ def test_empty_and_awkward_documents(spark, edge):
     assert rows(corpus_pipeline.decontamination(spark, edge, SMALL)) == given  # none holds a benchmark item
     encoded = corpus_pipeline.encoding(spark, edge, SMALL)
     assert encoded.count() == edge.count() and encoded.where("not round_trip").count() == 0
+
+
+def test_stages_leave_no_working_tables(spark):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    tables = {"line_dedup": {"removed"}, "near_duplicates": {"rows"}}
+    for name, stage in corpus_pipeline.STAGES[1:3]:
+        shared = Path(shared_dir(spark).removeprefix("file://"))
+        before = {p.name for p in shared.iterdir()}
+        out = stage(spark, docs, SMALL)
+        assert {p.name.rsplit("-", 1)[0] for p in shared.iterdir() if p.name not in before} == tables[name]
+        assert out.count() > 0  # and what is left suffices
+
+
+def test_a_write_leaves_no_shuffle_files(spark):
+    local = [Path(str(d)) for d in spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString()]
+    files = lambda: {f for d in local for f in d.rglob("shuffle_*")}
+    before = files()
+    table = materialise(spark.range(1000, numPartitions=7).groupBy((F.col("id") % 10).alias("k")).count(), "counts")
+    assert table.count() == 10
+    left = {f.name.split("_")[1] for f in files() - before}
+    assert len(left) <= 1  # that of the count, not that of the write
