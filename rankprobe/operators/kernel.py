@@ -322,6 +322,23 @@ class Scan:
         out.items, out.worst, out.best, out.accesses = self.ids[chosen], self.worst[chosen], self.best_of(chosen), at
         return out
 
+    def period(self, a: int, b: int, out: Outcome) -> tuple[str, tuple]:
+        """Reads the entries a to b and looks: a reason to stop or an empty string, and the trace's row."""
+        self.cutoffs, self.sums = {}, {}
+        self.absorb(a, b)
+        return self._look(out)
+
+    def restore(self, items: np.ndarray, seen: np.ndarray, worst: np.ndarray, queued: np.ndarray, dead: np.ndarray, high: list[int], done: list[int], admit: bool) -> None:
+        """The state of an earlier scan of the same lists, which the entries here go on from."""
+        ids, place = np.unique(np.concatenate([items, self.ids]), return_inverse=True)
+        self.item = place[len(items) :][self.item]
+        self.ids, old, n = ids, place[: len(items)], len(ids)
+        self.worst, self.seen, self.queued, self.dead = np.zeros(n, np.int64), np.zeros(n, np.int64), np.zeros(n, np.int64), np.zeros(n, bool)
+        self.worst[old], self.seen[old], self.queued[old], self.dead[old] = worst, seen, queued, dead
+        self.high, self.done, self.admit = np.array(high, np.int64), np.array(done, np.int64), admit
+        self.touched = np.sort(old)
+        self._settle()
+
     def _saved(self):
         return self.worst.copy(), self.seen.copy(), self.queued.copy(), self.high.copy(), self.done.copy()
 

@@ -8,25 +8,34 @@ the predictor's cutoffs. Only those small tables and the stop flags come to the
 is written to the shared folder after each round, so nothing is recomputed and lost executors cost
 one round at most; the state before it is removed.
 
+While all that a query has read fits in a task, its round takes many periods at once (a stint): a task gets
+the query's candidates and the fresh entries, goes on as the kernel does, and gives the candidates back.
+
 Answers and checkpoints are those of the per-query kernel.
 """
 
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rankprobe.functions.predictors import INFINITE, ListModel, Predictor
 from rankprobe.lists.blocks import StoredLists
-from rankprobe.operators.kernel import DROP_ONLY, Strategy
-from rankprobe.operators.topk import TopkRun, list_models
+from rankprobe.operators.kernel import DROP_ONLY, Outcome, Scan, Strategy
+from rankprobe.operators.topk import KERNEL_ENTRIES, TopkRun, list_models
 from rankprobe.plans.query import bind
 from rankprobe.plans.schedule import turn_step
-from rankprobe.session import discard, materialise, small
+from rankprobe.session import discard, materialise, ship_code, small
 
 SUPPORTED = ("exact_sorted", "exact_random", "grouped", "unseen_only", "single_queue", "bounded", "every_step")
 CANDIDATES = "query_id int, item_id long, seen long, worst_u long, queued long, dead boolean"
+#: Entries that a query may have read where its round is a stint; beyond them a round takes one period.
+STINT_ENTRIES = KERNEL_ENTRIES
+#: Periods of the first stint; each stint takes STINT times as many as the one before.
+STINT = 4
+_STINT = CANDIDATES + ", kind string, row array<long>, reason string"
 
 
 def supports(s: Strategy) -> bool:
@@ -43,6 +52,7 @@ class _Query:
         self.models = [ListModel(np.array(r["hist"], float), r["alpha"]) for r in rows]
         self.lengths, self.high, self.done = [r["n"] for r in rows], [round(r["max_u"] * r["weight"]) for r in rows], [0] * len(rows)
         self.admit, self.accesses, self.peak, self.reason, self.lookups = True, 0, 0, "", 0
+        self.looks, self.calls, self.dropped = 0, 0, 0
 
     def remainder(self, mask: int) -> int:
         return sum(h for k, h in enumerate(self.high) if not mask >> k & 1)
@@ -121,23 +131,94 @@ def _looked_up(state: DataFrame, fresh: DataFrame, lists: DataFrame | StoredList
     return state.unionByName(rows), new.groupBy("query_id").agg(F.count("*").alias("n"))
 
 
+def _go_on(rows: pd.DataFrame, models: pd.DataFrame, s: Strategy) -> pd.DataFrame:
+    """One query's stint: its candidates and fresh entries, and what is known of its lists, to rows of ``_STINT``."""
+    models = models.sort_values("ordinal")
+    q, m, now = int(models.query_id.iloc[0]), len(models), models.iloc[0]
+    old, new = rows[rows.ordinal < 0], rows[rows.ordinal >= 0].sort_values("step")
+    known = [ListModel(np.asarray(h, float), a) for h, a in zip(models["hist"], models["alpha"], strict=True)]
+    firsts = np.array([round(x * w) for x, w in zip(models.max_u, models.weight, strict=True)], np.int64)
+    scan = Scan(new.ordinal.to_numpy(np.int64), new.item_id.to_numpy(), new.score_u.to_numpy(np.int64), known, models.n.to_numpy(), firsts, s)
+    scan.restore(old.item_id.to_numpy(np.int64), old.seen.to_numpy(np.int64), old.worst_u.to_numpy(np.int64), old.queued.to_numpy(np.int64), old.dead.to_numpy(bool), list(now.high), list(now.done), bool(now.admit))
+    out, at, looks, reason, held = Outcome(scan.ids[:0], scan.worst[:0], scan.worst[:0], 0), 0, [], "", int(sum(now.done))
+    while at < len(new) and not reason:
+        upto = min(len(new), at + (1 if s.name == "every_step" else s.period))
+        reason, row = scan.period(at, upto, out)
+        at = upto
+        looks.append([held + at, *map(int, row)])
+    who = np.flatnonzero(scan.seen > 0)
+    state = pd.DataFrame({"query_id": q, "item_id": scan.ids[who], "seen": scan.seen[who], "worst_u": scan.worst[who], "queued": scan.queued[who], "dead": scan.dead[who], "kind": "state", "row": None, "reason": ""})
+    told = [("look", x, "") for x in looks] + [("end", [*map(int, scan.high), *map(int, scan.done), int(scan.admit), out.peak_queue, out.dropped, scan.predictor.calls], reason)]
+    other = pd.DataFrame([(q, 0, 0, 0, 0, False, *x) for x in told], columns=list(state.columns))
+    assert len(told[-1][1]) == 2 * m + 4
+    return pd.concat([state, other], ignore_index=True) if len(state) else other
+
+
+def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Query], plan: dict[int, list[int]], state: DataFrame, s: Strategy) -> tuple[DataFrame, dict[int, str], list[tuple]]:
+    """The queries of ``plan`` go on to it, or to their stop: all candidates, why queries stopped, and rows of the trace."""
+    spark = _session(lists)
+    ship_code(spark)
+    now = spark.createDataFrame([(q, held[q].high, held[q].done, held[q].admit) for q in plan], "query_id int, high array<long>, done array<long>, admit boolean")
+    now = small(now)
+    none = F.lit(0).cast("long")  # no nulls, which would make floats of whole numbers
+    fresh = _fresh(lists, held, plan).select("query_id", "item_id", none.alias("seen"), none.alias("worst_u"), none.alias("queued"), F.lit(False).alias("dead"), "ordinal", "score_u", "step")
+    own = state.join(now.select("query_id"), "query_id", "left_semi").select("query_id", "item_id", "seen", "worst_u", F.coalesce("queued", none).alias("queued"), "dead", F.lit(-1).alias("ordinal"), none.alias("score_u"), none.alias("step"))
+    rows = fresh.unionByName(own)
+    both = rows.groupBy("query_id").cogroup(known.join(now, "query_id").groupBy("query_id")).applyInPandas(lambda a, b: _go_on(a, b, s), _STINT)
+    others = state.join(now.select("query_id"), "query_id", "left_anti").withColumn("kind", F.lit("state"))
+    done = materialise(both.unionByName(others, allowMissingColumns=True), "candidates")
+    reasons, traces = {}, []
+    for r in sorted(done.where("kind <> 'state'").select("query_id", "kind", "row", "reason").collect(), key=lambda r: (r.kind == "end", r.query_id, r.row[0])):  # a row for each look and query
+        h = held[r.query_id]
+        if r.kind == "look":
+            h.looks += 1
+            traces.append((r.query_id, h.looks, *r.row[:-1], r.row[-1] + h.calls))
+            continue
+        m = len(h.lists)
+        h.high, h.done, (admit, peak, dropped, calls) = r.row[:m], r.row[m : 2 * m], r.row[2 * m :]
+        h.admit, h.peak, h.accesses = bool(admit), max(h.peak, peak), sum(h.done)
+        h.dropped, h.calls = h.dropped + dropped, h.calls + calls
+        reasons[r.query_id] = r.reason
+    return done, reasons, traces
+
+
 def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy, n_cells: int = 100, n_items: int | None = None) -> TopkRun:
     """Like `run_topk`, by rounds over a candidate table; sums only, lists in turn, dropped items are not forgotten."""
     if not supports(s):
         raise ValueError(f"rounds support {SUPPORTED} on sums, and dropped items that stay so or resume")
     spark, period = _session(lists), 1 if s.name == "every_step" else s.period
     stored = isinstance(lists, StoredLists)
-    known = list_models(lists.head(queries, None) if stored else lists, queries, n_cells, n_items).join(queries.select("query_id", "ordinal", "list_id"), ["query_id", "ordinal"])
+    known = materialise(list_models(lists.head(queries, None) if stored else lists, queries, n_cells, n_items).join(queries.select("query_id", "ordinal", "list_id"), ["query_id", "ordinal"]), "models")
     models: dict[int, list] = {}
     for r in known.collect():  # a row for each list of a query
         models.setdefault(r.query_id, []).append(r)
     held = {q: _Query(rows) for q, rows in models.items()}
     state = materialise(spark.createDataFrame([], CANDIDATES), "candidates")
     open_, predictor, traces = {q for q in held if sum(held[q].lengths)}, Predictor(s.predictor), []
-    number = 0
+    tables: list[DataFrame] = []  # the table that the last stint wrote, while the state is a part of it
+    periods = STINT
     while open_:
-        number += 1
-        plan = {q: held[q].advance(period) for q in sorted(open_)}
+        near = {}
+        for q in sorted(open_) if s.name != "exact_random" else ():
+            fits = (upto for n in (periods, 1) if sum(upto := held[q].advance(n * period)) <= STINT_ENTRIES)
+            if (upto := next(fits, None)) is not None:
+                near[q] = upto
+        far = open_ - set(near)
+        if near:
+            last = state
+            table, reasons, looks = _stint(lists, known, held, near, state, s)
+            state = table.where("kind = 'state'").select(*(c.split()[0] for c in CANDIDATES.split(", ")))
+            traces += looks
+            for q, reason in reasons.items():
+                if reason or held[q].done == held[q].lengths:
+                    held[q].reason = reason or "exhausted"
+                    open_.discard(q)
+            discard(tables.pop() if tables else last)
+            tables.append(table)
+            periods *= STINT
+        if not far:
+            continue
+        plan = {q: held[q].advance(period) for q in sorted(far)}
         fresh = materialise(_fresh(lists, held, plan), "fresh")
         last, resume = state, s.again == "resume"
         if s.name == "exact_random":
@@ -151,14 +232,15 @@ def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy,
             held[r.query_id].high[r.ordinal] = r.low
         for q, upto in plan.items():
             h = held[q]
-            h.accesses, h.done = sum(upto), upto
+            h.accesses, h.done, h.looks = sum(upto), upto, h.looks + 1
             h.high = [0 if d >= n else x for x, d, n in zip(h.high, upto, h.lengths, strict=True)]
         state = materialise(grown, "candidates")
-        discard(last)
+        discard(tables.pop() if tables else last)
         discard(fresh)
-        state, seen_rows = _look(state, held, open_, s, predictor)
+        state, seen_rows = _look(state, held, far, s, predictor)
         for q, (reason, row) in seen_rows.items():
-            traces.append((q, number, held[q].accesses, *row, predictor.calls))
+            min_k, threshold, size, alive = row
+            traces.append((q, held[q].looks, held[q].accesses, min_k, threshold, size, 0, alive, predictor.calls))
             if reason or held[q].done == held[q].lengths:
                 held[q].reason = reason or "exhausted"
                 open_.discard(q)
@@ -250,6 +332,6 @@ def _results(state: DataFrame, held: dict[int, _Query], s: Strategy, traces: lis
     highs = spark.createDataFrame(unread, "query_id int, ordinal int, high_u long")
     left = top.join(small(highs), "query_id", "left").groupBy("query_id", "rank", "item_id", "worst_u").agg(F.sum(F.when(F.expr("shiftrightunsigned(seen, ordinal) & 1L = 0"), F.col("high_u")).otherwise(0)).alias("rest"))
     results = left.select("query_id", "rank", "item_id", "worst_u", (F.col("worst_u") + F.col("rest")).alias("best_u"))
-    stats = spark.createDataFrame([(q, s.name, s.predictor, h.accesses, h.lookups, 0.0, h.peak, predictor.calls, h.reason or "exhausted", s.name in DROP_ONLY, True, 0) for q, h in held.items()], "query_id int, strategy string, predictor string, accesses long, lookups long, elapsed_ms double, peak_queue long, predictor_calls long, stop_reason string, guarantee boolean, finished boolean, dropped long")
-    trace = spark.createDataFrame([(q, n, step, min_k, threshold, size, 0, groups, calls) for q, n, step, min_k, threshold, size, groups, calls in traces], "query_id int, checkpoint long, step long, min_k_u long, threshold_u long, queue_size long, dropped long, groups_alive long, predictor_calls long")
+    stats = spark.createDataFrame([(q, s.name, s.predictor, h.accesses, h.lookups, 0.0, h.peak, predictor.calls + h.calls, h.reason or "exhausted", s.name in DROP_ONLY, True, h.dropped) for q, h in held.items()], "query_id int, strategy string, predictor string, accesses long, lookups long, elapsed_ms double, peak_queue long, predictor_calls long, stop_reason string, guarantee boolean, finished boolean, dropped long")
+    trace = spark.createDataFrame(traces, "query_id int, checkpoint long, step long, min_k_u long, threshold_u long, queue_size long, dropped long, groups_alive long, predictor_calls long")
     return TopkRun(results, stats, trace)

@@ -9,11 +9,12 @@ from rankprobe import workloads as W
 from rankprobe.functions.predictors import convolved
 from rankprobe.operators.kernel import Strategy
 from rankprobe.lists import blocks
-from rankprobe.operators import topk
+from rankprobe.operators import rounds, topk
 from rankprobe.operators.rounds import run_rounds
 from rankprobe.operators.topk import run_topk, run_topk_many
 from rankprobe.plans.query import bind
 from rankprobe.plans.schedule import schedule
+from rankprobe.session import materialise
 
 SMALL = "/root/testdata/sf0.001"
 
@@ -54,6 +55,27 @@ def test_queries_that_outgrow_a_task_go_on_in_rounds(few, monkeypatch):
         run_rounds(few.lists, few.queries, Strategy("grouped", on_reencounter="forget"))
 
 
+@pytest.mark.parametrize("entries", [0, 120])
+@pytest.mark.parametrize("name", ["grouped", "single_queue", "bounded"])
+def test_rounds_of_one_period_after_stints(few, monkeypatch, name, entries):
+    """Without stints, and where a query outgrows a stint midway, answers and checkpoints stay those of the kernel."""
+    monkeypatch.setattr(rounds, "STINT_ENTRIES", entries)
+    s = Strategy(name, "hist", k=5, eps=0.1, period=25, bound=8)
+    two = few.queries.where("query_id in (3, 7)")
+    a, b = run_rounds(blocks.store(few.lists, block_rows=16, buckets=4), two, s), run_topk(few.lists, two, s, prefix=None)
+    same_runs(a, b)
+    assert rows(a.trace, "query_id", "step", "min_k_u", "threshold_u") == rows(b.trace, "query_id", "step", "min_k_u", "threshold_u")
+
+
+@pytest.mark.parametrize("name", ["single_queue", "bounded"])
+def test_few_rounds_serve_many_periods(few, monkeypatch, name):
+    written = []
+    monkeypatch.setattr(rounds, "materialise", lambda df, kind: written.append(kind) or materialise(df, kind))
+    run = run_rounds(blocks.store(few.lists, block_rows=16, buckets=4), few.queries, Strategy(name, "none", k=5, period=5, bound=8))
+    looks = run.trace.agg(F.max("checkpoint")).first()[0]
+    assert looks > 20 and written.count("candidates") <= 5 and not {"fresh", "top"} & set(written)
+
+
 def test_early_stopping_saves_reads(spark, few):
     """Fetched entries follow the depth a strategy needs, and the scan prunes buckets and blocks."""
     stored = blocks.store(few.lists, block_rows=8, buckets=4)
