@@ -257,6 +257,29 @@ def test_records_hold_the_library_s_ids(spark, edge, nothing):
     assert records.token_layout(records.write_records(nothing, fresh_path(spark, "records"), path, 2)).count() == 0
 
 
+def test_forgotten_words_need_no_library(monkeypatch):
+    class Counted:
+        def __init__(self, inner):
+            self.inner, self.calls = inner, 0
+
+        def encode(self, *args, **options):
+            self.calls += 1
+            return self.inner.encode(*args, **options)
+
+        def encode_batch_fast(self, texts, **options):
+            self.calls += bool(texts)
+            return self.inner.encode_batch_fast(texts, **options)
+
+    monkeypatch.setattr(records, "CACHE_WORDS", 10)
+    words = records.WordEncoder(_tokenizer_assets.path("word_bpe_49k.json"), 2)
+    texts = [" ".join("abcdefghij"[k % 10] * (3 + k // 10) + "."[: k % 2] for k in range(40)).encode()]
+    first = words.encode(texts)
+    assert len(words.known) > 10
+    words.tokenizer = Counted(words.tokenizer)
+    assert words.encode(texts) == first
+    assert words.tokenizer.calls == 0
+
+
 def test_damaged_records_are_noticed(spark, tmp_path):
     import io
 
