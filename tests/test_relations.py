@@ -140,6 +140,18 @@ def test_lists(spark):
     assert numeric.score_gaps(edge).where("gap_u < 0").count() == 0
 
 
+def test_dice_lists_are_aggregated_where_they_arise(spark, monkeypatch):
+    rows = [(i, m) for i in range(40) for m in {i % 3, 3 + i % 2, 5}] + [(90, None), (91, 77)]
+    members = spark.createDataFrame(rows, "item_id long, member long")
+    made = category.dice_lists(members, least=5, prefix="s:")
+    plan = made._jdf.queryExecution().executedPlan().toString()
+    assert "hashpartitioning(member" not in plan and "hashpartitioning(list_id" not in plan and "hashpartitioning(_groupingexpression" not in plan
+    found = sorted(map(tuple, made.collect()))
+    assert len(found) == len({x[:2] for x in found}) == 6 * 40
+    monkeypatch.setattr(category, "BROADCAST_PAIRS", 0)
+    assert sorted(map(tuple, category.dice_lists(members, least=5, prefix="s:").collect())) == found
+
+
 def test_awkward_tables(spark):
     docs = spark.createDataFrame([(1, None, "en"), (2, "", "en"), (3, "123 !! ab", "en"), (4, "word word other", "en"), (5, "mot", "fr")], "doc_id long, text string, lang string")
     from rankprobe.lists import text
