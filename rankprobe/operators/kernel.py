@@ -8,12 +8,15 @@ within a period no candidate is dropped, so the state at its end depends on the
 from __future__ import annotations
 
 import heapq
+import math
 import time
 from dataclasses import dataclass, field
 
 import numpy as np
 
 from rankprobe.functions.predictors import INFINITE, HistogramUndo, ListModel, Predictor, convolved, histogram_cutoff, truncated
+from rankprobe.operators import sweep
+from rankprobe.operators.sweep import Entries
 
 STRATEGIES = ("exact_sorted", "exact_random", "grouped", "unseen_only", "single_queue", "bounded", "every_step", "slack_stop", "prefix_cut")
 #: Strategies that only drop candidates, so that misses are bounded one by one.
@@ -135,11 +138,15 @@ class Queue:
 
 
 class Scan:
-    def __init__(self, ordinal: np.ndarray, item: np.ndarray, score: np.ndarray, models: list[ListModel], lengths: np.ndarray, firsts: np.ndarray, s: Strategy):
-        """Entries in the order of reading; lengths and firsts (scores) are those of the whole lists."""
+    def __init__(self, ordinal: np.ndarray, item: np.ndarray, score: np.ndarray, models: list[ListModel], lengths: np.ndarray, firsts: np.ndarray, s: Strategy, entries: Entries | None = None, gaps: dict | None = None):
+        """Entries in the order of reading; lengths and firsts (scores) are those of the whole lists.
+
+        Scans of the same read may share its `Entries`, and ``gaps`` if they have the same models, predictor and eps.
+        """
         self.s, self.models, self.m = s, models, len(models)
         self.ordinal, self.score = ordinal.astype(np.int64), score.astype(np.int64)
-        self.ids, self.item = np.unique(item, return_inverse=True)
+        self.entries = entries
+        self.ids, self.item = np.unique(item, return_inverse=True) if entries is None else (entries.ids, entries.item)
         self.lengths, self.firsts = lengths.astype(np.int64), firsts.astype(np.int64)
         self.full = (1 << self.m) - 1
         n = len(self.ids)
@@ -150,7 +157,7 @@ class Scan:
         self.cutoffs: dict[int, float] = {}
         self.sums: dict[tuple[int, ...], np.ndarray] = {}
         self.undo: dict[tuple[int, ...], HistogramUndo] = {}
-        self.gaps: dict[tuple, float] = {}
+        self.gaps: dict[tuple, float] = {} if gaps is None else gaps
         self.cells = [(-1, 0)] * self.m
         self.rest, self.chosen, self.touched, self.stale = Queue(), np.empty(0, np.int64), np.empty(0, np.int64), []
 
@@ -248,7 +255,7 @@ class Scan:
                     self.gaps[key] = histogram_cutoff(self.s.eps, self._sum_of(live), len(live), self.models[0].n_cells) if live else 0.0
                 gap = self.gaps[key]
             else:
-                key = tuple((k, int(self.high[k])) for k in lists)
+                key = self._poisson_key(live) if self.predictor.name.startswith("poisson") else tuple((k, int(self.high[k])) for k in lists)
                 if key in self.gaps:
                     self.predictor.calls += 1
                 else:
@@ -257,6 +264,15 @@ class Scan:
             self.cutoffs[mask] = INFINITE if gap == INFINITE else float(np.ceil(round(gap * 1e6, 3)))
         return self.cutoffs[mask]
 
+    def _poisson_key(self, live: tuple[int, ...]) -> tuple:
+        """A Poisson cutoff depends on the cells above each bound, and on the sum of the bounds in cells."""
+        n, highs = self.models[0].n_cells, [self.high[k] / 1e6 for k in live]
+        return live, tuple(math.ceil(round((1 - h) * n, 9)) for h in highs), math.ceil(sum(highs) * n)
+
+    def token(self, k: int) -> int:
+        """What cutoffs depend on of a list's bound: its cell for histograms, else the bound itself."""
+        return self._kept(k) if self.predictor.name in ("hist", "hist_undo") else int(self.high[k])
+
     def _kept(self, k: int) -> int:
         """Cells of a list that are left at its high; counted once for a high."""
         if self.cells[k][0] != self.high[k]:
@@ -290,7 +306,11 @@ class Scan:
 
     def run(self) -> Outcome:
         began = time.perf_counter()
-        out = self._lookup_scan() if self.s.name == "exact_random" else self._scan()
+        if sweep.supports(self.s):
+            entries = Entries(self.ordinal, self.item, self.score, self.lengths, self.firsts) if self.entries is None else self.entries
+            out = sweep.Sweep(self, entries).run(Outcome(self.ids[:0], self.worst[:0], self.worst[:0], 0))
+        else:
+            out = self._lookup_scan() if self.s.name == "exact_random" else self._scan()
         out.elapsed_ms = (time.perf_counter() - began) * 1000
         out.predictor_calls = self.predictor.calls
         return out

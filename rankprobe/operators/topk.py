@@ -7,7 +7,7 @@ no query's lists are read whole unless it needs them.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import reduce
 
 import numpy as np
@@ -19,6 +19,7 @@ from rankprobe.functions.predictors import ListModel
 from rankprobe.lists.blocks import StoredLists
 from rankprobe.lists.stats import correlations, list_histograms
 from rankprobe.operators.kernel import DROP_ONLY, Scan, Strategy
+from rankprobe.operators.sweep import Entries, supports
 from rankprobe.plans.query import bind
 from rankprobe.plans.schedule import lengths_of, schedule
 from rankprobe.session import materialise, ship_code, small
@@ -29,8 +30,10 @@ DROPS = "query_id int, step long, item_id long, worst_u long, best_u long"
 STATS = "query_id int, strategy string, predictor string, accesses long, lookups long, elapsed_ms double, peak_queue long, predictor_calls long, stop_reason string, guarantee boolean, finished boolean, dropped long"
 _BOTH = "kind string, run int, query_id int, a long, b long, c long, d long, e long, f long, g long, h long, elapsed_ms double, text string, flag boolean"
 
-#: Entries of each list that a scan begins with, if two periods are not more.
-FIRST_PREFIX = 256
+#: Entries of each list that a scan begins with, if two periods are not more: each further depth takes several jobs.
+FIRST_PREFIX = 8192
+#: Tasks for each core that queries are dealt to, as some have far more entries than others.
+TASKS_PER_CORE = 4
 #: Entries of a query that one task may hold (about 60 bytes each).
 KERNEL_ENTRIES = 20_000_000
 
@@ -57,6 +60,11 @@ def list_models(lists: DataFrame, queries: DataFrame, n_cells: int = 100, n_item
     return rows.select("query_id", "ordinal", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("max_u", F.lit(0)).alias("max_u"), F.coalesce("min_u", F.lit(0)).alias("min_u"), F.coalesce("alpha", F.lit(0.0)).alias("alpha"), flat.alias("hist"), "weight")
 
 
+def _essence(s: Strategy) -> Strategy:
+    """The same for strategies that scan alike: an exact scan makes no predictions, so it has no eps."""
+    return replace(s, predictor="none", eps=0.0, bound=1) if s.name == "exact_sorted" else s
+
+
 def _scan_query(entries: pd.DataFrame, models: pd.DataFrame, runs: list[Strategy], use_list_min: bool) -> pd.DataFrame:
     names = [c.split()[0] for c in _BOTH.split(", ")]
     if not len(models):
@@ -76,9 +84,15 @@ def _scan_query(entries: pd.DataFrame, models: pd.DataFrame, runs: list[Strategy
     entries = entries.sort_values("step")
     ordinal, item, score = entries.ordinal.to_numpy(), entries.item_id.to_numpy(), entries.score_u.to_numpy()
     firsts = np.round(models.max_u.to_numpy() * models.weight.to_numpy()).astype(np.int64)
-    q, rows = int(models.query_id.iloc[0]), []
-    for n in models["open"].iloc[0]:
-        out = Scan(ordinal, item, score, known, models.n.to_numpy(), firsts, runs[n]).run()
+    q, rows, lengths = int(models.query_id.iloc[0]), [], models.n.to_numpy()
+    asked = [(n, _essence(runs[n])) for n in models["open"].iloc[0]]
+    shared = Entries(ordinal, item, score, lengths, firsts) if any(supports(s) for _, s in asked) else None
+    gaps, outcomes = {}, {}
+    for n, s in asked:
+        if s not in outcomes:
+            own = gaps.setdefault((s.predictor, s.eps, s.aggregate), {})
+            outcomes[s] = Scan(ordinal, item, score, known, lengths, firsts, s, shared if supports(s) else None, own).run()
+        out = outcomes[s]
         rows += [("result", int(n), q, r + 1, int(i), int(w), int(b), 0, 0, 0, 0, 0.0, "", True) for r, (i, w, b) in enumerate(zip(out.items, out.worst, out.best, strict=True))]
         rows += [("trace", int(n), q, *map(int, t), 0.0, "", True) for t in out.trace]
         rows += [("drop", int(n), q, *map(int, d), 0, 0, 0, 0, 0.0, "", True) for d in out.drops]
@@ -116,7 +130,8 @@ def run_topk_many(lists: DataFrame | StoredLists, queries: DataFrame, runs: dict
         asked = queries.join(small(left.select("query_id")), "query_id", "left_semi")
         feed = schedule(bind(_heads(lists, asked, depth), asked), order, lengths).select("query_id", "ordinal", "item_id", "score_u", "step")
         known = models.join(small(left), "query_id")
-        both = feed.groupBy("query_id").cogroup(known.groupBy("query_id")).applyInPandas(lambda a, b: _scan_query(a, b, plans, use_list_min), _BOTH)
+        tasks = TASKS_PER_CORE * queries.sparkSession.sparkContext.defaultParallelism
+        both = feed.repartition(tasks, "query_id").groupBy("query_id").cogroup(known.repartition(tasks, "query_id").groupBy("query_id")).applyInPandas(lambda a, b: _scan_query(a, b, plans, use_list_min), _BOTH)
         done = materialise(both, "scan")
         upto = F.col("n") if depth is None else F.least("n", F.lit(depth))
         reads.append(known.groupBy("query_id").agg(F.sum(upto).cast("long").alias("fetched"), F.sum("n").cast("long").alias("entries"), F.first("open").alias("open")).withColumn("depth", F.lit(depth).cast("long")))

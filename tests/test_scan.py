@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 
 from rankprobe.functions.predictors import ListModel
+from rankprobe.operators import sweep
 from rankprobe.operators.kernel import Queue, Scan, Strategy
 
 TINY = {"A": [(1, 90), (2, 80), (3, 50), (4, 30), (5, 10)], "B": [(2, 70), (5, 60), (1, 55), (6, 40), (3, 20)], "C": [(3, 85), (1, 45), (6, 35), (2, 25), (7, 15)]}
@@ -216,3 +217,34 @@ def test_looks_cost_what_was_read_since_the_last():
     assert (out.accesses, out.stop_reason, len(out.trace)) == (2 * n, "threshold", n)
     assert out.items.tolist() == [0, n, 1, n + 1, 2, n + 2, 3, n + 3, 4, n + 4]
     assert time.perf_counter() - began < 20
+
+
+@pytest.mark.parametrize("name", ["exact_sorted", "grouped", "single_queue", "bounded", "unseen_only", "every_step", "slack_stop", "prefix_cut"])
+def test_sweep_equals_the_scan_period_by_period(monkeypatch, name):
+    """Whole outcomes and traces, with ties, prefixes and items met in several lists."""
+    for seed in range(12):
+        r = np.random.default_rng(seed)
+        lists = []
+        for _ in range(1 + seed % 5):
+            items, scores = r.choice(90, int(r.integers(1, 80)), replace=False), r.integers(1, 21 if seed % 2 else 1_000_001, 80) * (50_000 if seed % 2 else 1)
+            lists.append(sorted(((int(i), int(s)) for i, s in zip(items, scores, strict=False)), key=lambda x: (-x[1], x[0])))
+        for predictor in ("none", "hist", "hist_undo", "poisson", "chernoff"):
+            s = Strategy(name, predictor, k=1 + seed % 6, eps=(0.1, 0.5, 0.0)[seed % 3], period=1 + seed % 7, bound=4, slack=0.8, depth=20, keep_drops=True, virtual=("drop", "exact")[seed % 2])
+            upto = None if seed % 3 else 60
+            made = []
+            for fast in (sweep.supports, lambda s: False):
+                monkeypatch.setattr(sweep, "supports", fast)
+                out = scan(lists, s, upto=upto).run()
+                made.append((out.items.tolist(), out.worst.tolist(), out.best.tolist(), out.accesses, out.peak_queue, out.stop_reason, out.finished, out.predictor_calls, out.dropped, out.drops, out.trace))
+                monkeypatch.undo()
+            assert made[0] == made[1]
+
+
+def test_period_of_an_entry_costs_little():
+    """Every step of 60,000 is a look with predictions; it took about 0.2 ms each before."""
+    r = np.random.default_rng(5)
+    lists = [sorted(((int(i), int(s)) for i, s in zip(r.permutation(60_000)[:20_000], r.integers(1, 1001, 20_000) * 1000, strict=True)), key=lambda x: (-x[1], x[0])) for _ in range(3)]
+    began = time.perf_counter()
+    out = scan(lists, Strategy("every_step", "hist", k=20, eps=0.0)).run()
+    assert len(out.trace) == out.accesses > 10_000
+    assert (time.perf_counter() - began) / out.accesses < 1e-4
