@@ -202,3 +202,16 @@ def test_guarantees_follow_the_queries_of_the_table(spark):
     assert [pmf[0, r.r] for r in guarantees.precision_pmf(spark, 20, 0.1).orderBy("r").collect()] == pytest.approx([r.p for r in guarantees.precision_pmf(spark, 20, 0.1).orderBy("r").collect()])
     assert [pmf[1, r] for r in range(3)] == pytest.approx([0.01, 0.18, 0.81])
     assert rows(guarantees.precision_tail_of(wanted, 0.1).where("query_id = 0"), "r", "hoeffding", "relative_entropy") == rows(guarantees.precision_tail(spark, 20, 0.1), "r", "hoeffding", "relative_entropy")
+
+
+def test_terms_that_share_items_are_counted_in_tasks(spark, monkeypatch):
+    """In a matrix, and as rows where that would be too large; an item without an id shares nothing."""
+    from rankprobe import workloads as W
+
+    held = {1: [0, 1, 2, 5], 2: [1, 5], 3: [3, 4, 5], 4: [0, 2], None: [0, 1, 2]}
+    terms = spark.createDataFrame([(x, i) for x, own in held.items() for i in own], "item_id long, i int")
+    want = sorted((a, b, sum(a in own and b in own for x, own in held.items() if x)) for a in range(3) for b in range(6) if a != b)
+    want = [x for x in want if x[2]]
+    assert sorted(map(tuple, W.shared_items(terms, 6, 3).collect())) == want
+    monkeypatch.setattr(W, "PAIR_CELLS", 0)
+    assert sorted(map(tuple, W.shared_items(terms, 6, 3).collect())) == want
