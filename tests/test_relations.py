@@ -215,3 +215,28 @@ def test_terms_that_share_items_are_counted_in_tasks(spark, monkeypatch):
     assert sorted(map(tuple, W.shared_items(terms, 6, 3).collect())) == want
     monkeypatch.setattr(W, "PAIR_CELLS", 0)
     assert sorted(map(tuple, W.shared_items(terms, 6, 3).collect())) == want
+
+
+def test_expanded_queries_count_only_terms_that_may_be_among_the_best(spark, monkeypatch):
+    """The best related terms of a table by brute force, where rare terms are left out by their df alone."""
+    import numpy as np
+
+    from rankprobe.lists import text
+
+    r = np.random.default_rng(5)
+    held = {d: {f"t{i}" for i in range(60) if r.random() < (0.5 if i < 20 else 0.04)} for d in range(400)}
+    counts = spark.createDataFrame([(t, d, 1) for d, own in held.items() for t in own], "list_id string, item_id long, tf long")
+    df = {t: sum(t in own for own in held.values()) for t in set().union(*held.values())}
+    queries = numbered(spark.createDataFrame([(0, "t1"), (0, "t2"), (1, "t2"), (1, "t3"), (1, "t4"), (2, "t30")], "query_id int, list_id string"))
+    own = {q: [x.list_id for x in queries.collect() if x.query_id == q] for q in range(3)}
+    want = []
+    for q, terms in own.items():
+        dice = {b: max(round(2e6 * sum(a in x and b in x for x in held.values()) / (df[a] + df[b])) for a in terms) for b in df if b not in terms and df[b] >= 5}
+        want += [(q, t) for t in terms + sorted((b for b in dice if dice[b]), key=lambda b: (-dice[b], b))[: min(len(terms), 4 - len(terms))]]
+    met = []
+    monkeypatch.setattr(W, "shared_items", lambda terms, n, asked, f=W.shared_items: met.append(n) or f(terms, n, asked))
+    for first, n in ((2, 3), (16, 2)):
+        monkeypatch.setattr(W, "FIRST_TERMS", first)
+        met.clear()
+        assert rows(W.expand(queries.where(F.col("query_id") < n), counts, text.document_frequencies(counts), most=4), "query_id", "list_id") == sorted(x for x in want if x[0] < n)
+    assert met == [4 + 16]  # asked terms and the part that was enough, of 60
