@@ -11,20 +11,24 @@ one round at most; the state before it is removed.
 While all that a query has read fits in a task, its round takes many periods at once (a stint): a task gets
 the query's candidates and the fresh entries, goes on as the kernel does, and gives the candidates back.
 
-Answers and checkpoints are those of the per-query kernel.
+Answers, checkpoints and all other figures but times are those of the per-query kernel, so it does not matter to a
+result at which size of a query this engine takes over.
 """
 
 from __future__ import annotations
 
+import time
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from rankprobe.functions.predictors import INFINITE, ListModel, Predictor
+from rankprobe.functions.predictors import INFINITE
 from rankprobe.lists.blocks import StoredLists
+from rankprobe.lists.stats import correlations
 from rankprobe.operators.kernel import DROP_ONLY, Outcome, Scan, Strategy
-from rankprobe.operators.topk import KERNEL_ENTRIES, TopkRun, list_models
+from rankprobe.operators.topk import KERNEL_ENTRIES, TopkRun, known_lists, list_models
 from rankprobe.plans.query import bind
 from rankprobe.plans.schedule import turn_step
 from rankprobe.session import discard, materialise, ship_code, small
@@ -44,23 +48,33 @@ def supports(s: Strategy) -> bool:
 
 
 class _Query:
-    """What the driver keeps of a query: its lists' models, highs and progress."""
+    """What the driver keeps of a query: its lists' models, highs and progress, and a scan without entries that finds cutoffs."""
 
-    def __init__(self, rows):
-        rows = sorted(rows, key=lambda r: r.ordinal)
-        self.lists, self.weights = [r.list_id for r in rows], [r.weight for r in rows]
-        self.models = [ListModel(np.array(r["hist"], float), r["alpha"]) for r in rows]
+    def __init__(self, rows, s: Strategy, use_list_min: bool):
+        rows = sorted((r.asDict() for r in rows), key=lambda r: r["ordinal"])
+        self.lists, self.weights = [r["list_id"] for r in rows], [r["weight"] for r in rows]
         self.lengths, self.high, self.done = [r["n"] for r in rows], [round(r["max_u"] * r["weight"]) for r in rows], [0] * len(rows)
+        none = np.empty(0, np.int64)
+        self.scan = Scan(none, none, none, known_lists(rows, use_list_min), np.array(self.lengths), np.array(self.high), s)
         self.admit, self.accesses, self.peak, self.reason, self.lookups = True, 0, 0, "", 0
-        self.looks, self.calls, self.dropped = 0, 0, 0
+        self.looks, self.calls, self.dropped, self.fetched, self.deepest, self.elapsed_ms = 0, 0, 0, 0, 0, 0.0
 
     def remainder(self, mask: int) -> int:
         return sum(h for k, h in enumerate(self.high) if not mask >> k & 1)
 
-    def cutoff(self, predictor: Predictor, eps: float, mask: int) -> float:
-        left = [k for k in range(len(self.high)) if not mask >> k & 1]
-        gap = predictor.cutoff(eps, [self.models[k] for k in left], [self.high[k] / 1e6 for k in left])
-        return INFINITE if gap == INFINITE else float(np.ceil(round(gap * 1e6, 3)))
+    def look(self) -> None:
+        """Cutoffs are those of the bounds of now; predictions are counted on."""
+        self.scan.high, self.scan.cutoffs, self.scan.sums = np.array(self.high, np.int64), {}, {}
+        self.scan.predictor.calls = self.calls
+
+    def cutoff(self, mask: int) -> float:
+        gap = self.scan.cutoff(mask)
+        self.calls = self.scan.predictor.calls
+        return gap
+
+    def fetch(self, upto: list[int]) -> None:
+        """Counts what is read for a round that goes on to ``upto``."""
+        self.fetched, self.deepest = self.fetched + sum(upto) - sum(self.done), max(self.deepest, *upto)
 
     def advance(self, period: int) -> list[int]:
         """How far each list is read after ``period`` further steps."""
@@ -131,12 +145,12 @@ def _looked_up(state: DataFrame, fresh: DataFrame, lists: DataFrame | StoredList
     return state.unionByName(rows), new.groupBy("query_id").agg(F.count("*").alias("n"))
 
 
-def _go_on(rows: pd.DataFrame, models: pd.DataFrame, s: Strategy) -> pd.DataFrame:
+def _go_on(rows: pd.DataFrame, models: pd.DataFrame, s: Strategy, use_list_min: bool) -> pd.DataFrame:
     """One query's stint: its candidates and fresh entries, and what is known of its lists, to rows of ``_STINT``."""
-    models = models.sort_values("ordinal")
+    began, models = time.perf_counter(), models.sort_values("ordinal")
     q, m, now = int(models.query_id.iloc[0]), len(models), models.iloc[0]
     old, new = rows[rows.ordinal < 0], rows[rows.ordinal >= 0].sort_values("step")
-    known = [ListModel(np.asarray(h, float), a) for h, a in zip(models["hist"], models["alpha"], strict=True)]
+    known = known_lists(models.to_dict("records"), use_list_min)
     firsts = np.array([round(x * w) for x, w in zip(models.max_u, models.weight, strict=True)], np.int64)
     scan = Scan(new.ordinal.to_numpy(np.int64), new.item_id.to_numpy(), new.score_u.to_numpy(np.int64), known, models.n.to_numpy(), firsts, s)
     scan.restore(old.item_id.to_numpy(np.int64), old.seen.to_numpy(np.int64), old.worst_u.to_numpy(np.int64), old.queued.to_numpy(np.int64), old.dead.to_numpy(bool), list(now.high), list(now.done), bool(now.admit))
@@ -148,13 +162,13 @@ def _go_on(rows: pd.DataFrame, models: pd.DataFrame, s: Strategy) -> pd.DataFram
         looks.append([held + at, *map(int, row)])
     who = np.flatnonzero(scan.seen > 0)
     state = pd.DataFrame({"query_id": q, "item_id": scan.ids[who], "seen": scan.seen[who], "worst_u": scan.worst[who], "queued": scan.queued[who], "dead": scan.dead[who], "kind": "state", "row": None, "reason": ""})
-    told = [("look", x, "") for x in looks] + [("end", [*map(int, scan.high), *map(int, scan.done), int(scan.admit), out.peak_queue, out.dropped, scan.predictor.calls], reason)]
+    told = [("look", x, "") for x in looks] + [("end", [*map(int, scan.high), *map(int, scan.done), int(scan.admit), out.peak_queue, out.dropped, scan.predictor.calls, int((time.perf_counter() - began) * 1e6)], reason)]
     other = pd.DataFrame([(q, 0, 0, 0, 0, False, *x) for x in told], columns=list(state.columns))
-    assert len(told[-1][1]) == 2 * m + 4
+    assert len(told[-1][1]) == 2 * m + 5
     return pd.concat([state, other], ignore_index=True) if len(state) else other
 
 
-def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Query], plan: dict[int, list[int]], state: DataFrame, s: Strategy) -> tuple[DataFrame, dict[int, str], list[tuple]]:
+def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Query], plan: dict[int, list[int]], state: DataFrame, s: Strategy, use_list_min: bool) -> tuple[DataFrame, dict[int, str], list[tuple]]:
     """The queries of ``plan`` go on to it, or to their stop: all candidates, why queries stopped, and rows of the trace."""
     spark = _session(lists)
     ship_code(spark)
@@ -164,7 +178,7 @@ def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Qu
     fresh = _fresh(lists, held, plan).select("query_id", "item_id", none.alias("seen"), none.alias("worst_u"), none.alias("queued"), F.lit(False).alias("dead"), "ordinal", "score_u", "step")
     own = state.join(now.select("query_id"), "query_id", "left_semi").select("query_id", "item_id", "seen", "worst_u", F.coalesce("queued", none).alias("queued"), "dead", F.lit(-1).alias("ordinal"), none.alias("score_u"), none.alias("step"))
     rows = fresh.unionByName(own)
-    both = rows.groupBy("query_id").cogroup(known.join(now, "query_id").groupBy("query_id")).applyInPandas(lambda a, b: _go_on(a, b, s), _STINT)
+    both = rows.groupBy("query_id").cogroup(known.join(now, "query_id").groupBy("query_id")).applyInPandas(lambda a, b: _go_on(a, b, s, use_list_min), _STINT)
     others = state.join(now.select("query_id"), "query_id", "left_anti").withColumn("kind", F.lit("state"))
     done = materialise(both.unionByName(others, allowMissingColumns=True), "candidates")
     reasons, traces = {}, []
@@ -175,27 +189,37 @@ def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Qu
             traces.append((r.query_id, h.looks, *r.row[:-1], r.row[-1] + h.calls))
             continue
         m = len(h.lists)
-        h.high, h.done, (admit, peak, dropped, calls) = r.row[:m], r.row[m : 2 * m], r.row[2 * m :]
+        h.fetch(plan[r.query_id])
+        h.high, h.done, (admit, peak, dropped, calls, took) = r.row[:m], r.row[m : 2 * m], r.row[2 * m :]
         h.admit, h.peak, h.accesses = bool(admit), max(h.peak, peak), sum(h.done)
         h.dropped, h.calls = h.dropped + dropped, h.calls + calls
+        h.elapsed_ms += took / 1000
         reasons[r.query_id] = r.reason
     return done, reasons, traces
 
 
-def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy, n_cells: int = 100, n_items: int | None = None) -> TopkRun:
-    """Like `run_topk`, by rounds over a candidate table; sums only, lists in turn, dropped items are not forgotten."""
+def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy, n_cells: int = 100, n_items: int | None = None, models: DataFrame | None = None, use_list_min: bool = False) -> TopkRun:
+    """Like `run_topk`, by rounds over a candidate table; sums only, lists in turn, dropped items are not forgotten.
+
+    ``models``: what `list_models` gave for these queries or more. A query's time is that of its stints in their
+    tasks and, of other rounds, the queries' shares.
+    """
     if not supports(s):
         raise ValueError(f"rounds support {SUPPORTED} on sums, and dropped items that stay so or resume")
     spark, period = _session(lists), 1 if s.name == "every_step" else s.period
     stored = isinstance(lists, StoredLists)
-    known = materialise(list_models(lists.head(queries, None) if stored else lists, queries, n_cells, n_items).join(queries.select("query_id", "ordinal", "list_id"), ["query_id", "ordinal"]), "models")
-    models: dict[int, list] = {}
+    whole = lists.head(queries, None) if stored else lists
+    models = list_models(whole, queries, n_cells, n_items) if models is None else models
+    if s.predictor == "normal" and "rho" not in models.columns:
+        models = models.join(correlations(bind(whole, queries), n_items), ["query_id", "ordinal"], "left")
+    known = materialise(models.join(queries.select("query_id", "ordinal", "list_id"), ["query_id", "ordinal"]), "models")
+    by_query: dict[int, list] = {}
     for r in known.collect():  # a row for each list of a query
-        models.setdefault(r.query_id, []).append(r)
-    held = {q: _Query(rows) for q, rows in models.items()}
+        by_query.setdefault(r.query_id, []).append(r)
+    held = {q: _Query(rows, s, use_list_min) for q, rows in by_query.items()}
     state = materialise(spark.createDataFrame([], CANDIDATES), "candidates")
-    open_, predictor, traces = {q for q in held if sum(held[q].lengths)}, Predictor(s.predictor), []
-    tables: list[DataFrame] = []  # the table that the last stint wrote, while the state is a part of it
+    open_, traces = {q for q in held if sum(held[q].lengths)}, []
+    tables: list[DataFrame] = []  # the table that the last stint or look wrote, while the state is a part of it
     periods = STINT
     while open_:
         near = {}
@@ -206,7 +230,7 @@ def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy,
         far = open_ - set(near)
         if near:
             last = state
-            table, reasons, looks = _stint(lists, known, held, near, state, s)
+            table, reasons, looks = _stint(lists, known, held, near, state, s, use_list_min)
             state = table.where("kind = 'state'").select(*(c.split()[0] for c in CANDIDATES.split(", ")))
             traces += looks
             for q, reason in reasons.items():
@@ -218,7 +242,7 @@ def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy,
             periods *= STINT
         if not far:
             continue
-        plan = {q: held[q].advance(period) for q in sorted(far)}
+        began, plan = time.perf_counter(), {q: held[q].advance(period) for q in sorted(far)}
         fresh = materialise(_fresh(lists, held, plan), "fresh")
         last, resume = state, s.again == "resume"
         if s.name == "exact_random":
@@ -232,23 +256,28 @@ def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy,
             held[r.query_id].high[r.ordinal] = r.low
         for q, upto in plan.items():
             h = held[q]
+            h.fetch(upto)
             h.accesses, h.done, h.looks = sum(upto), upto, h.looks + 1
             h.high = [0 if d >= n else x for x, d, n in zip(h.high, upto, h.lengths, strict=True)]
         state = materialise(grown, "candidates")
         discard(tables.pop() if tables else last)
         discard(fresh)
-        state, seen_rows = _look(state, held, far, s, predictor)
-        for q, (reason, row) in seen_rows.items():
-            min_k, threshold, size, alive = row
-            traces.append((q, held[q].looks, held[q].accesses, min_k, threshold, size, 0, alive, predictor.calls))
+        state, table, looked = _look(state, held, far, s)
+        if table is not None:
+            tables.append(table)
+        for q, (reason, row) in looked.items():
+            traces.append((q, held[q].looks, held[q].accesses, *row))
+            held[q].elapsed_ms += (time.perf_counter() - began) * 1000 / len(far)
             if reason or held[q].done == held[q].lengths:
                 held[q].reason = reason or "exhausted"
                 open_.discard(q)
-    return _results(state, held, s, traces, predictor)
+    return _results(state, held, s, traces)
 
 
-def _look(state: DataFrame, held: dict[int, _Query], open_: set[int], s: Strategy, predictor: Predictor):
-    """The tests at a round's end: the state with drops applied, and each open query's reason and trace."""
+def _look(state: DataFrame, held: dict[int, _Query], open_: set[int], s: Strategy) -> tuple[DataFrame, DataFrame | None, dict]:
+    """The tests at a round's end, as the kernel's: the state with drops applied, the table it is a part of, if a new one,
+    and each open query's reason to stop and row of the trace.
+    """
     spark = state.sparkSession
     order = Window.partitionBy("query_id").orderBy(F.desc("worst_u"), "item_id")
     names = spark.createDataFrame([(q, (1 << len(held[q].high)) - 1) for q in open_], "query_id int, full long")
@@ -262,9 +291,10 @@ def _look(state: DataFrame, held: dict[int, _Query], open_: set[int], s: Strateg
     groups: dict[int, list] = {q: [] for q in open_}
     for r in rest.groupBy("query_id", "seen").agg(F.max("worst_u").alias("most"), F.count("*").alias("n")).collect():  # masks in use
         groups[r.query_id].append(r)
-    out, cutoffs = {}, []
+    out, cutoffs, tested = {}, [], {}
     for q in open_:
         h = held[q]
+        h.look()
         n, least = kth.get(q, (0, 0))
         enough, min_k = n == s.k, least if n == s.k else 0
         virtual = h.remainder(0) if h.admit else 0
@@ -272,59 +302,70 @@ def _look(state: DataFrame, held: dict[int, _Query], open_: set[int], s: Strateg
         if s.name != "unseen_only":
             h.peak = max(h.peak, size)
         bests = {g.seen: g.most + h.remainder(g.seen) for g in groups[q]}
-        threshold, reason, alive = max([virtual, *bests.values()]), "", len(groups[q])
+        threshold, reason = max([virtual, *bests.values()]), ""
         if enough and threshold <= min_k:
             reason = "threshold"
         elif enough and s.name == "unseen_only":
-            reason = "unlikely" if min_k >= h.cutoff(predictor, s.eps, 0) else ""
+            reason = "unlikely" if min_k >= h.cutoff(0) else ""
         elif enough and s.name != "exact_random":
             if s.name == "bounded":
-                head = max(groups[q], key=lambda g: bests[g.seen], default=None)
+                head = max(groups[q], key=lambda g: (bests[g.seen], g.most), default=None)
                 mask, worst = (head.seen, head.most) if head is not None and bests[head.seen] >= virtual else (0, 0)
-                if min_k - worst >= h.cutoff(predictor, s.eps, mask):
+                if min_k - worst >= h.cutoff(mask):
                     reason = "unlikely"
-            alive = 0
             for g in groups[q]:
                 rest_u = h.remainder(g.seen)
                 cut = min_k - rest_u  # the exact test: drop up to here
                 if s.name in ("grouped", "every_step", "single_queue"):
-                    gap = h.cutoff(predictor, s.eps, g.seen)
+                    gap = h.cutoff(g.seen)
                     likely = -1 if gap == INFINITE else int(min_k - gap)
                     if s.name != "grouped" or g.most <= likely:
                         cut = max(cut, likely)
-                alive += g.most > cut
-                cutoffs.append((q, g.seen, int(cut), int(rest_u)))
-            if s.name in ("grouped", "every_step", "single_queue"):
-                if h.admit and (virtual <= min_k or (s.virtual == "drop" and min_k >= h.cutoff(predictor, s.eps, 0))):
+                cutoffs.append((q, g.seen, int(cut), int(rest_u), int(min_k)))
+            if s.name in ("grouped", "every_step", "single_queue") and h.admit:
+                unlikely = s.virtual == "drop" and min_k >= h.cutoff(0)
+                if unlikely or virtual <= min_k:
                     h.admit = False
-                if not alive and not h.admit:
-                    reason = "empty"
-        out[q] = (reason, (min_k, threshold, size, alive + int(h.admit)))
-    if not cutoffs:
-        return state, out
+            tested[q] = min_k
+        out[q] = reason, [min_k, threshold, size, 0, 0, h.calls]
+    marked, left = None, {q: (0, 0, 0, 0) for q in tested}
+    if cutoffs:
+        marked = materialise(_dropped(state, rest, cutoffs, s), "candidates")
+        discard(state)
+        state = marked.select(*(c.split()[0] for c in CANDIDATES.split(", ")))
+        # a row for each query
+        by_mask = marked.where("lost is not null").groupBy("query_id", "seen").agg(F.count_if("lost").alias("lost"), F.count_if(F.expr("lost and likely")).alias("guessed"), F.count_if(~F.col("lost")).alias("stay"), F.max(F.when(~F.col("lost"), F.col("queued"))).alias("queued"))
+        for r in by_mask.groupBy("query_id").agg(F.sum("lost").alias("lost"), F.sum("guessed").alias("guessed"), F.count_if(F.col("stay") > 0).alias("groups"), F.coalesce(F.max("queued"), F.lit(0)).alias("queued")).collect():
+            left[r.query_id] = r.lost, r.guessed, r.groups, r.queued
+    for q, min_k in tested.items():
+        h, (reason, row), (lost, guessed, alive, queued) = held[q], out[q], left[q]
+        h.dropped += guessed
+        row[2:5] = row[2] - lost, lost, alive + int(h.admit)
+        if s.name in ("grouped", "every_step", "single_queue") and not h.admit:
+            if not alive:
+                reason = "empty"
+            elif s.name == "single_queue" and queued < min_k:  # the lazily kept priorities of what is left
+                reason = "stale_top"
+        out[q] = reason, row
+    return state, marked, out
+
+
+def _dropped(state: DataFrame, rest: DataFrame, cutoffs: list[tuple], s: Strategy) -> DataFrame:
+    """The state with drops applied; ``lost`` (null for what was not tested) and ``likely``, whether its bound exceeds min-k."""
     # a row for each mask in use
-    cuts = small(spark.createDataFrame(cutoffs, "query_id int, seen long, cut long, rest long"))
-    tested = rest.select("query_id", "item_id", "seen", "worst_u", "queued").join(cuts, ["query_id", "seen"])
-    gone = F.col("worst_u") <= F.col("cut")
+    cuts = small(state.sparkSession.createDataFrame(cutoffs, "query_id int, seen long, cut long, rest long, min_k long"))
+    tested = rest.select("query_id", "item_id", "seen", "worst_u").join(cuts, ["query_id", "seen"])
+    best, gone = F.col("worst_u") + F.col("rest"), F.col("worst_u") <= F.col("cut")
     if s.name == "bounded":
-        best_first = Window.partitionBy("query_id").orderBy(F.desc(F.col("worst_u") + F.col("rest")), F.desc("worst_u"), "item_id")
-        stay = tested.withColumn("place", F.row_number().over(best_first)).where(F.col("place") <= s.bound).where(~gone).select("query_id", "item_id")
-        lost = tested.select("query_id", "item_id").join(stay, ["query_id", "item_id"], "left_anti")
-    else:
-        lost = tested.where(gone).select("query_id", "item_id")
-    marked = state.join(lost.withColumn("lost", F.lit(True)), ["query_id", "item_id"], "left").select("query_id", "item_id", "seen", "worst_u", "queued", (F.col("dead") | F.coalesce("lost", F.lit(False))).alias("dead"))
-    if s.name == "single_queue":  # the lazily kept priorities of what is left, a row for each query
-        tops = {r.query_id: r.top for r in tested.where(~gone).groupBy("query_id").agg(F.max("queued").alias("top")).collect()}
-        for q in open_:
-            reason, row = out[q]
-            if not reason and kth.get(q, (0, 0))[0] == s.k and tops.get(q, 0) < row[0] and not held[q].admit:
-                out[q] = "stale_top", row
-    marked = materialise(marked, "candidates")
-    discard(state)
-    return marked, out
-
-
-def _results(state: DataFrame, held: dict[int, _Query], s: Strategy, traces: list[tuple], predictor: Predictor) -> TopkRun:
+        best_first = Window.partitionBy("query_id").orderBy(F.desc(best), F.desc("worst_u"), "item_id")
+        first = tested.withColumn("place", F.row_number().over(best_first)).where(F.col("place") <= s.bound).where(~gone).select("query_id", "item_id", F.lit(True).alias("stays"))
+        tested = tested.join(first, ["query_id", "item_id"], "left")
+        gone = F.col("stays").isNull()
+    verdict = tested.select("query_id", "item_id", gone.alias("lost"), (best > F.col("min_k")).alias("likely"))
+    return state.join(verdict, ["query_id", "item_id"], "left").select("query_id", "item_id", "seen", "worst_u", "queued", (F.col("dead") | F.coalesce("lost", F.lit(False))).alias("dead"), "lost", "likely")
+
+
+def _results(state: DataFrame, held: dict[int, _Query], s: Strategy, traces: list[tuple]) -> TopkRun:
     spark = state.sparkSession
     order = Window.partitionBy("query_id").orderBy(F.desc("worst_u"), "item_id")
     top = state.where("not dead").withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= s.k)
@@ -332,6 +373,7 @@ def _results(state: DataFrame, held: dict[int, _Query], s: Strategy, traces: lis
     highs = spark.createDataFrame(unread, "query_id int, ordinal int, high_u long")
     left = top.join(small(highs), "query_id", "left").groupBy("query_id", "rank", "item_id", "worst_u").agg(F.sum(F.when(F.expr("shiftrightunsigned(seen, ordinal) & 1L = 0"), F.col("high_u")).otherwise(0)).alias("rest"))
     results = left.select("query_id", "rank", "item_id", "worst_u", (F.col("worst_u") + F.col("rest")).alias("best_u"))
-    stats = spark.createDataFrame([(q, s.name, s.predictor, h.accesses, h.lookups, 0.0, h.peak, predictor.calls + h.calls, h.reason or "exhausted", s.name in DROP_ONLY, True, h.dropped) for q, h in held.items()], "query_id int, strategy string, predictor string, accesses long, lookups long, elapsed_ms double, peak_queue long, predictor_calls long, stop_reason string, guarantee boolean, finished boolean, dropped long")
+    stats = spark.createDataFrame([(q, s.name, s.predictor, h.accesses, h.lookups, h.elapsed_ms, h.peak, h.calls, h.reason or "exhausted", s.name in DROP_ONLY, True, h.dropped) for q, h in held.items()], "query_id int, strategy string, predictor string, accesses long, lookups long, elapsed_ms double, peak_queue long, predictor_calls long, stop_reason string, guarantee boolean, finished boolean, dropped long")
     trace = spark.createDataFrame(traces, "query_id int, checkpoint long, step long, min_k_u long, threshold_u long, queue_size long, dropped long, groups_alive long, predictor_calls long")
-    return TopkRun(results, stats, trace)
+    reads = spark.createDataFrame([(q, h.deepest, h.fetched, sum(h.lengths)) for q, h in held.items()], "query_id int, depth long, fetched long, entries long")
+    return TopkRun(results, stats, trace, reads)

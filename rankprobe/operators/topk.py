@@ -65,22 +65,25 @@ def _essence(s: Strategy) -> Strategy:
     return replace(s, predictor="none", eps=0.0, bound=1) if s.name == "exact_sorted" else s
 
 
+def known_lists(rows: list, use_list_min: bool = False) -> list[ListModel]:
+    """What `list_models` found of a query's lists, by ordinal, for its predictor; the same in all engines."""
+    out, most = [], int(max(r["ordinal"] for r in rows)) + 1
+    for r in rows:
+        hist, w = np.asarray(r["hist"], float), r["weight"]
+        if w != 1:  # such a weight stretches a list's cells: its histogram is laid out anew over (0, 1]
+            place = np.clip(np.ceil((np.arange(len(hist)) + 1) * w).astype(int) - 1, 0, len(hist) - 1)
+            hist = np.bincount(place, weights=hist, minlength=len(hist))
+        rho = np.pad(np.asarray(r["rho"], float), (0, most))[:most] if "rho" in r else None
+        out.append(ListModel(hist, r["alpha"], r["min_u"] / 1e6 if use_list_min else 0.0, ordinal=int(r["ordinal"]), rho=rho))
+    return out
+
+
 def _scan_query(entries: pd.DataFrame, models: pd.DataFrame, runs: list[Strategy], use_list_min: bool) -> pd.DataFrame:
     names = [c.split()[0] for c in _BOTH.split(", ")]
     if not len(models):
         return pd.DataFrame(columns=names)
     models = models.sort_values("ordinal")
-    # weights other than 1 stretch a list's cells: its histogram is laid out anew over (0, 1]
-    known = []
-    rhos = models["rho"] if "rho" in models else [None] * len(models)
-    most = int(models["ordinal"].max()) + 1
-    for h, w, a, low, o, rho in zip(models["hist"], models["weight"], models["alpha"], models["min_u"], models["ordinal"], rhos, strict=True):
-        hist = np.asarray(h, float)
-        if w != 1:
-            place = np.clip(np.ceil((np.arange(len(hist)) + 1) * w).astype(int) - 1, 0, len(hist) - 1)
-            hist = np.bincount(place, weights=hist, minlength=len(hist))
-        rho = None if rho is None else np.pad(np.asarray(rho, float), (0, most))[:most]
-        known.append(ListModel(hist, a, low / 1e6 if use_list_min else 0.0, ordinal=int(o), rho=rho))
+    known = known_lists(models.to_dict("records"), use_list_min)
     entries = entries.sort_values("step")
     ordinal, item, score = entries.ordinal.to_numpy(), entries.item_id.to_numpy(), entries.score_u.to_numpy()
     firsts = np.round(models.max_u.to_numpy() * models.weight.to_numpy()).astype(np.int64)
@@ -148,7 +151,7 @@ def run_topk_many(lists: DataFrame | StoredLists, queries: DataFrame, runs: dict
             huge = materialise(left.join(large, "query_id", "left_semi").withColumn("run", F.explode("open")), "huge")
             for n in sorted(r.run for r in huge.select("run").distinct().collect()):
                 few = queries.join(small(huge.where(F.col("run") == n).select("query_id")), "query_id", "left_semi")
-                apart.append((list(runs)[n], rounds.run_rounds(lists, few, plans[n], n_cells, n_items)))
+                apart.append((list(runs)[n], rounds.run_rounds(lists, few, plans[n], models=models, use_list_min=use_list_min)))
             left = left.join(large, "query_id", "left_anti")
     rows = reduce(DataFrame.unionByName, parts)
     label = F.element_at(F.array(*(F.lit(x) for x in runs)), F.col("run") + 1).alias("run")
@@ -156,10 +159,11 @@ def run_topk_many(lists: DataFrame | StoredLists, queries: DataFrame, runs: dict
     of = lambda kind, schema, source: rows.where(F.col("kind") == kind).select(label, "query_id", *[F.col(a).cast(t).alias(n) for a, (n, t) in zip(source, [x.split() for x in schema.split(", ")[1:]], strict=False)])
     results, trace = of("result", RESULT, "abcd"), of("trace", TRACE, "abcdefgh")
     stats = rows.where("kind = 'stats'").select(label, "query_id", by_run(lambda s: s.name).alias("strategy"), by_run(lambda s: s.predictor).alias("predictor"), F.col("a").alias("accesses"), F.col("b").alias("lookups"), "elapsed_ms", F.col("c").alias("peak_queue"), F.col("d").alias("predictor_calls"), F.col("text").alias("stop_reason"), by_run(lambda s: s.name in DROP_ONLY).alias("guarantee"), F.col("flag").alias("finished"), F.col("f").alias("dropped"))
+    fetched = reduce(DataFrame.unionAll, reads).withColumn("run", F.explode("open")).select(label, "query_id", "depth", "fetched", "entries")
     if apart:
         more = [[getattr(run, part).select(F.lit(name).alias("run"), "*") for name, run in apart] for part in ("results", "stats", "trace")]
         results, stats, trace = (reduce(DataFrame.unionByName, [own, *others]) for own, others in zip((results, stats, trace), more, strict=True))
-    fetched = reduce(DataFrame.unionAll, reads).withColumn("run", F.explode("open")).select(label, "query_id", "depth", "fetched", "entries")
+        fetched = reduce(DataFrame.unionByName, [fetched, *(run.reads.withColumn("run", F.lit(name)) for name, run in apart)])
     return TopkRun(results, stats, trace, fetched, of("drop", DROPS, "abcd"))
 
 

@@ -124,3 +124,20 @@ def test_list_source_pushes_filters(spark):
     assert lists.count() == 150
     head = lists.where("list_id = 'list1' and pos < 6 and score_u > 0")
     assert rows(head, "list_id", "pos") == [("list1", p) for p in range(1, 6)]
+
+
+@pytest.mark.parametrize("entries", [0, 70])
+def test_all_figures_are_the_same_whichever_engine_takes_a_query(few, monkeypatch, entries):
+    """Traces, drops and predictions, of weighted lists as well, where queries are handed to the round engine by their size."""
+    runs = {f"{n} {p}": Strategy(n, p, k=5, eps=0.3, period=50, bound=8) for n, p in (("grouped", "hist"), ("single_queue", "normal"), ("bounded", "hist"), ("unseen_only", "chernoff"), ("exact_sorted", "none"))}
+    queries = few.queries.where("query_id in (3, 7)").withColumn("weight", F.when(F.col("ordinal") == 1, 0.5).otherwise(1.0))
+    whole = run_topk_many(few.lists, queries, runs, prefix=None, n_items=few.n_items, use_list_min=True)
+    monkeypatch.setattr(topk, "KERNEL_ENTRIES", 60)
+    monkeypatch.setattr(rounds, "STINT_ENTRIES", entries)
+    handed = run_topk_many(few.lists, queries, runs, prefix=10, n_items=few.n_items, use_list_min=True)
+    for part in ("trace", "results", "stats"):
+        columns = [c for c in getattr(whole, part).columns if c != "elapsed_ms"]
+        assert rows(getattr(handed, part), *columns) == rows(getattr(whole, part), *columns)
+    assert handed.stats.where("elapsed_ms <= 0").isEmpty()
+    read = handed.reads.groupBy("run", "query_id").agg(F.max("fetched").alias("fetched"))
+    assert read.join(handed.stats, ["run", "query_id"]).where("fetched < accesses").isEmpty()
