@@ -240,3 +240,16 @@ def test_expanded_queries_count_only_terms_that_may_be_among_the_best(spark, mon
         met.clear()
         assert rows(W.expand(queries.where(F.col("query_id") < n), counts, text.document_frequencies(counts), most=4), "query_id", "list_id") == sorted(x for x in want if x[0] < n)
     assert met == [4 + 16]  # asked terms and the part that was enough, of 60
+
+
+def test_dice_lists_give_a_row_for_each_item_and_value_only(spark, monkeypatch):
+    """No row for each item, member and similar member, with ids of any kind, null ones, and batches that end within an item's task."""
+    held = [(f"i{i}" if i % 7 else None, f"m{m}") for i in range(60) for m in {i % 5, 5 + i % 3, 8}] + [("i1", None), ("rare", "once")]
+    members = spark.createDataFrame(held, "item_id string, member string").distinct()
+    monkeypatch.setattr(category, "BATCH_ROWS", 20)
+    made = category.dice_lists(members, least=5, prefix="s:")
+    assert "Generate" not in made._jdf.queryExecution().executedPlan().toString()
+    found = sorted(map(str, made.collect()))
+    monkeypatch.setattr(category, "BROADCAST_PAIRS", 0)
+    assert sorted(map(str, category.dice_lists(members, least=5, prefix="s:").collect())) == found and any("item_id=None" in x for x in found)
+    assert category.dice_lists(members, least=1000).count() == 0
