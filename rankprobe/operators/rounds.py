@@ -50,12 +50,12 @@ def supports(s: Strategy) -> bool:
 class _Query:
     """What the driver keeps of a query: its lists' models, highs and progress, and a scan without entries that finds cutoffs."""
 
-    def __init__(self, rows, s: Strategy, use_list_min: bool):
+    def __init__(self, rows, s: Strategy, use_list_min: bool, mass: int | None):
         rows = sorted((r.asDict() for r in rows), key=lambda r: r["ordinal"])
         self.lists, self.weights = [r["list_id"] for r in rows], [r["weight"] for r in rows]
         self.lengths, self.high, self.done = [r["n"] for r in rows], [round(r["max_u"] * r["weight"]) for r in rows], [0] * len(rows)
         none = np.empty(0, np.int64)
-        self.scan = Scan(none, none, none, known_lists(rows, use_list_min), np.array(self.lengths), np.array(self.high), s)
+        self.scan = Scan(none, none, none, known_lists(rows, use_list_min, mass), np.array(self.lengths), np.array(self.high), s)
         self.admit, self.accesses, self.peak, self.reason, self.lookups = True, 0, 0, "", 0
         self.looks, self.calls, self.dropped, self.fetched, self.deepest, self.elapsed_ms = 0, 0, 0, 0, 0, 0.0
 
@@ -145,12 +145,12 @@ def _looked_up(state: DataFrame, fresh: DataFrame, lists: DataFrame | StoredList
     return state.unionByName(rows), new.groupBy("query_id").agg(F.count("*").alias("n"))
 
 
-def _go_on(rows: pd.DataFrame, models: pd.DataFrame, s: Strategy, use_list_min: bool) -> pd.DataFrame:
+def _go_on(rows: pd.DataFrame, models: pd.DataFrame, s: Strategy, use_list_min: bool, mass: int | None) -> pd.DataFrame:
     """One query's stint: its candidates and fresh entries, and what is known of its lists, to rows of ``_STINT``."""
     began, models = time.perf_counter(), models.sort_values("ordinal")
     q, m, now = int(models.query_id.iloc[0]), len(models), models.iloc[0]
     old, new = rows[rows.ordinal < 0], rows[rows.ordinal >= 0].sort_values("step")
-    known = known_lists(models.to_dict("records"), use_list_min)
+    known = known_lists(models.to_dict("records"), use_list_min, mass)
     firsts = np.array([round(x * w) for x, w in zip(models.max_u, models.weight, strict=True)], np.int64)
     scan = Scan(new.ordinal.to_numpy(np.int64), new.item_id.to_numpy(), new.score_u.to_numpy(np.int64), known, models.n.to_numpy(), firsts, s)
     scan.restore(old.item_id.to_numpy(np.int64), old.seen.to_numpy(np.int64), old.worst_u.to_numpy(np.int64), old.queued.to_numpy(np.int64), old.dead.to_numpy(bool), list(now.high), list(now.done), bool(now.admit))
@@ -168,7 +168,7 @@ def _go_on(rows: pd.DataFrame, models: pd.DataFrame, s: Strategy, use_list_min:
     return pd.concat([state, other], ignore_index=True) if len(state) else other
 
 
-def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Query], plan: dict[int, list[int]], state: DataFrame, s: Strategy, use_list_min: bool) -> tuple[DataFrame, dict[int, str], list[tuple]]:
+def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Query], plan: dict[int, list[int]], state: DataFrame, s: Strategy, use_list_min: bool, mass: int | None) -> tuple[DataFrame, dict[int, str], list[tuple]]:
     """The queries of ``plan`` go on to it, or to their stop: all candidates, why queries stopped, and rows of the trace."""
     spark = _session(lists)
     ship_code(spark)
@@ -178,7 +178,7 @@ def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Qu
     fresh = _fresh(lists, held, plan).select("query_id", "item_id", none.alias("seen"), none.alias("worst_u"), none.alias("queued"), F.lit(False).alias("dead"), "ordinal", "score_u", "step")
     own = state.join(now.select("query_id"), "query_id", "left_semi").select("query_id", "item_id", "seen", "worst_u", F.coalesce("queued", none).alias("queued"), "dead", F.lit(-1).alias("ordinal"), none.alias("score_u"), none.alias("step"))
     rows = fresh.unionByName(own)
-    both = rows.groupBy("query_id").cogroup(known.join(now, "query_id").groupBy("query_id")).applyInPandas(lambda a, b: _go_on(a, b, s, use_list_min), _STINT)
+    both = rows.groupBy("query_id").cogroup(known.join(now, "query_id").groupBy("query_id")).applyInPandas(lambda a, b: _go_on(a, b, s, use_list_min, mass), _STINT)
     others = state.join(now.select("query_id"), "query_id", "left_anti").withColumn("kind", F.lit("state"))
     done = materialise(both.unionByName(others, allowMissingColumns=True), "candidates")
     reasons, traces = {}, []
@@ -198,10 +198,10 @@ def _stint(lists: DataFrame | StoredLists, known: DataFrame, held: dict[int, _Qu
     return done, reasons, traces
 
 
-def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy, n_cells: int = 100, n_items: int | None = None, models: DataFrame | None = None, use_list_min: bool = False) -> TopkRun:
+def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy, n_cells: int = 100, n_items: int | None = None, models: DataFrame | None = None, use_list_min: bool = False, mass: int | None = None) -> TopkRun:
     """Like `run_topk`, by rounds over a candidate table; sums only, lists in turn, dropped items are not forgotten.
 
-    ``models``: what `list_models` gave for these queries or more. A query's time is that of its stints in their
+    ``models``: what `list_models` gave for these queries or more, ``mass``: the ``n_items`` that they lack. A query's time is that of its stints in their
     tasks and, of other rounds, the queries' shares.
     """
     if not supports(s):
@@ -216,7 +216,7 @@ def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy,
     by_query: dict[int, list] = {}
     for r in known.collect():  # a row for each list of a query
         by_query.setdefault(r.query_id, []).append(r)
-    held = {q: _Query(rows, s, use_list_min) for q, rows in by_query.items()}
+    held = {q: _Query(rows, s, use_list_min, mass) for q, rows in by_query.items()}
     state = materialise(spark.createDataFrame([], CANDIDATES), "candidates")
     open_, traces = {q for q in held if sum(held[q].lengths)}, []
     tables: list[DataFrame] = []  # the table that the last stint or look wrote, while the state is a part of it
@@ -230,7 +230,7 @@ def run_rounds(lists: DataFrame | StoredLists, queries: DataFrame, s: Strategy,
         far = open_ - set(near)
         if near:
             last = state
-            table, reasons, looks = _stint(lists, known, held, near, state, s, use_list_min)
+            table, reasons, looks = _stint(lists, known, held, near, state, s, use_list_min, mass)
             state = table.where("kind = 'state'").select(*(c.split()[0] for c in CANDIDATES.split(", ")))
             traces += looks
             for q, reason in reasons.items():

@@ -65,37 +65,45 @@ def _essence(s: Strategy) -> Strategy:
     return replace(s, predictor="none", eps=0.0, bound=1) if s.name == "exact_sorted" else s
 
 
-def known_lists(rows: list, use_list_min: bool = False) -> list[ListModel]:
-    """What `list_models` found of a query's lists, by ordinal, for its predictor; the same in all engines."""
+def known_lists(rows: list, use_list_min: bool = False, n_items: int | None = None) -> list[ListModel]:
+    """What `list_models` found of a query's lists, by ordinal, for its predictor; the same in all engines.
+
+    ``n_items``: the corpus mass that these models lack.
+    """
     out, most = [], int(max(r["ordinal"] for r in rows)) + 1
     for r in rows:
-        hist, w = np.asarray(r["hist"], float), r["weight"]
+        hist, alpha, w = np.array(r["hist"], float), r["alpha"], r["weight"]
+        if n_items is not None and r["n"]:
+            hist[0] += n_items - r["n"]
+            alpha = float((hist * np.arange(len(hist) - 1, -1, -1)).sum()) / float(hist.sum())
         if w != 1:  # such a weight stretches a list's cells: its histogram is laid out anew over (0, 1]
             place = np.clip(np.ceil((np.arange(len(hist)) + 1) * w).astype(int) - 1, 0, len(hist) - 1)
             hist = np.bincount(place, weights=hist, minlength=len(hist))
         rho = np.pad(np.asarray(r["rho"], float), (0, most))[:most] if "rho" in r else None
-        out.append(ListModel(hist, r["alpha"], r["min_u"] / 1e6 if use_list_min else 0.0, ordinal=int(r["ordinal"]), rho=rho))
+        out.append(ListModel(hist, alpha, r["min_u"] / 1e6 if use_list_min else 0.0, ordinal=int(r["ordinal"]), rho=rho))
     return out
 
 
-def _scan_query(entries: pd.DataFrame, models: pd.DataFrame, runs: list[Strategy], use_list_min: bool) -> pd.DataFrame:
+def _scan_query(entries: pd.DataFrame, models: pd.DataFrame, runs: list[Strategy], use_list_min: bool, masses: list[int | None]) -> pd.DataFrame:
     names = [c.split()[0] for c in _BOTH.split(", ")]
     if not len(models):
         return pd.DataFrame(columns=names)
     models = models.sort_values("ordinal")
-    known = known_lists(models.to_dict("records"), use_list_min)
+    found = models.to_dict("records")
+    known = {mass: known_lists(found, use_list_min, mass) for mass in masses}
     entries = entries.sort_values("step")
     ordinal, item, score = entries.ordinal.to_numpy(), entries.item_id.to_numpy(), entries.score_u.to_numpy()
     firsts = np.round(models.max_u.to_numpy() * models.weight.to_numpy()).astype(np.int64)
     q, rows, lengths = int(models.query_id.iloc[0]), [], models.n.to_numpy()
     asked = [(n, _essence(runs[n])) for n in models["open"].iloc[0]]
-    shared = Entries(ordinal, item, score, lengths, firsts) if any(supports(s) for _, s in asked) else None
+    asked = [(n, s, masses[0] if s.predictor == "none" else masses[n]) for n, s in asked]
+    shared = Entries(ordinal, item, score, lengths, firsts) if any(supports(s) for _, s, _ in asked) else None
     gaps, outcomes = {}, {}
-    for n, s in asked:
-        if s not in outcomes:
-            own = gaps.setdefault((s.predictor, s.eps, s.aggregate), {})
-            outcomes[s] = Scan(ordinal, item, score, known, lengths, firsts, s, shared if supports(s) else None, own).run()
-        out = outcomes[s]
+    for n, s, mass in asked:
+        if (s, mass) not in outcomes:
+            own = gaps.setdefault((s.predictor, s.eps, s.aggregate, mass), {})
+            outcomes[s, mass] = Scan(ordinal, item, score, known[mass], lengths, firsts, s, shared if supports(s) else None, own).run()
+        out = outcomes[s, mass]
         rows += [("result", int(n), q, r + 1, int(i), int(w), int(b), 0, 0, 0, 0, 0.0, "", True) for r, (i, w, b) in enumerate(zip(out.items, out.worst, out.best, strict=True))]
         rows += [("trace", int(n), q, *map(int, t), 0.0, "", True) for t in out.trace]
         rows += [("drop", int(n), q, *map(int, d), 0, 0, 0, 0, 0.0, "", True) for d in out.drops]
@@ -109,14 +117,18 @@ def _heads(lists: DataFrame | StoredLists, asked: DataFrame, depth: int | None)
     return lists if depth is None else lists.where(F.col("pos") <= depth)
 
 
-def run_topk_many(lists: DataFrame | StoredLists, queries: DataFrame, runs: dict[str, Strategy], *, n_cells: int = 100, n_items: int | None = None, order: str = "round_robin", use_list_min: bool = False, prefix: int | None | str = "auto", growth: int = 4, models: DataFrame | None = None) -> TopkRun:
+def run_topk_many(lists: DataFrame | StoredLists, queries: DataFrame, runs: dict[str, Strategy], *, n_cells: int = 100, n_items: int | None = None, order: str = "round_robin", use_list_min: bool = False, prefix: int | None | str = "auto", growth: int = 4, models: DataFrame | None = None, masses: dict[str, int | None] | None = None) -> TopkRun:
     """Evaluate all queries with several strategies over one read of the lists; see `run_topk`.
 
+    ``masses``: each run's ``n_items``, where runs differ in it; what does not depend on it is done once.
     All outputs have ``run``, the strategy's name in ``runs``, before their other columns.
     """
     from rankprobe.operators import rounds
 
     plans = list(runs.values())
+    if masses is not None and (n_items is not None or any(s.predictor == "normal" for s in plans)):
+        raise ValueError("runs with masses of their own have no common one, on which correlations depend")
+    own_masses = [None if masses is None else masses[name] for name in runs]
     whole = order != "round_robin" or any(s.name == "exact_random" for s in plans)
     if prefix == "auto":
         prefix = None if whole else max(FIRST_PREFIX, 2 * max(s.period for s in plans))
@@ -134,7 +146,7 @@ def run_topk_many(lists: DataFrame | StoredLists, queries: DataFrame, runs: dict
         feed = schedule(bind(_heads(lists, asked, depth), asked), order, lengths).select("query_id", "ordinal", "item_id", "score_u", "step")
         known = models.join(small(left), "query_id")
         tasks = TASKS_PER_CORE * queries.sparkSession.sparkContext.defaultParallelism
-        both = feed.repartition(tasks, "query_id").groupBy("query_id").cogroup(known.repartition(tasks, "query_id").groupBy("query_id")).applyInPandas(lambda a, b: _scan_query(a, b, plans, use_list_min), _BOTH)
+        both = feed.repartition(tasks, "query_id").groupBy("query_id").cogroup(known.repartition(tasks, "query_id").groupBy("query_id")).applyInPandas(lambda a, b: _scan_query(a, b, plans, use_list_min, own_masses), _BOTH)
         done = materialise(both, "scan")
         upto = F.col("n") if depth is None else F.least("n", F.lit(depth))
         reads.append(known.groupBy("query_id").agg(F.sum(upto).cast("long").alias("fetched"), F.sum("n").cast("long").alias("entries"), F.first("open").alias("open")).withColumn("depth", F.lit(depth).cast("long")))
@@ -151,7 +163,7 @@ def run_topk_many(lists: DataFrame | StoredLists, queries: DataFrame, runs: dict
             huge = materialise(left.join(large, "query_id", "left_semi").withColumn("run", F.explode("open")), "huge")
             for n in sorted(r.run for r in huge.select("run").distinct().collect()):
                 few = queries.join(small(huge.where(F.col("run") == n).select("query_id")), "query_id", "left_semi")
-                apart.append((list(runs)[n], rounds.run_rounds(lists, few, plans[n], models=models, use_list_min=use_list_min)))
+                apart.append((list(runs)[n], rounds.run_rounds(lists, few, plans[n], models=models, use_list_min=use_list_min, mass=own_masses[n])))
             left = left.join(large, "query_id", "left_anti")
     rows = reduce(DataFrame.unionByName, parts)
     label = F.element_at(F.array(*(F.lit(x) for x in runs)), F.col("run") + 1).alias("run")

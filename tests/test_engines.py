@@ -141,3 +141,19 @@ def test_all_figures_are_the_same_whichever_engine_takes_a_query(few, monkeypatc
     assert handed.stats.where("elapsed_ms <= 0").isEmpty()
     read = handed.reads.groupBy("run", "query_id").agg(F.max("fetched").alias("fetched"))
     assert read.join(handed.stats, ["run", "query_id"]).where("fetched < accesses").isEmpty()
+
+
+def test_masses_share_a_read(few, monkeypatch):
+    """Histograms over lists and over the corpus give what each gives alone, from one read of the lists."""
+    from rankprobe import catalog
+
+    runs = {p: Strategy("grouped", p, k=5, eps=0.3, period=10) for p in ("hist", "poisson")} | {"exact": Strategy("exact_sorted", "none", k=5, period=10)}
+    reads = []
+    monkeypatch.setattr(catalog, "run_topk_many", lambda *a, f=run_topk_many, **b: reads.append(f(*a, **b)) or reads[-1])
+    found = catalog.by_mass(few, runs)
+    assert len(reads) == 1 and found.count() == 6
+    for mass, n in (("list", None), ("corpus", few.n_items)):
+        one = run_topk_many(few.lists, few.queries, runs, n_items=n)
+        for part, columns in (("results", ("query_id", "rank", "item_id", "worst_u")), ("stats", ("query_id", "strategy", "accesses", "predictor_calls", "stop_reason"))):
+            own = getattr(reads[0], part).where(F.col("run").startswith(mass)).withColumn("run", F.substring_index("run", " ", -1))
+            assert rows(own, "run", *columns) == rows(getattr(one, part), "run", *columns)
